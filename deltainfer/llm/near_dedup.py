@@ -6,14 +6,19 @@ of the set, so two sets of similarity s agree on a coordinate with s**ROWS.
 Each class of equal sets is posted once under its (coordinate, value) pairs; a
 pair is a candidate when its coordinates collide at least ``MATCHES`` times,
 which a prefix of ``COORDINATES - MATCHES + 1`` coordinates must show once, so
-only that prefix is posted. Lists of one entry are skipped. Candidates are then
-confirmed on the full sets.
+only that prefix is posted, and when ``AGREE`` of the min-wise values behind the
+coordinates agree. At similarity 0.75 about 72 of the 96 do; fewer than 50 have a
+chance of one in ten million. Lists of one entry are skipped. Candidates are
+then confirmed on the full sets.
 
 Groups are never expanded into all pairs. In each posting list every member is
 first compared with the list's smallest member only; what that links is
-contracted, and just the lists that still hold several components are joined
-with themselves, between different components. The closing join keeps the links
-whole where the pivots did not settle them.
+contracted, and just the lists that still hold several components are merged
+with themselves, between different components. That closing merge keeps the
+links whole where the pivots did not settle them. It counts collisions in place,
+so a passage that thousands of documents share costs comparisons of signatures
+but no rows; long lists are cut into chunks and every pair of chunks is a unit
+of its own.
 
 Edge cases: a null or empty text, or one of white space only, has an empty set
 and is linked with nothing; fewer than five words form one shingle; a repeated
@@ -36,6 +41,8 @@ SHINGLE = 5
 COORDINATES = 32
 ROWS = 3
 MATCHES = 2
+AGREE = 50
+CHUNK = 256
 _M = np.uint64(0x9E3779B97F4A7C15)
 
 
@@ -81,24 +88,28 @@ def shingle_sets(texts: list[str | None], words: Words, size: int = SHINGLE) ->
     return out
 
 
-def signatures(sets: list[np.ndarray], coordinates: int = COORDINATES, rows: int = ROWS) -> np.ndarray:
-    """(len(sets), coordinates) values; *sets* must not hold an empty one."""
+def signatures(sets: list[np.ndarray], coordinates: int = COORDINATES, rows: int = ROWS) -> tuple[np.ndarray, np.ndarray]:
+    """The coordinates (len(sets), coordinates), and 16 bits of each of the
+    min-wise values behind them; *sets* must not hold an empty one."""
     flat = np.concatenate(sets)
     starts = np.concatenate(([0], np.cumsum([len(s) for s in sets])[:-1]))
-    mult, sig = _keys(coordinates * rows, 11), np.empty((len(sets), coordinates), np.uint64)
+    mult = _keys(coordinates * rows, 11)
+    sig, low = np.empty((len(sets), coordinates), np.uint64), np.empty((len(sets), coordinates * rows), np.uint16)
     buf = np.empty_like(flat)
     for c in range(coordinates):
         acc = np.full(len(sets), np.uint64(c), np.uint64)
         for r in range(rows):
             np.multiply(flat, mult[c * rows + r], out=buf)
-            acc = _mix(acc * _M + np.minimum.reduceat(buf, starts))
+            least = np.minimum.reduceat(buf, starts)
+            low[:, c * rows + r] = _mix(least) >> np.uint64(48)
+            acc = _mix(acc * _M + least)
         sig[:, c] = acc
-    return sig
+    return sig, low
 
 
 def fingerprints(docs: DataFrame, coordinates: int = COORDINATES, rows: int = ROWS) -> DataFrame:
-    """doc_id, n_shingles, digest of the set, and its signature (null if empty)."""
-    schema = "doc_id long, n_shingles long, digest binary, sig array<long>"
+    """doc_id, n_shingles, digest of the set, coordinates and values (null if empty)."""
+    schema = "doc_id long, n_shingles long, digest binary, sig array<long>, low binary"
 
     def run(batches):
         words = Words()
@@ -108,19 +119,68 @@ def fingerprints(docs: DataFrame, coordinates: int = COORDINATES, rows: int = RO
             for lo, hi in chunks(texts, 1 << 19):
                 sets = shingle_sets(texts[lo:hi], words)
                 full = [i for i, s in enumerate(sets) if len(s)]
-                digest, sig = [None] * len(sets), [None] * len(sets)
+                digest, sig, low = ([None] * len(sets) for _ in range(3))
                 if full:
-                    m = signatures([sets[i] for i in full], coordinates, rows).view(np.int64)
+                    m, n = signatures([sets[i] for i in full], coordinates, rows)
                     for k, i in enumerate(full):
-                        digest[i], sig[i] = xxhash.xxh3_128_digest(sets[i].tobytes()), m[k]
+                        digest[i], sig[i], low[i] = xxhash.xxh3_128_digest(sets[i].tobytes()), m[k].view(np.int64), n[k].tobytes()
                 yield pa.RecordBatch.from_arrays(
-                    [ids[lo:hi], pa.array([len(s) for s in sets], pa.int64()), pa.array(digest, pa.binary()), pa.array(sig, kind)],
-                    ["doc_id", "n_shingles", "digest", "sig"],
+                    [ids[lo:hi], pa.array([len(s) for s in sets], pa.int64()), pa.array(digest, pa.binary()), pa.array(sig, kind), pa.array(low, pa.binary())],
+                    ["doc_id", "n_shingles", "digest", "sig", "low"],
                 )
 
     return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(run, schema)
 
 
+def merge_lists(members: DataFrame, agree: int, chunk: int = CHUNK) -> DataFrame:
+    """(a, b), a > b: members of one list, of different components, of which
+    *agree* values do. *members*: (key, n, id, comp, low), n the list's length.
+    A long list is cut into chunks by hash; a unit holds two of them."""
+    parts = F.ceil(F.col("n") / chunk).cast("int")
+    own = F.pmod(F.xxhash64("id"), parts).cast("int")
+    units = members.select("key", own.alias("own"), F.explode(F.sequence(F.lit(0), parts - 1)).alias("o"), "id", "comp", "low")
+    units = units.select("key", F.least("own", "o").alias("i"), F.greatest("own", "o").alias("j"), "own", "id", "comp", "low")
+    dealt = units.repartition("key", "i", "j").sortWithinPartitions("key", "i", "j")
+
+    def compare(rows):
+        """Pairs across the two chunks, or within the one."""
+        ids = np.array([r[4] for r in rows])
+        own, comp = np.array([r[3] for r in rows]), np.array([r[5] for r in rows])
+        low = np.array([np.frombuffer(r[6], np.uint16) for r in rows])
+        one = rows[0][1] == rows[0][2]
+        left = np.arange(len(ids)) if one else np.flatnonzero(own == rows[0][1])
+        right = left if one else np.flatnonzero(own == rows[0][2])
+        out = set()
+        if not len(right):
+            return out
+        turned = np.ascontiguousarray(low[right].T)
+        for x in left:
+            other = comp[right] != comp[x]
+            if other.any():
+                same = (turned == low[x][:, None]).sum(axis=0)
+                out.update((max(ids[x], ids[y]), min(ids[x], ids[y])) for y in right[other & (same >= agree)])
+        return out
+
+    def run(batches):
+        at, rows = None, []
+
+        def done():
+            found = compare(rows) if len(rows) > 1 else ()
+            if found:
+                a, b = zip(*found)
+                yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], ["a", "b"])
+
+        for b in batches:
+            for r in zip(*(c.to_pylist() for c in b.columns)):
+                if r[:3] != at:
+                    yield from done()
+                    at, rows = r[:3], []
+                rows.append(r)
+        yield from done()
+
+    return dealt.mapInArrow(run, "a long, b long").distinct()
+
+
 def _confirm(pairs: DataFrame, texts: DataFrame, share: int) -> DataFrame:
     """The (a, b) whose full sets have 100 * common >= share * union."""
     side = lambda n: texts.select(F.col("id").alias(n), F.col("text").alias(f"text_{n}"))
@@ -177,14 +237,14 @@ def components(edges: DataFrame, a: str = "a", b: str = "b", rounds: int = 40) -
 
 
 def near_duplicates(
-    docs: DataFrame, share: int = 75, coordinates: int = COORDINATES, rows: int = ROWS, matches: int = MATCHES
+    docs: DataFrame, share: int = 75, coordinates: int = COORDINATES, rows: int = ROWS, matches: int = MATCHES, agree: int = AGREE
 ) -> DataFrame:
     """Per row of *docs*: doc_id, n_shingles, component_id (smallest doc_id
     reachable over links, itself included) and kept (doc_id = component_id)."""
     spark = docs.sparkSession
     marks, _ = materialize(fingerprints(docs, coordinates, rows), "marks")
     classes, _ = materialize(
-        marks.where("digest is not null and doc_id is not null").groupBy("digest").agg(F.min("doc_id").alias("id"), F.first("sig").alias("sig")),
+        marks.where("digest is not null and doc_id is not null").groupBy("digest").agg(F.min("doc_id").alias("id"), F.first("sig").alias("sig"), F.first("low").alias("low")),
         "classes",
     )
     prefix = coordinates - matches + 1
@@ -199,15 +259,16 @@ def near_duplicates(
     pairs, _ = materialize(
         posts.where("id <> pivot").groupBy(F.col("id").alias("a"), F.col("pivot").alias("b")).agg(F.count("*").alias("n")), "pairs"
     )
-    sig = classes.select("id", "sig")
+    low = classes.select("id", "low")
 
     def enough(p: DataFrame) -> DataFrame:
-        """Pairs whose whole signatures collide often enough."""
-        p = p.join(sig.select(F.col("id").alias("a"), F.col("sig").alias("sa")), "a").join(
-            sig.select(F.col("id").alias("b"), F.col("sig").alias("sb")), "b"
+        """Pairs whose values agree often enough."""
+        p = p.join(low.select(F.col("id").alias("a"), F.col("low").alias("la")), "a").join(
+            low.select(F.col("id").alias("b"), F.col("low").alias("lb")), "b"
         )
-        same = F.size(F.filter(F.zip_with("sa", "sb", lambda x, y: x == y), lambda x: x))
-        return p.where(same >= matches).select("a", "b")
+        cell = lambda c, i: F.substring(c, 2 * i + 1, F.lit(2))
+        same = F.size(F.filter(F.sequence(F.lit(0), F.lit(coordinates * rows - 1)), lambda i: cell(F.col("la"), i) == cell(F.col("lb"), i)))
+        return p.where(same >= agree).select("a", "b")
 
     best = pairs.groupBy("a").agg(F.max_by("b", F.struct("n", -F.col("b"))).alias("b"))
     links, _ = materialize(_confirm(enough(best), texts, share), "links")
@@ -223,17 +284,11 @@ def near_duplicates(
     links = links.unionByName(more)
     comps, _ = materialize(components(links), "comps")
     named = posts.select("key", "id").join(comps, "id", "left").select("key", "id", F.coalesce("comp", "id").alias("comp"))
-    mixed = named.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("hi > lo").select("key")
-    named, named_path = materialize(named.join(mixed, "key"), "named")
+    mixed = named.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.count("*").alias("n")).where("hi > lo").select("key", "n")
+    named, named_path = materialize(named.join(mixed, "key").join(low, "id").select("key", "n", "id", "comp", "low"), "named")
     # each list's smallest member was compared with all already
-    x, y = named.alias("x"), named.alias("y")
-    rest = (
-        x.join(y, (F.col("x.key") == F.col("y.key")) & (F.col("x.comp") < F.col("y.comp")))
-        .select(F.greatest("x.id", "y.id").alias("a"), F.least("x.id", "y.id").alias("b"))
-        .distinct()
-        .join(pairs.select("a", "b"), ["a", "b"], "left_anti")
-    )
-    last, _ = materialize(_confirm(enough(rest), texts, share), "links")
+    rest = merge_lists(named, agree).join(pairs.select("a", "b"), ["a", "b"], "left_anti")
+    last, _ = materialize(_confirm(rest, texts, share), "links")
     comps, _ = materialize(components(comps.select(F.col("id").alias("a"), F.col("comp").alias("b")).unionByName(last)), "comps")
     for p in (posts_path, texts_path, named_path):
         remove(spark, p)
