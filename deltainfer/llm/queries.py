@@ -2,10 +2,19 @@
 
 from __future__ import annotations
 
-from deltainfer.llm import near_dedup
+from deltainfer.llm import ann, decontaminate, langid, near_dedup, packing, quality, secret_scan, surrogates, tokens, urls
 
 QUERIES = {
+    "op1_quality_classifier": quality.op1_quality_classifier,
+    "op2_token_shards": tokens.op2_token_shards,
+    "op3_cross_polytope_search": ann.op3_cross_polytope_search,
+    "op4_url_filter": urls.op4_url_filter,
     "op5_minhash_near_dedup": near_dedup.op5_minhash_near_dedup,
+    "op6_retrieval_packing": packing.op6_retrieval_packing,
+    "op7_benchmark_decontamination": decontaminate.op7_benchmark_decontamination,
+    "op8_pii_surrogates": surrogates.op8_pii_surrogates,
+    "op9_secret_scan": secret_scan.op9_secret_scan,
+    "op10_language_id": langid.op10_language_id,
 }
 
 ORACLE_SQL: dict[str, str] = {}
