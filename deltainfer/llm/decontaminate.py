@@ -29,7 +29,7 @@ from deltainfer.llm.common import materialize, sum_vectors, table, vector_blocks
 
 SEED = 3
 RARE_SHARE = 0.6
-THRESHOLD = 0.5
+THRESHOLD = 0.4
 SLICE_WORDS = 500_000
 HITS = "doc_id long, item_id long, score double, matched int, start_word int, end_word int"
 _SEPARATE = bytes(c if c >= 128 or chr(c).isalnum() else 32 for c in range(256))
