@@ -24,20 +24,24 @@ def act(x: Column, name: str) -> Column:
     return F.tanh(x) if name == "tanh" else x
 
 
-def _combine(model: ModelSpec, l: int, a: Column, own: Column) -> list[Column]:
-    """Hidden state after layer *l* (from 1), channel by channel."""
-    spec = model.layers[l - 1]
+def _hidden(model: ModelSpec, l: int, rows: DataFrame, keep: list[str]) -> DataFrame:
+    """Adds _h, the hidden state after layer *l* (from 1), to rows (…, _a, _m).
+    Each dense step is a projection of its own, so that no expression is
+    repeated inside another."""
+    spec, a, own = model.layers[l - 1], F.col("_a"), F.col("_m")
     if spec.kind == "gcn":
-        return [act(a[i], model.act) for i in range(spec.width)]
+        return rows.select(*keep, F.transform(a, lambda x: act(x, model.act)).alias("_h"))
     if spec.kind == "light":
-        return [a[i] for i in range(spec.width)]
+        return rows.select(*keep, a.alias("_h"))
     if spec.kind == "sage":
         near = linear(a, matrix(l, 0, spec.width, spec.out))
         self_part = linear(own, matrix(l, 1, spec.width, spec.out))
-        return [act(grid(x + y), model.act) for x, y in zip(near, self_part)]
-    mixed = F.array(*[grid(own[i] * (1 + spec.eps) + a[i]) for i in range(spec.width)])
-    inner = F.array(*[act(grid(x), model.act) for x in linear(mixed, matrix(l, 0, spec.width, spec.out))])
-    return [act(grid(x), model.act) for x in linear(inner, matrix(l, 1, spec.out, spec.out))]
+        return rows.select(*keep, F.array(*[act(grid(x + y), model.act) for x, y in zip(near, self_part)]).alias("_h"))
+    rows = rows.select(*keep, F.zip_with(own, a, lambda m, x: grid(m * (1 + spec.eps) + x)).alias("_x"))
+    for which, size in ((0, spec.width), (1, spec.out)):
+        cols = [act(grid(x), model.act) for x in linear(F.col("_x"), matrix(l, which, size, spec.out))]
+        rows = rows.select(*keep, F.array(*cols).alias("_x"))
+    return rows.withColumnRenamed("_x", "_h")
 
 
 def _pinned(df: DataFrame, out: str, cols: list[Column], keep: list[str]) -> DataFrame:
@@ -62,7 +66,7 @@ def next_message(model: ModelSpec, l: int, rows: DataFrame, keep: list[str], out
     if max(spec.width, spec.out) > UNROLL:
         return _wide(model, l, rows, keep, out)
     rows = rows.select(*keep, fill(F.col("a"), spec.width).alias("_a"), F.col("m").alias("_m"))
-    rows = rows.select(*keep, F.array(*_combine(model, l, F.col("_a"), F.col("_m"))).alias("_h"))
+    rows = _hidden(model, l, rows, keep)
     if last or model.layers[l].order == "aggregate_first":
         return rows.select(*keep, F.col("_h").alias(out))
     nxt = model.layers[l]
