@@ -8,7 +8,7 @@ import tempfile
 import uuid
 import weakref
 import zlib
-from collections.abc import Callable, Iterator
+from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -118,17 +118,20 @@ def chunks(texts: list[str | None], limit: int = 1 << 20) -> Iterator[tuple[int,
         yield start, len(texts)
 
 
-def arrow_map(fn: Callable[[dict[str, list]], dict[str, list] | None], schema: str, spark: SparkSession):
-    """A mapInArrow function out of one on columns as lists."""
-    from pyspark.sql.pandas.types import to_arrow_schema
-    from pyspark.sql.types import _parse_datatype_string
+def slices(batches: Iterator[pa.RecordBatch], rows: int = 1000) -> Iterator[pa.RecordBatch]:
+    """The same rows in smaller batches, and freed memory given back at the end:
+    a worker is reused, and what it keeps counts against the executor."""
+    for b in batches:
+        for lo in range(0, b.num_rows, rows):
+            yield b.slice(lo, rows)
+    release()
 
-    out = to_arrow_schema(_parse_datatype_string(schema))
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            got = fn({n: b.column(i).to_pylist() for i, n in enumerate(b.schema.names)})
-            if got:
-                yield pa.RecordBatch.from_arrays([pa.array(got[f.name], f.type) for f in out], schema=out)
+def release() -> None:
+    pa.default_memory_pool().release_unused()
+    try:
+        import ctypes
 
-    return run
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+    except (OSError, AttributeError):  # another C library
+        pass

@@ -35,7 +35,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from deltainfer.llm.common import chunks, materialize, remove
+from deltainfer.llm.common import chunks, materialize, remove, slices
 
 SHINGLE = 5
 COORDINATES = 32
@@ -60,7 +60,7 @@ def _keys(n: int, seed: int) -> np.ndarray:
 class Words(dict):
     """Word to 64-bit hash; forgets everything when it has grown to *limit*."""
 
-    limit = 400_000
+    limit = 150_000
 
     def __missing__(self, w: bytes) -> int:
         if len(self) >= self.limit:
@@ -114,7 +114,7 @@ def fingerprints(docs: DataFrame, coordinates: int = COORDINATES, rows: int = RO
     def run(batches):
         words = Words()
         kind = pa.list_(pa.int64())
-        for b in batches:
+        for b in slices(batches):
             ids, texts = b.column(0), b.column(1).to_pylist()
             for lo, hi in chunks(texts, 1 << 19):
                 sets = shingle_sets(texts[lo:hi], words)
@@ -170,7 +170,7 @@ def merge_lists(members: DataFrame, agree: int, chunk: int = CHUNK) -> DataFrame
                 a, b = zip(*found)
                 yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], ["a", "b"])
 
-        for b in batches:
+        for b in slices(batches):
             for r in zip(*(c.to_pylist() for c in b.columns)):
                 if r[:3] != at:
                     yield from done()
@@ -188,7 +188,7 @@ def _confirm(pairs: DataFrame, texts: DataFrame, share: int) -> DataFrame:
 
     def run(batches):
         words = Words()
-        for b in batches:
+        for b in slices(batches):
             ids, keep = (b.column(0), b.column(1)), []
             ta, tb, held, last = b.column(2), b.column(3), None, None
             for i in range(b.num_rows):
