@@ -63,6 +63,17 @@ def linear(v: Column, weights: list[list[float]]) -> list[Column]:
     return out
 
 
+def dots(v: Column, weights: list[list[float]]) -> list[Column]:
+    """The same product with one compact expression per output channel: for
+    steps that follow each other without an exchange, where unrolled sums would
+    be substituted into one another."""
+    out = []
+    for j in range(len(weights[0])):
+        w = F.array(*[F.lit(row[j]) for row in weights])
+        out.append(F.aggregate(F.zip_with(v, w, lambda x, y: x * y), F.lit(0.0), lambda s, x: s + x))
+    return out
+
+
 def long_form(df: DataFrame, key: str, vec: str) -> DataFrame:
     """(v, ch, val), one row per channel; NULL vectors give no row."""
     return df.select(F.col(key).alias("v"), F.posexplode(vec).alias("ch", "val")).select("v", "ch", (F.col("val") + 0.0).alias("val"))

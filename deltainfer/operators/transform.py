@@ -9,7 +9,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from deltainfer.functions.vectors import fill, grid, linear
+from deltainfer.functions.vectors import dots, fill, grid, linear
 from deltainfer.plans.models import ModelSpec, matrix
 
 UNROLL = 16
@@ -39,7 +39,7 @@ def _hidden(model: ModelSpec, l: int, rows: DataFrame, keep: list[str]) -> DataF
         return rows.select(*keep, F.array(*[act(grid(x + y), model.act) for x, y in zip(near, self_part)]).alias("_h"))
     rows = rows.select(*keep, F.zip_with(own, a, lambda m, x: grid(m * (1 + spec.eps) + x)).alias("_x"))
     for which, size in ((0, spec.width), (1, spec.out)):
-        cols = [act(grid(x), model.act) for x in linear(F.col("_x"), matrix(l, which, size, spec.out))]
+        cols = [act(grid(x), model.act) for x in dots(F.col("_x"), matrix(l, which, size, spec.out))]
         rows = rows.select(*keep, F.array(*cols).alias("_x"))
     return rows.withColumnRenamed("_x", "_h")
 
