@@ -2,7 +2,8 @@
 
 from __future__ import annotations
 
-from deltainfer.plans import workloads
+from deltainfer.plans import relational, workloads
+from deltainfer.streaming import workloads as streams
 
-QUERIES = dict(workloads.QUERIES)
-ORACLE_SQL = dict(workloads.ORACLE_SQL)
+QUERIES = workloads.QUERIES | relational.QUERIES | streams.QUERIES
+ORACLE_SQL = workloads.ORACLE_SQL | relational.ORACLE_SQL | streams.ORACLE_SQL
