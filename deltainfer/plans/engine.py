@@ -70,6 +70,7 @@ def apply(
     updated: DataFrame | None = None,
     inserted: DataFrame | None = None,
     removed: DataFrame | None = None,
+    drop_zero: bool = False,
     layer_delta: dict[int, DataFrame] | None = None,
     layer_edges: dict[int, DataFrame] | None = None,
 ) -> Result:
@@ -81,7 +82,9 @@ def apply(
     *updated* (v, x) changes features, *inserted* (v, x) adds vertices, *removed*
     (v) takes vertices out, whose edges *delta* must delete. ``check=False``,
     ``skip_changed="vertex"`` and ``carry=False`` are wrong on purpose: negative
-    controls. *layer_delta*, *layer_edges* serve sampled structures, which differ
+    controls. ``drop_zero`` lets accumulative targets rest whose events cancel out.
+Hooks of the model see the frontier before each layer ends and name further
+vertices to hand on. *layer_delta*, *layer_edges* serve sampled structures, which differ
     by layer (directed edges of the old structure, and their change)."""
     if prune not in PRUNE:
         raise ValueError(prune)
@@ -164,7 +167,10 @@ def apply(
             rows = rows.withColumn("a", finished(model.fn, F.col("s"), F.col("deg"))).withColumn("condition", F.lit("update")).withColumn("reads", F.lit(0).cast("bigint"))
         rows = rows.withColumn("changed", ~F.col("a").eqNullSafe(F.col("a_old")))
         goes = F.col("changed")
-        if not mono or prune == "off" or not incremental and prune == "off":
+        if not mono:
+            rests = F.forall("vec", lambda x: x == 0) & (F.col("ddeg") == 0)
+            goes = ~rests if drop_zero else F.lit(True)
+        elif prune == "off":
             goes = F.lit(True)
         elif prune == "condition":
             goes = F.col("changed") | (F.col("condition") != monotone.NO_RESET)
@@ -186,9 +192,12 @@ def apply(
         )
         if removed is not None:
             got = got.join(removed, "v", "left_anti")
+        for hook in model.hooks:
+            user = hook.apply(hook.reduce(hook.emit(frontier, l)), state, l).select("v", F.lit(True).alias("_user")).dropDuplicates(["v"])
+            got = got.join(user, "v", "left").withColumn("goes", F.col("goes") | F.coalesce("_user", F.lit(False))).drop("_user")
         got = held(got, f"layer{l}")
         layers[l] = got.select("v", "m", "s", "deg", "a")
-        carried = F.col("own") & (F.lit(has_self[l - 1] and carry) | F.col("fresh"))
+        carried = F.col("own") & (F.lit(has_self[l - 1] and carry and not model.hooks) | F.col("fresh"))
         traces.append(
             got.where("n_events > 0 or own").select(
                 F.lit(l).alias("layer"), "v", "condition", "changed", (carried & ~F.col("changed")).alias("carried"), "n_events",
@@ -210,6 +219,21 @@ def apply(
     return Result(state, layers, out, trace, new_edges, removed, paths)
 
 
+def refresh(state: State, delta: DataFrame) -> tuple[str, DataFrame]:
+    """(strategy, (v, h) of all vertices): incremental, affected-area or full,
+    whichever the cost rule expects to read least."""
+    from deltainfer.plans import full, khop, measure
+
+    n, e, size = state.out.count(), state.graph.edges.count(), delta.count()
+    how = measure.choose(size, 2 * e / max(n, 1), n, 2 * e, state.model.k)
+    if how == "incremental":
+        return how, apply(state, delta).output()
+    new = state.graph.with_edges(apply_delta(state.graph.edges, delta))
+    if how == "full":
+        return how, full.infer(new, state.model)
+    return how, overlay(state.out, khop.infer(state.graph, delta, state.model), "h")
+
+
 def delta_small(net: DataFrame, limit: int = events.BROADCAST_ROWS) -> bool:
     """Whether the written change is small enough to broadcast, by a bounded count."""
     return net.limit(limit // 2 + 1).count() <= limit // 2

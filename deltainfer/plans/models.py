@@ -9,6 +9,7 @@ only: that is what an incremental inference can keep up to date.
 
 from __future__ import annotations
 
+from collections.abc import Callable
 from dataclasses import dataclass, replace
 
 MONOTONIC, ACCUMULATIVE = ("max", "min"), ("sum", "mean", "wsum")
@@ -71,6 +72,17 @@ def matrix(layer: int, which: int, rows: int, cols: int) -> list[list[float]]:
     return [[weight(layer, which, i, j) for j in range(cols)] for i in range(rows)]
 
 
+@dataclass(frozen=True)
+class CustomEvent:
+    """A user's own event type, apart from the native ones: *emit* makes events
+    (dst, payload) from a layer's changed messages, *reduce* groups them, *apply*
+    turns them into the vertices (v) that must be handed on."""
+
+    emit: Callable
+    reduce: Callable
+    apply: Callable
+
+
 def gcn(width: int = 8, agg: str = "max", k: int = 2, features: int = 8) -> ModelSpec:
     """Transform, aggregate, activate; no part of a vertex's own message."""
     return ModelSpec("gcn", features, tuple(LayerSpec(width, width) for _ in range(k)), agg).validate()
@@ -91,3 +103,17 @@ def gin(width: int = 8, agg: str = "max", k: int = 5, eps: float = 0.5) -> Model
 def light(width: int = 8, k: int = 2) -> ModelSpec:
     """Weighted propagation by the degrees of both ends, no dense step."""
     return ModelSpec("light", width, (LayerSpec(width, width, "aggregate_first", False, "light"),) * k, "wsum", "identity").validate()
+
+
+def sage_hooks() -> CustomEvent:
+    """The own part of the neighbour-plus-self layer, as user events: a vertex
+    whose message changed tells itself."""
+    return CustomEvent(
+        emit=lambda frontier, layer: frontier.selectExpr("v AS dst", "m_new AS payload"),
+        reduce=lambda events: events.groupBy("dst").agg({"payload": "first"}),
+        apply=lambda events, state, layer: events.selectExpr("dst AS v"),
+    )
+
+
+def sage_with_hooks(width: int = 8, agg: str = "max", k: int = 2) -> ModelSpec:
+    return replace(sage(width, agg, k), hooks=(sage_hooks(),))

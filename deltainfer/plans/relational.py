@@ -3,6 +3,7 @@ snapshots, set operations, joins, windows, sorts, text, vectors, and streams."""
 
 from __future__ import annotations
 
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -333,3 +334,72 @@ def _(s, d):
 @query("approx_area")
 def _(s, d):
     return graph_of(s, d, G).both().agg(F.approx_count_distinct("dst").alias("about"), F.count_distinct("dst").alias("exact"))
+
+
+@query("overlay_state", _X + "SELECT v, ch, CASE WHEN v IN (SELECT src FROM d) THEN 9.0 ELSE val END AS val FROM x")
+def _(s, d):
+    from deltainfer.plans import engine
+
+    g = graph_of(s, d, G)
+    x = graphs.features(g.vertices, 8)
+    hit = delta_of(s, d, G).select(F.col("src").alias("v")).distinct().withColumn("x", F.array(*[F.lit(9.0)] * 8))
+    return vectors.long_form(engine.overlay(x, hit, "x"), "v", "x")
+
+
+@query("metrics_map", f"WITH {_REQ} SELECT src, count(*) FILTER (op = 'INS') AS ins, count(*) FILTER (op = 'DEL') AS del FROM q GROUP BY 1")
+def _(s, d):
+    per = requests(s, d).groupBy("src", "op").agg(F.count("*").alias("n"))
+    m = per.groupBy("src").agg(F.map_from_entries(F.collect_list(F.struct("op", "n"))).alias("m"))  # two operations at most
+    return m.select("src", F.coalesce(F.col("m")["INS"], F.lit(0)).alias("ins"), F.coalesce(F.col("m")["DEL"], F.lit(0)).alias("del"))
+
+
+@query("cosine_pairs", "SELECT a.vec_id AS a, b.vec_id AS b, round(list_cosine_similarity(CAST(a.embedding AS DOUBLE[]), CAST(b.embedding AS DOUBLE[])), 8) AS cosine FROM embeddings a JOIN embeddings b ON a.label = b.label AND a.vec_id < b.vec_id WHERE a.vec_id % 25 = 0")
+def _(s, d):
+    e = read(s, d, "embeddings").select("vec_id", "label", F.col("embedding").cast("array<double>").alias("x"))
+    dot = lambda p, q: F.aggregate(F.zip_with(p, q, lambda x, y: x * y), F.lit(0.0), lambda t, v: t + v)
+    a = e.where("vec_id % 25 = 0").select(F.col("vec_id").alias("a"), "label", F.col("x").alias("xa"))
+    b = e.select(F.col("vec_id").alias("b"), "label", F.col("x").alias("xb"))
+    return a.join(b, "label").where("a < b").select("a", "b", F.round(dot("xa", "xb") / F.sqrt(dot("xa", "xa")) / F.sqrt(dot("xb", "xb")), 8).alias("cosine"))
+
+
+@query("udf_matmul", _X + "SELECT v, j AS ch, sum(x.val * (((x.ch * 7 + j * 13 + 5) % 17 - 8) / 16.0::DOUBLE)) AS val FROM x, (SELECT CAST(j AS INTEGER) AS j FROM range(8) r(j)) GROUP BY 1, 2")
+def _(s, d):
+    """The dense step as an Arrow function, beside the unrolled one."""
+    import numpy as np
+
+    from deltainfer.plans.models import matrix
+
+    w = np.array(matrix(1, 0, 8, 8))
+
+    @F.pandas_udf("array<double>")
+    def product(x: pd.Series) -> pd.Series:
+        return pd.Series(list(np.stack(x.to_numpy()) @ w)) if len(x) else pd.Series([], dtype=object)
+
+    x = graphs.features(graph_of(s, d, G).vertices, 8)
+    return vectors.long_form(x.select("v", product("x").alias("y")), "v", "y")
+
+
+@query("state_layout", _B + "SELECT CAST(v % 8 AS INTEGER) AS bucket, count(*) AS n FROM vs GROUP BY 1")
+def _(s, d):
+    """Rows per bucket of a stored layer."""
+    import uuid
+
+    from deltainfer.plans import models
+    from deltainfer.plans.workloads import state_of
+    from deltainfer.sources.scratch import root
+    from deltainfer.sources.state import Store
+
+    store = Store(s, f"{root(s)}/layout-{uuid.uuid4().hex}")
+    store.create(state_of(s, d, G, models.gcn(2, "max", 1, 2)))
+    return s.read.schema("v bigint, bucket int").parquet(f"{store.manifest()['parts'][0]}/layer1").groupBy("bucket").agg(F.count("*").alias("n"))
+
+
+@query("event_reduction")
+def _(s, d):
+    from deltainfer.operators import events
+    from deltainfer.plans import measure
+
+    g = graph_of(s, d, G)
+    x = graphs.features(g.vertices, 8)
+    ev = events.from_edges(graphs.both_ways(delta_of(s, d, G)), x.select("v", F.col("x").alias("m_old"), F.col("x").alias("m_new")), True)
+    return measure.event_counts(ev, events.group(ev, "max", 8), 8)

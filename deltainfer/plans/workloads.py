@@ -11,7 +11,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from deltainfer.functions.vectors import long_form
-from deltainfer.operators import norm, sampling
+from deltainfer.operators import norm, sampling, vertices
 from deltainfer.plans import check, engine, full, fused, khop, measure, models, oracle, sampled
 from deltainfer.plans.models import ModelSpec
 from deltainfer.sources import dynamics, graphs
@@ -96,6 +96,13 @@ def _models() -> None:
     for prune in ("off", "condition", "message"):
         register(f"gcn_max_prune_{prune}", lambda s, d, p=prune: long_form(result_of(s, d, "order_part", GCN["max"], prune=p).output(), "v", "h"), sql)
     register("gcn_max_recompute_only", lambda s, d: long_form(result_of(s, d, "order_part", GCN["max"], incremental=False).output(), "v", "h"), sql)
+    hooked = models.sage_with_hooks()
+    register(
+        "sage_max_hooks", lambda s, d: long_form(engine.apply(state_of(s, d, "order_part", hooked), delta_of(s, d, "order_part")).output(), "v", "h"),
+        oracle.query(oracle.recompute("order_part", SIZE["order_part"], SAGE["max"]), OUT),
+    )
+    register("gcn_cost_rule", lambda s, d: long_form(engine.refresh(state_of(s, d, "order_part", GCN["max"]), delta_of(s, d, "order_part"))[1], "v", "h"), sql)
+    register("gcn_mean_drop_zero", lambda s, d: long_form(result_of(s, d, "order_part", GCN["mean"], drop_zero=True).output(), "v", "h"), oracle.query(oracle.recompute("order_part", SIZE["order_part"], GCN["mean"]), OUT))
     light = oracle.query(oracle.recompute("order_part", SIZE["order_part"], LIGHT), OUT)
     register("light_wsum_delta", lambda s, d: long_form(result_of(s, d, "order_part", LIGHT).output(), "v", "h"), light)
     register("light_wsum_full", lambda s, d: long_form(full.infer(new_graph(s, d, "order_part"), LIGHT), "v", "h"), light)
@@ -268,7 +275,8 @@ def _vertices() -> None:
         graph, st = graph_of(s, d, g), state_of(s, d, g, m)
         gone, _ = cut(graph.vertices.where("(v * 31) % 997 = 7"), "gone")
         cutting = graph.edges.where("(src * 31) % 997 = 7 or (dst * 31) % 997 = 7").withColumn("op", F.lit("DEL"))
-        return long_form(engine.apply(st, cutting, removed=gone).output(), "v", "h")
+        assert vertices.incident(st, gone).count() == cutting.count()
+        return long_form(vertices.remove(st, gone).output(), "v", "h")
 
     ctes = ",\n".join([
         f"e0 AS ({oracle.EDGES[g]}), e1 AS (SELECT * FROM e0 WHERE (src * 31) % 997 <> 7 AND (dst * 31) % 997 <> 7)", oracle.directed("e1", "b1"), oracle.ends("e0", "va"),
