@@ -37,6 +37,6 @@ def update(old: Column, come: Column, condition: Column, recomputed: Column, fn:
 def recompute(targets: DataFrame, in_edges: DataFrame, messages: DataFrame, fn: str, width: int) -> DataFrame:
     """(v, again): the aggregate of *targets* (v) from current messages (v, m);
     hubs are reduced where their messages arise, and only then shuffled."""
-    edges = in_edges.join(targets.select(F.col("v").alias("dst")), "dst", "left_semi")
+    edges = in_edges.join(targets.withColumnRenamed("v", "dst"), "dst", "left_semi")
     moved = edges.join(messages.withColumnRenamed("v", "src"), "src").select(F.col("dst").alias("v"), "m")
     return moved.groupBy("v").agg(reduce_vectors("m", width, fn).alias("again"), F.count("*").alias("reads"))

@@ -118,7 +118,11 @@ vertices to hand on. *layer_delta*, *layer_edges* serve sampled structures, whic
     if inserted is not None:
         fresh = first_message(model, inserted).select("v", F.lit(None).cast("array<double>").alias("m_old"), F.col("m").alias("m_new"))
         frontier = frontier.unionByName(fresh)
-    frontier = held(frontier, "frontier")
+    n_front = 0
+    if updated is not None or inserted is not None:
+        frontier = held(frontier, "frontier")
+        n_front = frontier.count()
+    small = delta_small(net)
     has_self = [s.self_weight for s in model.layers]
     layers: dict[int, DataFrame] = {}
     traces: list[DataFrame] = []
@@ -127,11 +131,13 @@ vertices to hand on. *layer_delta*, *layer_edges* serve sampled structures, whic
         width, base = model.layers[l - 1].width, state.layers[l]
         d = layer_delta[l] if layer_delta else two_way(net)
         old_adj = layer_edges[l] if layer_edges else graph.both()
-        n_front = frontier.count()
         ends = d.select(F.col("src").alias("v")).distinct()
-        stored = base.join(F.broadcast(ends) if delta_small(net) else ends, "v", "left_semi").select("v", "m")
-        both = ends.join(stored, "v", "left").join(frontier.select("v", "m_new", F.lit(True).alias("hit")), "v", "left")
-        msgs = both.select("v", F.col("m").alias("m_old"), F.when(F.col("hit"), F.col("m_new")).otherwise(F.col("m")).alias("m_new"))
+        stored = base.join(F.broadcast(ends) if small else ends, "v", "left_semi").select("v", "m")
+        if n_front:
+            both = ends.join(stored, "v", "left").join(frontier.select("v", "m_new", F.lit(True).alias("hit")), "v", "left")
+            msgs = both.select("v", F.col("m").alias("m_old"), F.when(F.col("hit"), F.col("m_new")).otherwise(F.col("m")).alias("m_new"))
+        else:
+            msgs = stored.select("v", F.col("m").alias("m_old"), F.col("m").alias("m_new"))
         front = frontier
         if weighted:
             moved = shifted.join(base.select("v", "m"), "v").join(frontier.select("v", "m_new", F.lit(True).alias("hit")), "v", "left")
@@ -144,8 +150,11 @@ vertices to hand on. *layer_delta*, *layer_edges* serve sampled structures, whic
             if skip_changed == "vertex":
                 out_edges = out_edges.join(ends, out_edges.src == ends.v, "left_anti")
             ev = ev.unionByName(events.from_vertices(front, out_edges, d, mono, n_front))
-        grouped = events.group(ev, model.fn, width)
-        kept = base.select("v", F.col("m").alias("m_base"), F.col("s").alias("s_old"), F.col("deg").alias("deg_old"), F.col("a").alias("a_old"))
+        grouped = held(events.group(ev, model.fn, width), f"targets{l}")
+        # only touched rows of the stored layer leave its scan
+        touch = grouped.select("v").unionByName(frontier.select("v")) if n_front else grouped.select("v")
+        n_touch = grouped.count() + n_front
+        kept = near(base, touch, n_touch).select("v", F.col("m").alias("m_base"), F.col("s").alias("s_old"), F.col("deg").alias("deg_old"), F.col("a").alias("a_old"))
         rows = grouped.join(kept, "v", "left")
         if removed is not None:
             rows = rows.join(removed, "v", "left_anti")
@@ -153,11 +162,11 @@ vertices to hand on. *layer_delta*, *layer_edges* serve sampled structures, whic
         if mono:
             rows = rows.join(ddeg, "v", "left").withColumn("deg", F.coalesce("deg_old", F.lit(0)) + F.coalesce("dd", F.lit(0)))
             cond = monotone.classify(F.col("a_old"), F.col("del"), F.col("add"), model.fn) if incremental else F.lit(monotone.EXPOSED)
-            rows = held(rows.withColumn("condition", cond), f"targets{l}")
+            rows = rows.withColumn("condition", cond)
             exposed = rows.where(F.col("condition") == monotone.EXPOSED).select("v")
             in_edges = old_adj.join(d.where("op = 'DEL'").select("src", "dst"), ["src", "dst"], "left_anti").unionByName(d.where("op = 'INS'").select("src", "dst"))
-            current = overlay(base, frontier.select("v", F.col("m_new").alias("m")), "m")
-            again = monotone.recompute(exposed, in_edges, current, model.fn, width)
+            current = overlay(base, frontier.select("v", F.col("m_new").alias("m")), "m") if n_front else base.select("v", "m")
+            again = monotone.recompute(events.maybe_broadcast(exposed, n_touch), in_edges, current, model.fn, width)
             rows = rows.join(again, "v", "left")
             a_new = monotone.update(F.col("a_old"), F.col("add"), F.col("condition"), F.col("again"), model.fn, check)
             rows = rows.withColumn("a", a_new).withColumn("s", F.col("a"))
@@ -206,11 +215,12 @@ vertices to hand on. *layer_delta*, *layer_edges* serve sampled structures, whic
         )
         on = next_message(model, l, got.where(F.col("goes") | carried).select("v", "a", "m"), ["v"], "m_new")
         if l < model.k:
-            nxt = state.layers[l + 1].select("v", F.col("m").alias("m_old"))
+            nxt = near(state.layers[l + 1], got.select("v"), n_touch).select("v", F.col("m").alias("m_old"))
             frontier = on.join(nxt, "v", "left").select("v", "m_old", "m_new")
             if prune == "message":
                 frontier = frontier.where("not (m_old <=> m_new)")
             frontier = held(frontier, "frontier")
+            n_front = frontier.count()
         else:
             out = held(on.select("v", F.col("m_new").alias("h")), "changed")
     trace = traces[0]
@@ -219,6 +229,11 @@ vertices to hand on. *layer_delta*, *layer_edges* serve sampled structures, whic
     return Result(state, layers, out, trace, new_edges, removed, paths)
 
 
+def near(base: DataFrame, ids: DataFrame, rows: int) -> DataFrame:
+    """The stored rows of some vertices; the ids go to the rows while they are few."""
+    return base.join(events.maybe_broadcast(ids, rows), "v", "left_semi")
+
+
 def refresh(state: State, delta: DataFrame) -> tuple[str, DataFrame]:
     """(strategy, (v, h) of all vertices): incremental, affected-area or full,
     whichever the cost rule expects to read least."""
