@@ -12,12 +12,16 @@ from pyspark.sql import DataFrame, SparkSession
 _HELD: list[tuple[weakref.ref, str]] = []
 
 
+_LOCAL: list[str] = []
+
+
 def root(spark: SparkSession) -> str:
     """``spark.checkpoint.dir``; a local folder only where it is unset, as in tests."""
     found = spark.conf.get("spark.checkpoint.dir", None)
     if not found:
-        found = "file://" + tempfile.mkdtemp(prefix="scratch-")
-        spark.conf.set("spark.checkpoint.dir", found)
+        if not _LOCAL:
+            _LOCAL.append("file://" + tempfile.mkdtemp(prefix="scratch-"))
+        found = _LOCAL[0]
     return found.rstrip("/")
 
 
