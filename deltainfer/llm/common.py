@@ -1,12 +1,8 @@
-"""Helpers shared by the corpus operators: shared scratch tables, bounded
-vector sums, fold rules and text splitting."""
+"""Helpers shared by the corpus operators: bounded vector sums, fold rules, text
+splitting, and the scratch tables of the engine."""
 
 from __future__ import annotations
 
-import atexit
-import tempfile
-import uuid
-import weakref
 import zlib
 from collections.abc import Iterator
 
@@ -15,52 +11,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-_SCRATCH: list[tuple[weakref.ref, str]] = []
-
+from deltainfer.sources.scratch import cut as materialize  # noqa: F401
+from deltainfer.sources.scratch import remove  # noqa: F401
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def scratch_root(spark: SparkSession) -> str:
-    """The folder all executors share, or a local one where none is set (tests)."""
-    root = spark.conf.get("spark.checkpoint.dir", None)
-    if not root:
-        root = "file://" + tempfile.mkdtemp(prefix="llm-scratch-")
-        spark.conf.set("spark.checkpoint.dir", root)
-    return root.rstrip("/")
-
-
-def remove(spark: SparkSession, path: str) -> None:
-    jvm = spark._jvm
-    p = jvm.org.apache.hadoop.fs.Path(path)
-    p.getFileSystem(spark._jsc.hadoopConfiguration()).delete(p, True)
-
-
-def _sweep() -> None:
-    for ref, path in _SCRATCH:
-        spark = ref()
-        try:
-            if spark is not None and spark.sparkContext._jsc is not None:
-                remove(spark, path)
-        except Exception:  # the session may be gone at interpreter exit
-            pass
-
-
-atexit.register(_sweep)
-
-
-def materialize(df: DataFrame, name: str, codec: str = "zstd") -> tuple[DataFrame, str]:
-    """Cut the lineage: write *df* as a table in the shared folder and read it
-    back. Lost executors cost nothing but a reread. Returns the table's path too,
-    so that a caller can remove it early; the rest goes at exit."""
-    spark = df.sparkSession
-    path = f"{scratch_root(spark)}/llm-{name}-{uuid.uuid4().hex}"
-    df.write.option("compression", codec).parquet(path)
-    _SCRATCH.append((weakref.ref(spark), path))
-    return spark.read.schema(df.schema).parquet(path), path
-
-
 def fold(col: str, mod: int) -> "F.Column":
     """crc32 of the id's decimal text, modulo *mod*."""
     return F.crc32(F.col(col).cast("string").cast("binary")) % F.lit(mod)

@@ -31,7 +31,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from deltainfer.llm.common import materialize, remove, table
+from deltainfer.llm.common import materialize, remove, slices, table
 
 LENGTH = 2048
 RECORDS = 512
@@ -108,7 +108,7 @@ def tokenized(docs: DataFrame, length: int = LENGTH) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         part, before, tok = TaskContext.get().partitionId(), 0, tokenizer()
-        for b in batches:
+        for b in slices(batches):
             first, ids = [], []
             for t in b.column(1).to_pylist():
                 x = tok.ids(t)
@@ -189,7 +189,7 @@ def write_shards(docs: DataFrame, key: int = 42, length: int = LENGTH, records:
     shared = spark.sparkContext.broadcast(starts)
 
     def place(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
+        for b in slices(batches):
             rows: list[tuple[int, int, int, bytes]] = []
             number: list[int] = []
             for d, part, first, ids in zip(*(c.to_pylist() for c in b.columns)):
@@ -218,7 +218,7 @@ def write_shards(docs: DataFrame, key: int = 42, length: int = LENGTH, records:
             )
 
         shard, own = None, []
-        for b in batches:
+        for b in slices(batches):
             for slot, d, s, x in zip(*(c.to_pylist() for c in b.columns)):
                 if slot // records != shard and own:
                     yield row(shard, own)
