@@ -6,10 +6,10 @@ of the set, so two sets of similarity s agree on a coordinate with s**ROWS.
 Each class of equal sets is posted once under its (coordinate, value) pairs; a
 pair is a candidate when its coordinates collide at least ``MATCHES`` times,
 which a prefix of ``COORDINATES - MATCHES + 1`` coordinates must show once, so
-only that prefix is posted, and when ``AGREE`` of the min-wise values behind the
-coordinates agree. At similarity 0.75 about 72 of the 96 do; fewer than 50 have a
-chance of one in ten million. Lists of one entry are skipped. Candidates are
-then confirmed on the full sets.
+only that prefix is posted, and when ``AGREE`` of ``VALUES`` min-wise values
+agree, the coordinates' own and as many more. At similarity 0.75 about 144 of the
+192 do; fewer than 113 have a chance of one in ten million. Lists of one entry are skipped, and so are pairs
+whose sizes alone rule a link out. Candidates are then confirmed on the full sets.
 
 Groups are never expanded into all pairs. In each posting list every member is
 first compared with the list's smallest member only; what that links is
@@ -41,8 +41,9 @@ SHINGLE = 5
 COORDINATES = 32
 ROWS = 3
 MATCHES = 2
-AGREE = 50
-CHUNK = 256
+VALUES = 192
+AGREE = 113
+CHUNK = 512
 _M = np.uint64(0x9E3779B97F4A7C15)
 
 
@@ -88,13 +89,14 @@ def shingle_sets(texts: list[str | None], words: Words, size: int = SHINGLE) ->
     return out
 
 
-def signatures(sets: list[np.ndarray], coordinates: int = COORDINATES, rows: int = ROWS) -> tuple[np.ndarray, np.ndarray]:
-    """The coordinates (len(sets), coordinates), and 16 bits of each of the
-    min-wise values behind them; *sets* must not hold an empty one."""
+def signatures(sets: list[np.ndarray], coordinates: int = COORDINATES, rows: int = ROWS, values: int = VALUES) -> tuple[np.ndarray, np.ndarray]:
+    """The coordinates (len(sets), coordinates), and 16 bits of each of *values*
+    min-wise values, of which the first make the coordinates; *sets* must not
+    hold an empty one."""
     flat = np.concatenate(sets)
     starts = np.concatenate(([0], np.cumsum([len(s) for s in sets])[:-1]))
-    mult = _keys(coordinates * rows, 11)
-    sig, low = np.empty((len(sets), coordinates), np.uint64), np.empty((len(sets), coordinates * rows), np.uint16)
+    mult = _keys(values, 11)
+    sig, low = np.empty((len(sets), coordinates), np.uint64), np.empty((len(sets), values), np.uint16)
     buf = np.empty_like(flat)
     for c in range(coordinates):
         acc = np.full(len(sets), np.uint64(c), np.uint64)
@@ -104,6 +106,9 @@ def signatures(sets: list[np.ndarray], coordinates: int = COORDINATES, rows: int
             low[:, c * rows + r] = _mix(least) >> np.uint64(48)
             acc = _mix(acc * _M + least)
         sig[:, c] = acc
+    for k in range(coordinates * rows, values):
+        np.multiply(flat, mult[k], out=buf)
+        low[:, k] = _mix(np.minimum.reduceat(buf, starts)) >> np.uint64(48)
     return sig, low
 
 
@@ -132,14 +137,14 @@ def fingerprints(docs: DataFrame, coordinates: int = COORDINATES, rows: int = RO
     return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(run, schema)
 
 
-def merge_lists(members: DataFrame, agree: int, chunk: int = CHUNK) -> DataFrame:
+def merge_lists(members: DataFrame, agree: int, share: int, chunk: int = CHUNK) -> DataFrame:
     """(a, b), a > b: members of one list, of different components, of which
-    *agree* values do. *members*: (key, n, id, comp, low), n the list's length.
+    *agree* values do. *members*: (key, n, id, comp, low, size), n the list's length.
     A long list is cut into chunks by hash; a unit holds two of them."""
     parts = F.ceil(F.col("n") / chunk).cast("int")
     own = F.pmod(F.xxhash64("id"), parts).cast("int")
-    units = members.select("key", own.alias("own"), F.explode(F.sequence(F.lit(0), parts - 1)).alias("o"), "id", "comp", "low")
-    units = units.select("key", F.least("own", "o").alias("i"), F.greatest("own", "o").alias("j"), "own", "id", "comp", "low")
+    units = members.select("key", own.alias("own"), F.explode(F.sequence(F.lit(0), parts - 1)).alias("o"), "id", "comp", "low", "size")
+    units = units.select("key", F.least("own", "o").alias("i"), F.greatest("own", "o").alias("j"), "own", "id", "comp", "low", "size")
     dealt = units.repartition("key", "i", "j").sortWithinPartitions("key", "i", "j")
 
     def compare(rows):
@@ -147,6 +152,7 @@ def merge_lists(members: DataFrame, agree: int, chunk: int = CHUNK) -> DataFrame
         ids = np.array([r[4] for r in rows])
         own, comp = np.array([r[3] for r in rows]), np.array([r[5] for r in rows])
         low = np.array([np.frombuffer(r[6], np.uint16) for r in rows])
+        size = np.array([r[7] for r in rows])
         one = rows[0][1] == rows[0][2]
         left = np.arange(len(ids)) if one else np.flatnonzero(own == rows[0][1])
         right = left if one else np.flatnonzero(own == rows[0][2])
@@ -155,10 +161,11 @@ def merge_lists(members: DataFrame, agree: int, chunk: int = CHUNK) -> DataFrame
             return out
         turned = np.ascontiguousarray(low[right].T)
         for x in left:
-            other = comp[right] != comp[x]
-            if other.any():
-                same = (turned == low[x][:, None]).sum(axis=0)
-                out.update((max(ids[x], ids[y]), min(ids[x], ids[y])) for y in right[other & (same >= agree)])
+            near = 100 * np.minimum(size[right], size[x]) >= share * np.maximum(size[right], size[x])
+            other = np.flatnonzero(near & (comp[right] != comp[x]) & (ids[right] < ids[x] if one else True))
+            if len(other):
+                same = (turned[:, other] == low[x][:, None]).sum(axis=0)
+                out.update((max(ids[x], ids[y]), min(ids[x], ids[y])) for y in right[other[same >= agree]])
         return out
 
     def run(batches):
@@ -211,8 +218,12 @@ def components(edges: DataFrame, a: str = "a", b: str = "b", rounds: int = 40) -
     cur, path = materialize(
         edges.select(F.greatest(a, b).alias("u"), F.least(a, b).alias("v")).where("u <> v").distinct(), "edges"
     )
-    stamp = None
     for _ in range(rounds):
+        # stars around smallest ids: no vertex is above one and below another, or above two
+        ends = cur.select(F.explode(F.array(F.struct(F.col("u").alias("x"), F.lit(1).alias("up"), F.lit(0).alias("down")), F.struct(F.col("v").alias("x"), F.lit(0).alias("up"), F.lit(1).alias("down")))).alias("e"))
+        seen = ends.groupBy("e.x").agg(F.sum("e.up").alias("up"), F.max("e.down").alias("down"))
+        if not seen.where("up > 1 or up = 1 and down = 1").limit(1).count():
+            break
         both = cur.select("u", "v").unionByName(cur.select(F.col("v").alias("u"), F.col("u").alias("v")))
         low = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
         large = both.join(low, "u").where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")).where("u <> v").distinct()
@@ -227,10 +238,6 @@ def components(edges: DataFrame, a: str = "a", b: str = "b", rounds: int = 40) -
         new, new_path = materialize(small, "edges")
         remove(cur.sparkSession, path)
         cur, path = new, new_path
-        now = cur.agg(F.count("*").alias("n"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)")).alias("s")).first()
-        if now == stamp:
-            break
-        stamp = now
     else:
         raise RuntimeError("components did not settle")
     return cur.groupBy("u").agg(F.min("v").alias("v")).select(F.col("u").alias("id"), F.col("v").alias("comp"))
@@ -244,7 +251,7 @@ def near_duplicates(
     spark = docs.sparkSession
     marks, _ = materialize(fingerprints(docs, coordinates, rows), "marks")
     classes, _ = materialize(
-        marks.where("digest is not null and doc_id is not null").groupBy("digest").agg(F.min("doc_id").alias("id"), F.first("sig").alias("sig"), F.first("low").alias("low")),
+        marks.where("digest is not null and doc_id is not null").groupBy("digest").agg(F.min("doc_id").alias("id"), F.first("sig").alias("sig"), F.first("low").alias("low"), F.first("n_shingles").alias("size")),
         "classes",
     )
     prefix = coordinates - matches + 1
@@ -259,15 +266,14 @@ def near_duplicates(
     pairs, _ = materialize(
         posts.where("id <> pivot").groupBy(F.col("id").alias("a"), F.col("pivot").alias("b")).agg(F.count("*").alias("n")), "pairs"
     )
-    low = classes.select("id", "low")
+    low = classes.select("id", "low", "size")
 
     def enough(p: DataFrame) -> DataFrame:
         """Pairs whose values agree often enough."""
-        p = p.join(low.select(F.col("id").alias("a"), F.col("low").alias("la")), "a").join(
-            low.select(F.col("id").alias("b"), F.col("low").alias("lb")), "b"
-        )
+        side = lambda n: low.select(F.col("id").alias(n), F.col("low").alias(f"l{n}"), F.col("size").alias(f"n{n}"))
+        p = p.join(side("a"), "a").join(side("b"), "b").where(100 * F.least("na", "nb") >= share * F.greatest("na", "nb"))
         cell = lambda c, i: F.substring(c, 2 * i + 1, F.lit(2))
-        same = F.size(F.filter(F.sequence(F.lit(0), F.lit(coordinates * rows - 1)), lambda i: cell(F.col("la"), i) == cell(F.col("lb"), i)))
+        same = F.size(F.filter(F.sequence(F.lit(0), F.lit(VALUES - 1)), lambda i: cell(F.col("la"), i) == cell(F.col("lb"), i)))
         return p.where(same >= agree).select("a", "b")
 
     best = pairs.groupBy("a").agg(F.max_by("b", F.struct("n", -F.col("b"))).alias("b"))
@@ -281,15 +287,17 @@ def near_duplicates(
         return p.where(F.coalesce("c_a", "a") != F.coalesce("c_b", "b")).select("a", "b")
 
     more, _ = materialize(_confirm(enough(apart(pairs.select("a", "b"))), texts, share), "links")
-    links = links.unionByName(more)
-    comps, _ = materialize(components(links), "comps")
+    if more.limit(1).count():
+        stars = comps.select(F.col("id").alias("a"), F.col("comp").alias("b"))
+        comps, _ = materialize(components(stars.unionByName(more)), "comps")
     named = posts.select("key", "id").join(comps, "id", "left").select("key", "id", F.coalesce("comp", "id").alias("comp"))
     mixed = named.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.count("*").alias("n")).where("hi > lo").select("key", "n")
-    named, named_path = materialize(named.join(mixed, "key").join(low, "id").select("key", "n", "id", "comp", "low"), "named")
+    named, named_path = materialize(named.join(mixed, "key").join(low, "id").select("key", "n", "id", "comp", "low", "size"), "named")
     # each list's smallest member was compared with all already
-    rest = merge_lists(named, agree).join(pairs.select("a", "b"), ["a", "b"], "left_anti")
+    rest = merge_lists(named, agree, share).join(pairs.select("a", "b"), ["a", "b"], "left_anti")
     last, _ = materialize(_confirm(rest, texts, share), "links")
-    comps, _ = materialize(components(comps.select(F.col("id").alias("a"), F.col("comp").alias("b")).unionByName(last)), "comps")
+    if last.limit(1).count():
+        comps, _ = materialize(components(comps.select(F.col("id").alias("a"), F.col("comp").alias("b")).unionByName(last)), "comps")
     for p in (posts_path, texts_path, named_path):
         remove(spark, p)
     ids = classes.join(comps, "id", "left").select("digest", F.coalesce("comp", "id").alias("component"))
