@@ -286,15 +286,16 @@ def near_duplicates(
         p = p.join(of("a"), "a", "left").join(of("b"), "b", "left")
         return p.where(F.coalesce("c_a", "a") != F.coalesce("c_b", "b")).select("a", "b")
 
-    more, _ = materialize(_confirm(enough(apart(pairs.select("a", "b"))), texts, share), "links")
+    # pairs that meet a pivot once are left to the closing merge, which compares in place
+    twice = pairs.where(F.col("n") >= matches).select("a", "b")
+    more, _ = materialize(_confirm(enough(apart(twice)), texts, share), "links")
     if more.limit(1).count():
         stars = comps.select(F.col("id").alias("a"), F.col("comp").alias("b"))
         comps, _ = materialize(components(stars.unionByName(more)), "comps")
     named = posts.select("key", "id").join(comps, "id", "left").select("key", "id", F.coalesce("comp", "id").alias("comp"))
     mixed = named.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.count("*").alias("n")).where("hi > lo").select("key", "n")
     named, named_path = materialize(named.join(mixed, "key").join(low, "id").select("key", "n", "id", "comp", "low", "size"), "named")
-    # each list's smallest member was compared with all already
-    rest = merge_lists(named, agree, share).join(pairs.select("a", "b"), ["a", "b"], "left_anti")
+    rest = merge_lists(named, agree, share).join(twice.unionByName(best), ["a", "b"], "left_anti")
     last, _ = materialize(_confirm(rest, texts, share), "links")
     if last.limit(1).count():
         comps, _ = materialize(components(comps.select(F.col("id").alias("a"), F.col("comp").alias("b")).unionByName(last)), "comps")
