@@ -3,8 +3,9 @@
 Every word hashes to one of ``WORDS`` rows and has a sparse random index vector
 of signs. A pass over all documents adds the index vectors of the words beside
 each word to its row: that is its context vector. A document is the mean of its
-words' unit context vectors, beside the mean of their index vectors. A network
-of two layers, trained with numpy on a bounded sample of labelled documents,
+words' unit context vectors, beside the mean of their index vectors, how often
+words at a distance of one to four share their index vector, and the share of
+distinct ones. A network of two layers, trained with numpy on a bounded sample of labelled documents,
 gives a logit; a temperature fitted on a part it did not train on turns it into
 a probability.
 
@@ -38,6 +39,7 @@ WINDOW = 2
 SAMPLE = 12_000
 HIDDEN = 32
 THRESHOLD = 0.3
+LAGS = 4
 _BLOCKS = 32
 _TOKEN = re.compile(r"\w+|[^\w\s]+")
 
@@ -109,12 +111,18 @@ def word_vectors(docs: DataFrame) -> np.ndarray:
 
 
 def pooled(text: str | None, vectors: np.ndarray, known: Numbers) -> np.ndarray:
+    """Mean vectors, agreement at each lag, and the share of distinct words."""
     n = numbers(text, known)
+    out = np.zeros(vectors.shape[1] + LAGS + 1)
     if not len(n):
-        return np.zeros(vectors.shape[1])
+        return out
     count = np.bincount(n, minlength=WORDS)
     on = np.flatnonzero(count)
-    return (count[on] @ vectors[on]).astype(float) / len(n)
+    out[: vectors.shape[1]] = count[on] @ vectors[on] / len(n)
+    for d in range(1, min(LAGS, len(n) - 1) + 1):
+        out[vectors.shape[1] + d - 1] = np.mean(n[d:] == n[:-d])
+    out[-1] = len(on) / len(n)
+    return out
 
 
 @dataclass
