@@ -1,12 +1,15 @@
-"""Benchmark decontamination: rare n-gram seeds, then local alignment.
+"""Benchmark decontamination: n-gram seeds, then local alignment.
 
 Texts and test items are lower-cased and cut into words of letters and digits.
 One pass over all documents counts, for each n-gram of the test items, how many
-documents hold it. Per item the rarer share of its n-grams become seeds (a rank
-within the item, so a passage that leaked a thousand times keeps its seeds). A
-second pass looks up the seeds in whole texts; where enough of them lie near one
-diagonal, Smith-Waterman aligns the item with the words around and scores the
-alignment against a perfect copy, so edited and paraphrased copies are found.
+documents hold it. Every n-gram that some document holds is a seed, however often
+it occurs, so neither a passage that leaked a thousand times nor one that leaked
+in edited form alone loses its seeds. A second pass looks up the seeds in whole
+texts; where enough of them lie near one diagonal, Smith-Waterman aligns the item
+with the words around and scores the alignment against a perfect copy, so edited
+and paraphrased copies are found. Common n-grams make many such places; a place
+whose words, in any order, are too few for the threshold is left unaligned, which
+loses nothing.
 
 The test items travel to the tasks in slices of at most ``slice_words`` words;
 more items mean more slices, each a pass of its own, and never a larger one.
@@ -28,7 +31,6 @@ from pyspark.sql import functions as F
 from deltainfer.llm.common import materialize, sum_vectors, table, vector_blocks
 
 SEED = 3
-RARE_SHARE = 0.6
 THRESHOLD = 0.4
 SLICE_WORDS = 500_000
 HITS = "doc_id long, item_id long, score double, matched int, start_word int, end_word int"
@@ -118,15 +120,22 @@ def align(item: np.ndarray, text: np.ndarray, match: int = 2, miss: int = -1, ga
 
 
 class Matcher:
-    def __init__(self, items: Items, rare: np.ndarray, threshold: float):
-        """rare: for each entry of items.code, whether it is a seed."""
+    def __init__(self, items: Items, held: np.ndarray, threshold: float):
+        """held: for each entry of items.code, whether it is a seed."""
         self.items, self.threshold = items, threshold
-        order = np.argsort(items.code[rare], kind="stable")
-        self.code = items.code[rare][order]
-        self.owner, self.at = items.owner[rare][order], items.at[rare][order]
+        order = np.argsort(items.code[held], kind="stable")
+        self.code = items.code[held][order]
+        self.owner, self.at = items.owner[held][order], items.at[held][order]
         self.grams, first = np.unique(self.code, return_index=True)
         self.first = np.append(first, len(self.code))
         self.seeds = np.bincount(self.owner, minlength=len(items.ids))
+        self.bags = [np.unique(w, return_counts=True) for w in items.words]
+
+    def most(self, k: int, text: np.ndarray) -> int:
+        """Words that item *k* and *text* have in common in any order: no alignment matches more."""
+        own, count = self.bags[k]
+        at = np.minimum(np.searchsorted(own, text), len(own) - 1)
+        return int(np.minimum(np.bincount(at[own[at] == text], minlength=len(own)), count).sum())
 
     def hits(self, text: str | None) -> Iterator[tuple[int, float, int, int, int]]:
         it = self.items
@@ -154,6 +163,8 @@ class Matcher:
                 if len(r) < need:
                     continue
                 lo, hi = max(0, int(r[0]) - slack), min(len(w), int(r[-1]) + len(item) + slack)
+                if self.most(k, w[lo:hi]) / len(item) < self.threshold:
+                    continue
                 score, a, b = align(item, w[lo:hi])
                 share = score / (2 * len(item))
                 if share >= self.threshold and (best is None or share > best[1]):
@@ -177,7 +188,7 @@ def _slices(bench: DataFrame, slice_words: int) -> Iterator[list[tuple[int, str]
 
 
 def contaminated(
-    docs: DataFrame, bench: DataFrame, threshold: float = THRESHOLD, rare_share: float = RARE_SHARE, slice_words: int = SLICE_WORDS
+    docs: DataFrame, bench: DataFrame, threshold: float = THRESHOLD, slice_words: int = SLICE_WORDS
 ) -> DataFrame:
     """One row per (document, test item) whose alignment reaches *threshold*."""
     spark = docs.sparkSession
@@ -187,12 +198,12 @@ def contaminated(
         items = Items(rows)
         if not items.ids:
             continue
-        got = _slice_hits(docs, items, threshold, rare_share)
+        got = _slice_hits(docs, items, threshold)
         out = got if out is None else out.unionByName(got)
     return out if out is not None else spark.createDataFrame([], HITS)
 
 
-def _slice_hits(docs: DataFrame, items: Items, threshold: float, rare_share: float) -> DataFrame:
+def _slice_hits(docs: DataFrame, items: Items, threshold: float) -> DataFrame:
     sc = docs.sparkSession.sparkContext
     shared = sc.broadcast(items)
     blocks = 16
@@ -207,13 +218,8 @@ def _slice_hits(docs: DataFrame, items: Items, threshold: float, rare_share: flo
 
     df = sum_vectors(docs.select("text").mapInArrow(count, "block int, vec binary"), "i8", blocks)
     df = df if len(df) else np.zeros(len(items.grams), np.int64)
-    rarity = df[np.searchsorted(items.grams, items.code)]
-    rare = np.zeros(len(items.code), bool)
-    for k in range(len(items.ids)):
-        own = np.flatnonzero(items.owner == k)
-        keep = max(2, int(np.ceil(rare_share * len(own))))
-        rare[own[np.argsort(rarity[own], kind="stable")[:keep]]] = True
-    matcher = sc.broadcast(Matcher(items, rare, threshold))
+    held = df[np.searchsorted(items.grams, items.code)] > 0
+    matcher = sc.broadcast(Matcher(items, held, threshold))
 
     def search(batches):
         m = matcher.value

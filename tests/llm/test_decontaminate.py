@@ -62,3 +62,29 @@ def test_common_passage_keeps_its_seeds(spark):
     dd = spark.createDataFrame([(i, f"q{i} q{i+1} {passage} r{i}" if i % 3 else f"q{i} only", "", 1) for i in range(90)], DOCS)
     bb = spark.createDataFrame([(1, passage, 1)], ITEMS)
     assert {r.doc_id for r in D.contaminated(dd, bb).collect()} == {i for i in range(90) if i % 3}
+
+
+def test_edited_copies_keep_their_seeds(spark):
+    """Every fourth or fifth word replaced, once and a thousand times, with and without an intact copy."""
+    rng = random.Random(4)
+    vocab = [f"w{i}" for i in range(5000)]
+    items = [[rng.choice(vocab) for _ in range(n)] for n in (50, 100, 50, 100, 60, 60)]
+    edited = lambda k, every: [f"e{rng.randrange(10**6)}" if i % every == every - 1 else w for i, w in enumerate(items[k])]
+    copies = [(k, edited(k, every)) for k, every in enumerate((5, 5, 4, 4))]
+    copies += [(4, items[4]), (4, edited(4, 5))] + [(5, edited(5, 5)) for _ in range(1000)]
+    rows = [(i, " ".join(["before", *copy, "after"]), "", 1) for i, (_, copy) in enumerate(copies)]
+    bb = spark.createDataFrame([(k, " ".join(w), 1) for k, w in enumerate(items)], ITEMS)
+    got = D.contaminated(spark.createDataFrame(rows, DOCS), bb).collect()
+    assert {(r.doc_id, r.item_id) for r in got} == {(i, k) for i, (k, _) in enumerate(copies)}
+    assert all(r.score > 0.5 for r in got)
+
+
+def test_unaligned_places_hold_no_copy():
+    """The words in common bound the alignment from above."""
+    rng = random.Random(5)
+    for _ in range(300):
+        words = [[f"v{rng.randrange(9)}" for _ in range(n)] for n in (rng.randrange(3, 20), rng.randrange(3, 40))]
+        items = D.Items([(0, " ".join(words[0]))])
+        m = D.Matcher(items, np.ones(len(items.code), bool), 0.4)
+        text = items.number(" ".join(words[1]))
+        assert D.align(items.words[0], text)[0] <= 2 * m.most(0, text)
