@@ -362,6 +362,18 @@ def _(s, d):
     return a.join(b, "label").where("a < b").select("a", "b", F.round(dot("xa", "xb") / F.sqrt(dot("xa", "xa")) / F.sqrt(dot("xb", "xb")), 8).alias("cosine"))
 
 
+@query("cosine_pairs_all")
+def _(s, d):
+    """All pairs of equal label, ids ascending. Left rows are salted and right rows
+    repeated a salt, so a label, of which there are few, is no task of its own."""
+    salts = 32
+    dot = lambda p, q: F.aggregate(F.zip_with(p, q, lambda x, y: x * y), F.lit(0.0), lambda t, v: t + v)
+    e = read(s, d, "embeddings").select("vec_id", "label", F.col("embedding").cast("array<double>").alias("x")).withColumn("n", F.sqrt(dot("x", "x")))
+    a = e.select(F.col("vec_id").alias("a"), "label", F.pmod(F.xxhash64("vec_id"), F.lit(salts)).cast("int").alias("salt"), F.col("x").alias("xa"), F.col("n").alias("na"))
+    b = e.select(F.col("vec_id").alias("b"), "label", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))).alias("salt"), F.col("x").alias("xb"), F.col("n").alias("nb"))
+    return a.join(b, ["label", "salt"]).where("a < b").select("a", "b", F.round(dot("xa", "xb") / F.col("na") / F.col("nb"), 8).alias("cosine"))
+
+
 @query("udf_matmul", _X + "SELECT v, j AS ch, sum(x.val * (((x.ch * 7 + j * 13 + 5) % 17 - 8) / 16.0::DOUBLE)) AS val FROM x, (SELECT CAST(j AS INTEGER) AS j FROM range(8) r(j)) GROUP BY 1, 2")
 def _(s, d):
     """The dense step as an Arrow function, beside the unrolled one."""
