@@ -1,8 +1,10 @@
 """Surrogates for personal data: keyed replacements of the same type and format.
 
-Detected are e-mail addresses, phone numbers, IP addresses, payment card
-numbers, account numbers (IBAN), national numbers of the form 000-00-0000, and
-names after a title or an introduction. Numbers are enciphered inside their own
+Detected are e-mail addresses, phone numbers (7 to 15 digits after a plus or in
+brackets, 9 to 15 otherwise, grouped or in one run), IP addresses of both
+versions, payment card numbers, account numbers (IBAN), national numbers of the
+form 000-00-0000, and names after a title or an introduction or from a known
+first name on. Numbers are enciphered inside their own
 format by a keyed permutation of digit strings, so two numbers of a format never
 share a surrogate; punctuation, country codes, check digits and validity of
 octets stay. Addresses and names get keyed pronounceable words of the same
@@ -23,6 +25,7 @@ from __future__ import annotations
 
 import hashlib
 import hmac
+import ipaddress
 import re
 from collections.abc import Iterator
 
@@ -41,8 +44,10 @@ _NUMBERS = re.compile(
     r"|(?P<ip>(?<![\w.])(?:25[0-5]|2[0-4][0-9]|1?[0-9]?[0-9])(?:\.(?:25[0-5]|2[0-4][0-9]|1?[0-9]?[0-9])){3}(?![\w]|\.[0-9]))"
     r"|(?P<card>(?<![\w+])[0-9](?:[ -]?[0-9]){12,18}(?!\w))"
     r"|(?P<ssn>(?<![\w-])[0-9]{3}-[0-9]{2}-[0-9]{4}(?![\w-]))"
-    r"|(?P<phone>(?<!\w)(?:\+[0-9]{1,3}[ .-]?)?(?:\([0-9]{2,4}\)[ .-]?)?[0-9]{2,4}(?:[ .-][0-9]{2,4}){1,4}(?!\w))"
+    r"|(?P<phone>(?<![\w+])\+?\(?[0-9](?:(?:[ ./-]|\)[ ./-]?| ?\(|\) ?\(| [/-] )?[0-9])*(?!\w))"
 )
+_IP6 = re.compile(r"(?<![\w:.])[0-9A-Fa-f]{0,4}(?::[0-9A-Fa-f]{0,4}){2,8}(?:(?:\.[0-9]{1,3}){3})?(?![\w:])")
+_CODE = re.compile(r"\+[0-9]{1,3}[ .-]|\+(?:[17]|2[07]|3[0-469]|4[013-9]|5[1-8]|6[0-6]|8[1246]|9[0-58]|[0-9]{3})")
 # Titles with their gender, introductions, and first names.
 TITLES = {
     "Mr": "m", "Mrs": "f", "Ms": "f", "Miss": "f", "Herr": "m", "Frau": "f", "Monsieur": "m", "Madame": "f",
@@ -55,8 +60,11 @@ FIRST = {
 }
 GENDER = {n: g for g, names in FIRST.items() for n in names}
 _WORD = r"[^\W\d_a-zà-öø-ÿа-яα-ω][^\W\d_]+(?:-[^\W\d_]+)?"
-_NAMES = re.compile(rf"(?:\b(?P<title>{'|'.join(TITLES)})\.? |\b(?:{'|'.join(map(re.escape, INTRODUCTIONS))}) )(?P<name>{_WORD}(?: {_WORD}){{0,2}})")
-_HINTS = [f"{t} " for t in TITLES] + [f"{t}. " for t in TITLES] + INTRODUCTIONS
+_NAMES = re.compile(
+    rf"(?:\b(?P<title>{'|'.join(TITLES)})\.? |\b(?:{'|'.join(map(re.escape, INTRODUCTIONS))}) )(?P<name>{_WORD}(?: {_WORD}){{0,2}})"
+    rf"|(?<![\w-])(?P<known>(?:{'|'.join(GENDER)})(?: {_WORD}){{1,2}})"
+)
+_HINTS = [f"{t} " for t in TITLES] + [f"{t}. " for t in TITLES] + INTRODUCTIONS + [f"{n} " for n in GENDER]
 _SOUNDS = {
     "latin": ("bdfgklmnprstvz", "aeiou"),
     "cyrillic": ("бвгдзклмнпрст", "аеиоу"),
@@ -121,6 +129,12 @@ def _script(word: str) -> str:
 
 def surrogate(k: Keyed, kind: str, original: str, gender: str = "") -> str:
     only = re.sub("[^0-9]", "", original)
+    if kind == "ip" and ":" in original:
+        n = int(ipaddress.IPv6Address(original))
+        a, b = n >> 64, n & (1 << 64) - 1
+        for r in range(6):
+            a, b = b, a ^ (k.number("ip6", r, b) & (1 << 64) - 1)
+        return ":".join(f"{(a << 64 | b) >> i & 0xFFFF:04x}" for i in range(112, -1, -16))
     if kind == "ip":
         n = 0
         for part in original.split("."):
@@ -138,7 +152,7 @@ def surrogate(k: Keyed, kind: str, original: str, gender: str = "") -> str:
             out = k.digits("plain-card", out)
         return _fill(original, out)
     if kind in ("ssn", "phone"):
-        lead = re.match(r"\+[0-9]{1,3}[ .-]", original)
+        lead = _CODE.match(original)
         keep = lead[0] if lead else ""
         rest = original[len(keep) :]
         return keep + _fill(rest, k.digits(f"{kind}{keep}", re.sub("[^0-9]", "", rest)))
@@ -165,22 +179,61 @@ def surrogate(k: Keyed, kind: str, original: str, gender: str = "") -> str:
     return _cased(k.word(n, _script(original), 4), original)
 
 
+def _phones(value: str) -> Iterator[tuple[int, int]]:
+    """(start, end) of the phone numbers in a run of digit groups: the whole run
+    or, beyond 15 digits, as many of its blank-separated parts as a number holds."""
+    parts, digits = [], 0
+    for m in re.finditer("[^ ]+", value):
+        n = sum(c.isdigit() for c in m[0])
+        if parts and digits + n > 15:
+            yield from _phone(value, parts)
+            parts, digits = [], 0
+        parts.append(m)
+        digits += n
+    yield from _phone(value, parts)
+
+
+def _phone(value: str, parts: list[re.Match]) -> Iterator[tuple[int, int]]:
+    start, end = parts[0].start(), parts[-1].end()
+    groups = re.findall("[0-9]+", value[start:end])
+    n = sum(map(len, groups))
+    marked = value[start] in "+("
+    decimal = re.fullmatch(r"[0-9]+\.[0-9]+", value[start:end])
+    # counting (1 2 3 4 ...) and decimal fractions are no numbers to call
+    if 7 <= n <= 15 and (marked or n >= 9 and n >= 2 * len(groups) - 1 and not (decimal and max(map(len, groups)) > 4)):
+        yield start, end
+
+
+def _addresses(text: str) -> Iterator[tuple[int, int, str]]:
+    """(start, end, address in full) of the IPv6 addresses."""
+    for m in _IP6.finditer(text):
+        if not (any(c.isdigit() for c in m[0]) or len(re.findall("[^:]+", m[0])) > 2):
+            continue  # no more than a double colon between words
+        try:
+            yield m.start(), m.end(), ipaddress.IPv6Address(m[0]).exploded
+        except ValueError:
+            continue
+
+
 def replace(text: str, k: Keyed, seen: set) -> tuple[str, list[str]]:
     """The text with surrogates, and the kinds found. Adds to *seen* the
     (kind, digest, surrogate) of everything replaced."""
     spans: list[tuple[int, int, str, str]] = []
+    if ":" in text:
+        for s, e, value in _addresses(text):
+            spans.append((s, e, "ip", surrogate(k, "ip", value)))
+            seen.add(("ip", k.digest("ip", value), spans[-1][3]))
     if re.search("[0-9]{2}|@", text):
         for m in _NUMBERS.finditer(text):
             kind, value = m.lastgroup, m[0]
-            n = sum(c.isdigit() for c in value)
-            if kind == "phone" and not (7 <= n <= 15 and (value[0] in "+(" or n >= 9)):
-                continue
-            spans.append((m.start(), m.end(), kind, surrogate(k, kind, value)))
-            seen.add((kind, k.digest(kind, value.lower() if kind == "email" else value), spans[-1][3]))
+            for s, e in _phones(value) if kind == "phone" else [(0, len(value))]:
+                part = value[s:e]
+                spans.append((m.start() + s, m.start() + e, kind, surrogate(k, kind, part)))
+                seen.add((kind, k.digest(kind, part.lower() if kind == "email" else part), spans[-1][3]))
     if any(h in text for h in _HINTS):
         words: dict[str, str] = {}
         for m in _NAMES.finditer(text):
-            parts = re.split("[ ]", m["name"])
+            parts = re.split("[ ]", m["name"] or m["known"])
             title = TITLES.get(m["title"] or "", "")
             for i, w in enumerate(parts):
                 first = i == 0 and len(parts) > 1

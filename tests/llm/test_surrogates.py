@@ -65,3 +65,22 @@ def test_collisions_are_told_apart(spark, monkeypatch):
     assert len(met) == len(names) - len(set(plain.values()))
     k.tries = {d: 1 for d in met}
     assert {n for n in names if S.surrogate(k, "name", n) != plain[n]} <= {n for n in names if k.digest("name", n.lower()) in met}
+
+
+def test_wider_kinds():
+    phones = ["+14155551234", "4155551234", "(415) 5551234", "+49 30 1234567", "+33 1 23 45 67 89", "+49 (0)30 1234567", "030/12345678", "+1 (771) 555-1655", "415-555-1234"]
+    for p in phones:
+        new, kinds = S.replace(f"Call {p}, or not.", K, set())
+        assert kinds == ["phone"] and p not in new, p
+        assert re.sub("[0-9]", "0", new) == re.sub("[0-9]", "0", f"Call {p}, or not.")
+    assert S.surrogate(K, "phone", "+14155551234").startswith("+1") and S.surrogate(K, "phone", "+33 1 23 45 67 89").startswith("+33 ")
+    assert S.replace("4155551234 4155559999", K, set())[1] == ["phone", "phone"]
+    for plain in ("on 2024-03-15.", "1 2 3 4 5 6 7 8 9 10", "pi is 3.14159265358", "at 10:30:45 std::sort a::b", "only 12345678 of them", "ratio 3:4:5"):
+        assert S.replace(plain, K, set()) == (plain, []), plain
+    seen = set()
+    new, kinds = S.replace("From 2001:db8::1 and 2001:0DB8:0:0:0:0:0:1, to fe80::a:b and ::ffff:1.2.3.4.", K, seen)
+    assert kinds == ["ip"] * 4 and not re.search("db8|DB8|fe80::|1.2.3.4", new) and len({x for x in seen if ":" in x[2]}) == 3
+    new, kinds = S.replace("Anna Keller wrote. Keller won, Anna lost.", K, set())
+    assert kinds == ["name"] * 4 and "Keller" not in new and any(new.startswith(n) for n in S.FIRST["f"])
+    assert S.replace("Anna wrote; Lang won.", K, set())[1] == []
+    assert S.replace("1" * 5000 + "x " + "12 " * 5000 + "x", K, set())  # in linear time
