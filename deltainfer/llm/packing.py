@@ -5,9 +5,10 @@ number of ids, taken as the token table's tasks read it, get an inverted index
 of BM25 weights over token ids; document frequencies and the mean length are
 those of the whole corpus. The oldest unused document seeds a window; its most
 telling ids query the index, and the best unused neighbours fill the window, the
-last one cut at its end. What is left of it seeds the next window; without a
-matching neighbour the next unused document follows. So every window of a shard
-but its last is full.
+last one cut at its end. Where they do not fill it, four times as many ids of the
+seed query for the next ones, and so on up to all its ids. What is left of the cut
+one seeds the next window; once no unused document shares an id with the seed, the
+next unused document follows. So every window of a shard but its last is full.
 
 Edge cases: a null text is empty and is its separator alone; a document longer
 than a window spans several; a repeated row is packed again; an empty table
@@ -26,7 +27,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from deltainfer.llm.common import materialize, sum_vectors, table, vector_blocks
-from deltainfer.llm.tokens import tokenizer
+from deltainfer.llm.tokens import SEPARATOR, tokenizer
 
 WINDOW = 2048
 SHARD_IDS = 3_000_000
@@ -84,23 +85,27 @@ class Index:
         self.idf, self.n = idf, len(docs)
         self.docs = docs
 
-    def neighbours(self, seed: int, unused: np.ndarray, terms: int, most: int) -> np.ndarray:
-        """The best unused documents for the seed's *terms* most telling ids."""
+    def neighbours(self, seed: int, unused: np.ndarray, terms: int, most: int) -> Iterator[int]:
+        """All unused documents that share an id with the seed: those that share one
+        of its *terms* most telling ids, best first, then those of four times as many
+        ids, up to all. Sorted *most* at a time. What is used meanwhile is left out."""
         own, tf = np.unique(self.docs[seed], return_counts=True)
         size = self.bound[own + 1] - self.bound[own]
-        own, tf = own[size > 1], tf[size > 1]  # ids that no other document of the shard has lead nowhere
-        worth = self.idf[own] * np.sqrt(tf)
-        if len(own) > terms:
-            own = own[np.argpartition(-worth, terms)[:terms]]
-        score = np.zeros(self.n, np.float32)
-        for t in own:
-            at = slice(self.bound[t], self.bound[t + 1])
-            score[self.doc[at]] += self.weight[at]
-        score[~unused] = 0
-        k = min(most, self.n)
-        best = np.argpartition(-score, k - 1)[:k]
-        best = best[score[best] > 0]
-        return best[np.lexsort((best, -score[best]))]
+        on = (size > 1) & (own != SEPARATOR)  # ids that no other document of the shard has, or all by their make, lead nowhere
+        own, tf = own[on], tf[on]
+        own = own[np.argsort(-self.idf[own] * np.sqrt(tf), kind="stable")]
+        score, done = np.zeros(self.n, np.float32), 0
+        while done < len(own):
+            for t in own[done:terms]:
+                at = slice(self.bound[t], self.bound[t + 1])
+                score[self.doc[at]] += self.weight[at]
+            done, terms = terms, 4 * terms
+            left, k = np.flatnonzero(unused & (score > 0)), most
+            while len(left):
+                by = np.argpartition(-score[left], k - 1) if k < len(left) else np.arange(len(left))
+                best, left = left[by[:k]], left[by[k:]]
+                yield from best[np.lexsort((best, -score[best]))].tolist()
+                k *= 4
 
 
 def pack_shard(docs: list[np.ndarray], idf: np.ndarray, mean: float, window: int = WINDOW, terms: int = QUERY_TERMS, most: int = NEIGHBOURS) -> Iterator[tuple[int, int, int, int, int]]:
@@ -135,7 +140,7 @@ def pack_shard(docs: list[np.ndarray], idf: np.ndarray, mean: float, window: int
             continue  # the window is full; what is left of the seed opens the next
         for d in index.neighbours(seed, unused, terms, most):
             unused[d] = False
-            yield put(int(d), 0)
+            yield put(d, 0)
             if number != here:
                 break
 

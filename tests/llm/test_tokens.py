@@ -107,3 +107,29 @@ def test_ids_are_the_tokenizers(spark, small):
     for t in texts:
         assert list(tok.ids(t)[:-1]) == full.encode(t, add_special_tokens=False).ids
     assert json
+
+
+def windows(docs, window):
+    df = np.bincount(np.concatenate([np.unique(d) for d in docs]), minlength=1 << 16)
+    idf = np.log(1 + (len(docs) - df + 0.5) / (df + 0.5)).astype(np.float32)
+    seqs = {}
+    for d, _, _, number, _ in packing.pack_shard([np.array(d, "<u2") for d in docs], idf, np.mean([len(d) for d in docs]), window):
+        seqs.setdefault(number, []).append(d)
+    return seqs
+
+
+def test_packing_takes_all_neighbours():
+    """Short documents of two topics: a window holds one, but where a topic ends."""
+    rng = np.random.default_rng(1)
+    docs = [[*rng.choice(np.arange(100, 130) + 1000 * (i % 2), 19), 1] for i in range(300)]
+    assert sum(len({d % 2 for d in ds}) > 1 for ds in windows(docs, 500).values()) <= 1
+
+
+def test_packing_queries_all_ids():
+    """A document that shares only the seed's least telling id comes before one that shares none."""
+    rare, strangers = list(range(100, 140)), [[500 + i, 600 + i, 1] for i in range(5)]
+    fans = [[a, a + 2000, 1] for a in rare]
+    common = [[50, 3000 + i, 1] for i in range(60)]
+    docs = [[*rare, 50, 1], *strangers, *fans, *common]
+    first = windows(docs, 42 + 3 * 100)[0]
+    assert not set(range(1, 6)) & set(first) and len(set(first)) == 101
