@@ -24,11 +24,12 @@ from __future__ import annotations
 from collections.abc import Iterator
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from deltainfer.llm.common import materialize, sum_vectors, table, vector_blocks
+from deltainfer.llm.common import sum_vectors, table, vector_blocks
 
 SEED = 3
 THRESHOLD = 0.4
@@ -203,7 +204,8 @@ def contaminated(
     return out if out is not None else spark.createDataFrame([], HITS)
 
 
-def _slice_hits(docs: DataFrame, items: Items, threshold: float) -> DataFrame:
+def _matcher(docs: DataFrame, items: Items, threshold: float):
+    """A broadcast matcher with the seeds that some document holds."""
     sc = docs.sparkSession.sparkContext
     shared = sc.broadcast(items)
     blocks = 16
@@ -219,7 +221,11 @@ def _slice_hits(docs: DataFrame, items: Items, threshold: float) -> DataFrame:
     df = sum_vectors(docs.select("text").mapInArrow(count, "block int, vec binary"), "i8", blocks)
     df = df if len(df) else np.zeros(len(items.grams), np.int64)
     held = df[np.searchsorted(items.grams, items.code)] > 0
-    matcher = sc.broadcast(Matcher(items, held, threshold))
+    return sc.broadcast(Matcher(items, held, threshold))
+
+
+def _slice_hits(docs: DataFrame, items: Items, threshold: float) -> DataFrame:
+    matcher = _matcher(docs, items, threshold)
 
     def search(batches):
         m = matcher.value
@@ -233,10 +239,24 @@ def _slice_hits(docs: DataFrame, items: Items, threshold: float) -> DataFrame:
     return docs.mapInArrow(search, HITS)
 
 
-def decontaminate(docs: DataFrame, bench: DataFrame, **options) -> DataFrame:
-    """*docs* without the documents that hold a copy of a test item."""
-    hits, _ = materialize(contaminated(docs, bench, **options).select("doc_id").distinct(), "leaks")
-    return docs.join(hits, "doc_id", "left_anti")
+def decontaminate(docs: DataFrame, bench: DataFrame, threshold: float = THRESHOLD, slice_words: int = SLICE_WORDS) -> DataFrame:
+    """*docs* without the rows whose own text holds a copy of a test item."""
+    kept, text = docs, F.col("text").cast("string")
+    for rows in _slices(bench, slice_words):
+        items = Items(rows)
+        if items.ids:
+            kept = kept.where(~_leaks(_matcher(docs.select(text.alias("text")), items, threshold))(text))
+    return kept
+
+
+def _leaks(matcher):
+    @F.pandas_udf("boolean")
+    def leaks(parts: Iterator[pd.Series]) -> Iterator[pd.Series]:
+        m = matcher.value
+        for texts in parts:
+            yield pd.Series([next(m.hits(t), None) is not None for t in texts], dtype=bool)
+
+    return leaks
 
 
 def op7_benchmark_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -24,7 +24,7 @@ import math
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from deltainfer.llm.common import materialize, table
+from deltainfer.llm.common import table
 
 ASSIGN = r"""((?i:password|passwd|secret|token|api_?key))["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)"""
 ACCESS = r"AKIA[A-Z0-9]+"
@@ -133,7 +133,12 @@ def scan(docs: DataFrame, ratio_above: float = RATIO) -> DataFrame:
     """doc_id, t (the text, null as empty), base and spans: arrays of
     (start, kind, end) with kind an index into KINDS."""
     t = F.coalesce(F.col("text").cast("string"), F.lit(""))
-    found = docs.select("doc_id", t.alias("t")).withColumn("base", base_spans(F.col("t")))
+    return _scanned(docs.select("doc_id", t.alias("t")), ratio_above)
+
+
+def _scanned(rows: DataFrame, ratio_above: float) -> DataFrame:
+    """*rows* with a column t, and base and spans."""
+    found = rows.withColumn("base", base_spans(F.col("t")))
     ratio = train(found)
     if ratio is None:
         return found.withColumn("spans", F.col("base"))
@@ -147,7 +152,7 @@ def _joined(spans: Column) -> Column:
 
 def mask(docs: DataFrame) -> DataFrame:
     """*docs* with every secret span of ``text`` replaced by a placeholder of its kind."""
-    hit = scan(docs)
+    hit = _scanned(docs.select(F.struct("*").alias("row"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("t")), RATIO)
     name = F.array(*[F.lit(f"[{k}]") for k in KINDS])
     zero = F.struct(F.lit(0).alias("at"), F.lit("").alias("out"))
 
@@ -160,10 +165,8 @@ def mask(docs: DataFrame) -> DataFrame:
     def rest(acc):
         return F.concat(acc["out"], F.substring(F.col("t"), acc["at"] + 1, F.length("t")))
 
-    clean = hit.where(F.size("spans") > 0).select("doc_id", F.aggregate("spans", zero, step, rest).alias("masked_text")).dropDuplicates(["doc_id"])
-    held, _ = materialize(clean, "masked")
-    cols = [c if c != "text" else F.when(F.col("masked_text").isNotNull(), F.col("masked_text")).otherwise(F.col("text")).alias("text") for c in docs.columns]
-    return docs.join(held, "doc_id", "left").select(*cols)
+    masked = F.when(F.size("spans") > 0, F.aggregate("spans", zero, step, rest)).otherwise(F.col("row.text"))
+    return hit.select(*[masked.alias(c) if c == "text" else F.col("row")[c].alias(c) for c in docs.columns])
 
 
 def op9_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:

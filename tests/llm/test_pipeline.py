@@ -30,3 +30,21 @@ def test_stages(spark, tiny):
             assert all(before[i] == t for i, t in after.items())
         docs, before = out, after
     assert secret_scan.KINDS
+
+
+def test_decisions_travel_with_the_row(spark):
+    """Null and repeated ids: every row is judged by its own text."""
+    long = lambda k: " ".join(f"w{k}x{i}" for i in range(40))
+    rows = [(1, "a token=abcdefghijkl0 b"), (1, "a clean text"), (1, "password: ABCDEFGHIJKLM9"), (None, "x secret=abcdefghijkl1 y"), (None, None)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    assert sorted(map(tuple, secret_scan.mask(docs).collect()), key=str) == sorted(
+        [(1, "a [assign] b"), (1, "a clean text"), (1, "[assign]"), (None, "x [assign] y"), (None, None)], key=str
+    )
+    bench = spark.createDataFrame([(7, long(1)), (8, long(2))], "item_id long, text string")
+    docs = spark.createDataFrame([(None, long(1)), (None, "clean"), (2, long(2)), (2, "clean too"), (3, None)], "doc_id long, text string")
+    for words in (10, 1000):
+        kept = decontaminate.decontaminate(docs, bench, slice_words=words).collect()
+        assert sorted(map(tuple, kept), key=str) == sorted([(None, "clean"), (2, "clean too"), (3, None)], key=str)
+    docs = spark.createDataFrame([(5, long(3)), (5, long(3)), (4, long(3)), (None, long(3)), (5, long(4)), (None, long(5)), (None, long(5))], "doc_id long, text string")
+    kept = corpus_pipeline.near_duplicate_stage(spark, docs, "").collect()
+    assert sorted(map(tuple, kept), key=str) == sorted([(4, long(3)), (5, long(4)), (None, long(5))], key=str)
