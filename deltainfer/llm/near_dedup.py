@@ -3,22 +3,22 @@
 A document's set holds its distinct shingles of five words. A signature has
 ``COORDINATES`` coordinates, each a hash of ``ROWS`` independent min-wise values
 of the set, so two sets of similarity s agree on a coordinate with s**ROWS.
-Each class of equal sets is posted once under its (coordinate, value) pairs; a
-pair is a candidate when its coordinates collide at least ``MATCHES`` times,
-which a prefix of ``COORDINATES - MATCHES + 1`` coordinates must show once, so
-only that prefix is posted, and when ``AGREE`` of ``VALUES`` min-wise values
-agree, the coordinates' own and as many more. At similarity 0.75 about 144 of the
-192 do; fewer than 113 have a chance of one in ten million. Lists of one entry are skipped, and so are pairs
-whose sizes alone rule a link out. Candidates are then confirmed on the full sets.
-
-Groups are never expanded into all pairs. In each posting list every member is
-first compared with the list's smallest member only; what that links is
-contracted, and just the lists that still hold several components are merged
-with themselves, between different components. That closing merge keeps the
-links whole where the pivots did not settle them. It counts collisions in place,
-so a passage that thousands of documents share costs comparisons of signatures
-but no rows; long lists are cut into chunks and every pair of chunks is a unit
-of its own.
+Each class of equal sets is posted once under its (coordinate, value) pairs. A
+pair counts when its coordinates collide at least ``MATCHES`` times, which a
+prefix of ``COORDINATES - MATCHES + 1`` coordinates must show once, so only that
+prefix is posted; at similarity 0.75 a pair misses that with a chance below one
+in a million. Lists of one entry are skipped, and so are pairs whose sizes alone
+rule a link out.
+
+Groups are never expanded into all pairs. Each class is first compared with the
+smallest member it collides with most; what that links is contracted. Only the
+lists that still hold several components are merged with themselves, in place: a
+unit of work holds two chunks of a list with the members' shingles, counts the
+common ones by a product of small matrices, and hands on no more pairs than join
+its components into a forest. So a passage that thousands of documents share
+costs comparisons but no rows. Sets of over ``SKETCH`` shingles are there with
+their smallest ones, which estimate the similarity; what may be a link is then
+confirmed on the full sets.
 
 Edge cases: a null or empty text, or one of white space only, has an empty set
 and is linked with nothing; fewer than five words form one shingle; a repeated
@@ -41,9 +41,10 @@ SHINGLE = 5
 COORDINATES = 32
 ROWS = 3
 MATCHES = 2
-VALUES = 192
-AGREE = 113
+SKETCH = 512  # shingles of a set that a merge holds; larger sets are estimated
+SPREAD = 5.0  # standard deviations that an estimate may fall short
 CHUNK = 512
+FEW = 2_000_000  # ids that may be broadcast
 _M = np.uint64(0x9E3779B97F4A7C15)
 
 
@@ -89,32 +90,25 @@ def shingle_sets(texts: list[str | None], words: Words, size: int = SHINGLE) ->
     return out
 
 
-def signatures(sets: list[np.ndarray], coordinates: int = COORDINATES, rows: int = ROWS, values: int = VALUES) -> tuple[np.ndarray, np.ndarray]:
-    """The coordinates (len(sets), coordinates), and 16 bits of each of *values*
-    min-wise values, of which the first make the coordinates; *sets* must not
-    hold an empty one."""
+def signatures(sets: list[np.ndarray], coordinates: int = COORDINATES, rows: int = ROWS) -> np.ndarray:
+    """The coordinates (len(sets), coordinates); *sets* must not hold an empty one."""
     flat = np.concatenate(sets)
     starts = np.concatenate(([0], np.cumsum([len(s) for s in sets])[:-1]))
-    mult = _keys(values, 11)
-    sig, low = np.empty((len(sets), coordinates), np.uint64), np.empty((len(sets), values), np.uint16)
+    mult = _keys(coordinates * rows, 11)
+    sig = np.empty((len(sets), coordinates), np.uint64)
     buf = np.empty_like(flat)
     for c in range(coordinates):
         acc = np.full(len(sets), np.uint64(c), np.uint64)
         for r in range(rows):
             np.multiply(flat, mult[c * rows + r], out=buf)
-            least = np.minimum.reduceat(buf, starts)
-            low[:, c * rows + r] = _mix(least) >> np.uint64(48)
-            acc = _mix(acc * _M + least)
+            acc = _mix(acc * _M + np.minimum.reduceat(buf, starts))
         sig[:, c] = acc
-    for k in range(coordinates * rows, values):
-        np.multiply(flat, mult[k], out=buf)
-        low[:, k] = _mix(np.minimum.reduceat(buf, starts)) >> np.uint64(48)
-    return sig, low
+    return sig
 
 
 def fingerprints(docs: DataFrame, coordinates: int = COORDINATES, rows: int = ROWS) -> DataFrame:
-    """doc_id, n_shingles, digest of the set, coordinates and values (null if empty)."""
-    schema = "doc_id long, n_shingles long, digest binary, sig array<long>, low binary"
+    """doc_id, n_shingles, digest of the set and coordinates (null if empty)."""
+    schema = "doc_id long, n_shingles long, digest binary, sig array<long>"
 
     def run(batches):
         words = Words()
@@ -124,49 +118,111 @@ def fingerprints(docs: DataFrame, coordinates: int = COORDINATES, rows: int = RO
             for lo, hi in chunks(texts, 1 << 19):
                 sets = shingle_sets(texts[lo:hi], words)
                 full = [i for i, s in enumerate(sets) if len(s)]
-                digest, sig, low = ([None] * len(sets) for _ in range(3))
+                digest, sig = ([None] * len(sets) for _ in range(2))
                 if full:
-                    m, n = signatures([sets[i] for i in full], coordinates, rows)
+                    m = signatures([sets[i] for i in full], coordinates, rows)
                     for k, i in enumerate(full):
-                        digest[i], sig[i], low[i] = xxhash.xxh3_128_digest(sets[i].tobytes()), m[k].view(np.int64), n[k].tobytes()
+                        digest[i], sig[i] = xxhash.xxh3_128_digest(sets[i].tobytes()), m[k].view(np.int64)
                 yield pa.RecordBatch.from_arrays(
-                    [ids[lo:hi], pa.array([len(s) for s in sets], pa.int64()), pa.array(digest, pa.binary()), pa.array(sig, kind), pa.array(low, pa.binary())],
-                    ["doc_id", "n_shingles", "digest", "sig", "low"],
+                    [ids[lo:hi], pa.array([len(s) for s in sets], pa.int64()), pa.array(digest, pa.binary()), pa.array(sig, kind)],
+                    ["doc_id", "n_shingles", "digest", "sig"],
                 )
 
     return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(run, schema)
 
 
-def merge_lists(members: DataFrame, agree: int, share: int, chunk: int = CHUNK) -> DataFrame:
-    """(a, b), a > b: members of one list, of different components, of which
-    *agree* values do. *members*: (key, n, id, comp, low, size), n the list's length.
-    A long list is cut into chunks by hash; a unit holds two of them."""
+def shingles(texts: DataFrame) -> DataFrame:
+    """(id, size, low, full) from (id, text): the set's hashes in ascending order,
+    all of them and the first ``SKETCH``."""
+
+    def run(batches):
+        words = Words()
+        for b in slices(batches, 200):
+            held = b.column(1).to_pylist()
+            for lo, hi in chunks(held, 1 << 19):
+                sets = shingle_sets(held[lo:hi], words)
+                cols = [b.column(0)[lo:hi], pa.array([len(s) for s in sets], pa.int64())]
+                cols += [pa.array([s[:k].tobytes() for s in sets], pa.binary()) for k in (SKETCH, None)]
+                yield pa.RecordBatch.from_arrays(cols, ["id", "size", "low", "full"])
+
+    return texts.select("id", "text").mapInArrow(run, "id long, size long, low binary, full binary")
+
+
+def common_counts(low: list[np.ndarray], left: np.ndarray, right: np.ndarray, width: int = 4096) -> np.ndarray:
+    """How many values of low[i] and low[j] are equal, for i of *left*, j of *right*."""
+    owner = np.repeat(np.arange(len(low)), [len(x) for x in low])
+    _, which, count = np.unique(np.concatenate(low), return_inverse=True, return_counts=True)
+    col = np.cumsum(count > 1) - 1
+    on = count[which] > 1
+    owner, col = owner[on], col[which[on]]
+    order = np.argsort(col, kind="stable")
+    owner, col = owner[order], col[order]
+    out = np.zeros((len(left), len(right)), np.float32)
+    for lo in range(0, int(col[-1]) + 1 if len(col) else 0, width):
+        a, b = np.searchsorted(col, (lo, lo + width))
+        x = np.zeros((len(low), min(width, int(col[-1]) + 1 - lo)), np.float32)
+        x[owner[a:b], col[a:b] - lo] = 1
+        out += x[left] @ x[right].T
+    return out.astype(np.int64)
+
+
+def linking(ids: np.ndarray, comp: np.ndarray, size: np.ndarray, low: list[np.ndarray], left: np.ndarray, right: np.ndarray, share: int) -> list[tuple[int, int, bool]]:
+    """(a, b, sure), a > b: pairs of *left* and *right* that link different
+    components. Of sure links, whose sets are there as a whole, as many as join the
+    components into a forest; of the others all that may be links and that the sure
+    ones leave apart."""
+    common = common_counts(low, left, right)
+    own, other = size[left][:, None], size[right][None, :]
+    whole = (own <= SKETCH) & (other <= SKETCH)
+    apart = comp[left][:, None] != comp[right][None, :]
+    near = apart & (100 * np.minimum(own, other) >= share * np.maximum(own, other))
+    sure = near & whole & (100 * common >= share * (own + other - common))
+    top = {}
+
+    def find(x):
+        while top.get(x, x) != x:
+            top[x] = x = top.get(top[x], top[x])
+        return x
+
+    out = []
+    for i, j in np.argwhere(sure):
+        x, y = left[i], right[j]
+        p, q = find(comp[x]), find(comp[y])
+        if p != q:
+            top[p] = q
+            out.append((max(ids[x], ids[y]), min(ids[x], ids[y]), True))
+    s = share / 100
+    least = s - SPREAD * (s * (1 - s) / SKETCH) ** 0.5
+    for i, j in np.argwhere(near & ~whole & (common >= least * SKETCH)):
+        x, y = left[i], right[j]
+        if find(comp[x]) == find(comp[y]):
+            continue
+        # both sketches hold everything up to the smaller of their ends
+        end = min(low[k][-1] for k in (x, y) if size[k] > SKETCH)
+        seen = np.searchsorted(low[x], end, "right") + np.searchsorted(low[y], end, "right") - common[i, j]
+        if common[i, j] >= least * seen:
+            out.append((max(ids[x], ids[y]), min(ids[x], ids[y]), False))
+    return out
+
+
+def merge_lists(members: DataFrame, share: int, chunk: int = CHUNK) -> DataFrame:
+    """(a, b, sure): what links different components of one list. *members*: (key,
+    n, id, comp, size, low), n the list's length. A long list is cut into chunks by
+    hash; a unit holds two of them."""
     parts = F.ceil(F.col("n") / chunk).cast("int")
     own = F.pmod(F.xxhash64("id"), parts).cast("int")
-    units = members.select("key", own.alias("own"), F.explode(F.sequence(F.lit(0), parts - 1)).alias("o"), "id", "comp", "low", "size")
-    units = units.select("key", F.least("own", "o").alias("i"), F.greatest("own", "o").alias("j"), "own", "id", "comp", "low", "size")
+    units = members.select("key", own.alias("own"), F.explode(F.sequence(F.lit(0), parts - 1)).alias("o"), "id", "comp", "size", "low")
+    units = units.select("key", F.least("own", "o").alias("i"), F.greatest("own", "o").alias("j"), "own", "id", "comp", "size", "low")
     dealt = units.repartition("key", "i", "j").sortWithinPartitions("key", "i", "j")
 
     def compare(rows):
-        """Pairs across the two chunks, or within the one."""
-        ids = np.array([r[4] for r in rows])
-        own, comp = np.array([r[3] for r in rows]), np.array([r[5] for r in rows])
-        low = np.array([np.frombuffer(r[6], np.uint16) for r in rows])
-        size = np.array([r[7] for r in rows])
-        one = rows[0][1] == rows[0][2]
-        left = np.arange(len(ids)) if one else np.flatnonzero(own == rows[0][1])
-        right = left if one else np.flatnonzero(own == rows[0][2])
-        out = set()
-        if not len(right):
-            return out
-        turned = np.ascontiguousarray(low[right].T)
-        for x in left:
-            near = 100 * np.minimum(size[right], size[x]) >= share * np.maximum(size[right], size[x])
-            other = np.flatnonzero(near & (comp[right] != comp[x]) & (ids[right] < ids[x] if one else True))
-            if len(other):
-                same = (turned[:, other] == low[x][:, None]).sum(axis=0)
-                out.update((max(ids[x], ids[y]), min(ids[x], ids[y])) for y in right[other[same >= agree]])
-        return out
+        own, ids, comp, size = (np.array([r[k] for r in rows]) for k in (3, 4, 5, 6))
+        low = [np.frombuffer(r[7], np.uint64) for r in rows]
+        left = np.flatnonzero(own == rows[0][1])
+        right = np.flatnonzero(own == rows[0][2])
+        if not len(left) or not len(right) or len(set(comp)) < 2:
+            return []
+        return linking(ids, comp, size, low, left, right, share)
 
     def run(batches):
         at, rows = None, []
@@ -174,8 +230,8 @@ def merge_lists(members: DataFrame, agree: int, share: int, chunk: int = CHUNK)
         def done():
             found = compare(rows) if len(rows) > 1 else ()
             if found:
-                a, b = zip(*found)
-                yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], ["a", "b"])
+                a, b, sure = zip(*found)
+                yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64()), pa.array(sure, pa.bool_())], ["a", "b", "sure"])
 
         for b in slices(batches):
             for r in zip(*(c.to_pylist() for c in b.columns)):
@@ -185,27 +241,22 @@ def merge_lists(members: DataFrame, agree: int, share: int, chunk: int = CHUNK)
                 rows.append(r)
         yield from done()
 
-    return dealt.mapInArrow(run, "a long, b long").distinct()
+    return dealt.mapInArrow(run, "a long, b long, sure boolean").distinct()
 
 
-def _confirm(pairs: DataFrame, texts: DataFrame, share: int) -> DataFrame:
+def confirmed(pairs: DataFrame, sets: DataFrame, share: int) -> DataFrame:
     """The (a, b) whose full sets have 100 * common >= share * union."""
-    side = lambda n: texts.select(F.col("id").alias(n), F.col("text").alias(f"text_{n}"))
-    both = pairs.join(side("a"), "a").join(side("b"), "b").select("a", "b", "text_a", "text_b")
+    side = lambda n: sets.select(F.col("id").alias(n), F.col("full").alias(f"set_{n}"))
+    both = pairs.select("a", "b").join(side("a"), "a").join(side("b"), "b").select("a", "b", "set_a", "set_b")
 
     def run(batches):
-        words = Words()
         for b in slices(batches):
-            ids, keep = (b.column(0), b.column(1)), []
-            ta, tb, held, last = b.column(2), b.column(3), None, None
-            for i in range(b.num_rows):
-                x = tb[i].as_py()
-                if x != last:
-                    held, last = shingle_sets([x], words)[0], x
-                s = shingle_sets([ta[i].as_py()], words)[0]
-                common = len(np.intersect1d(s, held, assume_unique=True))
-                keep.append(100 * common >= share * (len(s) + len(held) - common))
-            yield pa.RecordBatch.from_arrays(list(ids), ["a", "b"]).filter(pa.array(keep, pa.bool_()))
+            keep = []
+            for p, q in zip(b.column(2), b.column(3)):
+                x, y = (np.frombuffer(v.as_buffer(), np.uint64) for v in (p, q))
+                common = len(np.intersect1d(x, y, assume_unique=True))
+                keep.append(100 * common >= share * (len(x) + len(y) - common))
+            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1)], ["a", "b"]).filter(pa.array(keep, pa.bool_()))
 
     return both.mapInArrow(run, "a long, b long")
 
@@ -243,63 +294,43 @@ def components(edges: DataFrame, a: str = "a", b: str = "b", rounds: int = 40) -
     return cur.groupBy("u").agg(F.min("v").alias("v")).select(F.col("u").alias("id"), F.col("v").alias("comp"))
 
 
-def near_duplicates(
-    docs: DataFrame, share: int = 75, coordinates: int = COORDINATES, rows: int = ROWS, matches: int = MATCHES, agree: int = AGREE
-) -> DataFrame:
+def near_duplicates(docs: DataFrame, share: int = 75, coordinates: int = COORDINATES, rows: int = ROWS, matches: int = MATCHES) -> DataFrame:
     """Per row of *docs*: doc_id, n_shingles, component_id (smallest doc_id
     reachable over links, itself included) and kept (doc_id = component_id)."""
     spark = docs.sparkSession
     marks, _ = materialize(fingerprints(docs, coordinates, rows), "marks")
     classes, _ = materialize(
-        marks.where("digest is not null and doc_id is not null").groupBy("digest").agg(F.min("doc_id").alias("id"), F.first("sig").alias("sig"), F.first("low").alias("low"), F.first("n_shingles").alias("size")),
+        marks.where("digest is not null and doc_id is not null").groupBy("digest").agg(F.min("doc_id").alias("id"), F.first("sig").alias("sig"), F.first("n_shingles").alias("size")),
         "classes",
     )
     prefix = coordinates - matches + 1
-    posts = classes.select("id", F.posexplode(F.slice("sig", 1, prefix)).alias("c", "v")).select(F.xxhash64("c", "v").alias("key"), "id")
-    lists = posts.groupBy("key").agg(F.min("id").alias("pivot"), F.max("id").alias("top")).where("top > pivot").select("key", "pivot")
-    posts, posts_path = materialize(posts.join(lists, "key").select("key", "id", "pivot"), "posts")
-    ends = posts.select("id").distinct()
-    whole = docs.select(F.col("doc_id").cast("long").alias("id"), F.col("text").cast("string").alias("text")).join(ends, "id")
+    posts = classes.select("id", "size", F.posexplode(F.slice("sig", 1, prefix)).alias("c", "v")).select(F.xxhash64("c", "v").alias("key"), "id", "size")
+    # tables of their own, so that a long list's rows meet its entry in as many tasks as they fill
+    lists, lists_path = materialize(
+        posts.groupBy("key").agg(F.min(F.struct("id", "size")).alias("p"), F.max("id").alias("top")).where("top > p.id").select("key", F.col("p.id").alias("pivot"), F.col("p.size").alias("pivot_size")), "lists"
+    )
+    posts, posts_path = materialize(posts.join(lists, "key"), "posts")
+    ends, ends_path = materialize(posts.select("id").distinct(), "ends")
+    few = ends.limit(FEW + 1).count() <= FEW
+    whole = docs.select(F.col("doc_id").cast("long").alias("id"), F.col("text").cast("string").alias("text")).join(F.broadcast(ends) if few else ends, "id", "left_semi")
     if marks.where("doc_id is not null").groupBy("doc_id").count().where("count > 1").limit(1).count():
         whole = whole.dropDuplicates(["id", "text"])  # repeated rows
-    texts, texts_path = materialize(whole, "texts")
-    pairs, _ = materialize(
-        posts.where("id <> pivot").groupBy(F.col("id").alias("a"), F.col("pivot").alias("b")).agg(F.count("*").alias("n")), "pairs"
-    )
-    low = classes.select("id", "low", "size")
-
-    def enough(p: DataFrame) -> DataFrame:
-        """Pairs whose values agree often enough."""
-        side = lambda n: low.select(F.col("id").alias(n), F.col("low").alias(f"l{n}"), F.col("size").alias(f"n{n}"))
-        p = p.join(side("a"), "a").join(side("b"), "b").where(100 * F.least("na", "nb") >= share * F.greatest("na", "nb"))
-        cell = lambda c, i: F.substring(c, 2 * i + 1, F.lit(2))
-        same = F.size(F.filter(F.sequence(F.lit(0), F.lit(VALUES - 1)), lambda i: cell(F.col("la"), i) == cell(F.col("lb"), i)))
-        return p.where(same >= agree).select("a", "b")
-
+    sets, sets_path = materialize(shingles(whole), "sets")
+    near = 100 * F.least("size", "pivot_size") >= share * F.greatest("size", "pivot_size")
+    pairs = posts.where((F.col("id") != F.col("pivot")) & near).groupBy(F.col("id").alias("a"), F.col("pivot").alias("b")).agg(F.count("*").alias("n"))
     best = pairs.groupBy("a").agg(F.max_by("b", F.struct("n", -F.col("b"))).alias("b"))
-    links, _ = materialize(_confirm(enough(best), texts, share), "links")
+    links, _ = materialize(confirmed(best, sets, share), "links")
     comps, _ = materialize(components(links), "comps")
-
-    def apart(p: DataFrame) -> DataFrame:
-        """Pairs between components."""
-        of = lambda n: comps.select(F.col("id").alias(n), F.col("comp").alias(f"c_{n}"))
-        p = p.join(of("a"), "a", "left").join(of("b"), "b", "left")
-        return p.where(F.coalesce("c_a", "a") != F.coalesce("c_b", "b")).select("a", "b")
-
-    # pairs that meet a pivot once are left to the closing merge, which compares in place
-    twice = pairs.where(F.col("n") >= matches).select("a", "b")
-    more, _ = materialize(_confirm(enough(apart(twice)), texts, share), "links")
-    if more.limit(1).count():
-        stars = comps.select(F.col("id").alias("a"), F.col("comp").alias("b"))
-        comps, _ = materialize(components(stars.unionByName(more)), "comps")
-    named = posts.select("key", "id").join(comps, "id", "left").select("key", "id", F.coalesce("comp", "id").alias("comp"))
-    mixed = named.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.count("*").alias("n")).where("hi > lo").select("key", "n")
-    named, named_path = materialize(named.join(mixed, "key").join(low, "id").select("key", "n", "id", "comp", "low", "size"), "named")
-    rest = merge_lists(named, agree, share).join(twice.unionByName(best), ["a", "b"], "left_anti")
-    last, _ = materialize(_confirm(rest, texts, share), "links")
+    named, named_path = materialize(posts.select("key", "id").join(comps, "id", "left").select("key", "id", F.coalesce("comp", "id").alias("comp")), "named")
+    mixed, mixed_path = materialize(
+        named.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.count("*").alias("n")).where("hi > lo").select("key", "n"), "mixed"
+    )
+    members = named.join(mixed, "key").join(sets.select("id", "size", "low"), "id").select("key", "n", "id", "comp", "size", "low")
+    more, more_path = materialize(merge_lists(members, share), "more")
+    last, _ = materialize(more.where("sure").select("a", "b").unionByName(confirmed(more.where("not sure"), sets, share)), "links")
     if last.limit(1).count():
         comps, _ = materialize(components(comps.select(F.col("id").alias("a"), F.col("comp").alias("b")).unionByName(last)), "comps")
-    for p in (posts_path, texts_path, named_path):
+    for p in (lists_path, posts_path, ends_path, sets_path, named_path, mixed_path, more_path):
         remove(spark, p)
     ids = classes.join(comps, "id", "left").select("digest", F.coalesce("comp", "id").alias("component"))
     return (

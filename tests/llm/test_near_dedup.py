@@ -1,6 +1,8 @@
 import re
 
-from deltainfer.llm.near_dedup import near_duplicates
+import numpy as np
+
+from deltainfer.llm.near_dedup import common_counts, linking, near_duplicates
 
 SCHEMA = "doc_id long, text string, id string, n long"
 
@@ -51,3 +53,33 @@ def test_edges(spark):
     assert sum(r.doc_id == 8 for r in got) == 2
     assert [(r.component_id, r.kept) for r in got if r.doc_id is None] == [(None, None)]
     assert near_duplicates(spark.createDataFrame([], SCHEMA)).collect() == []
+
+
+def test_merge_in_place(spark):
+    """A passage shared by all with own ends, and sets too large to be held whole."""
+    passage = [f"p{i}" for i in range(70)]
+    rows = [(k, " ".join(passage + [f"o{k}x{j}" for j in range(10 + k % 25)])) for k in range(1, 90)]
+    long = [f"q{i}" for i in range(900)]
+    rows += [(200 + k, " ".join(long[: 900 - 40 * k] + [f"e{k}x{j}" for j in range(40 * k)])) for k in range(8)]
+    assert {tuple(r) for r in near_duplicates(spark.createDataFrame([(a, b, "z", 1) for a, b in rows], SCHEMA)).collect()} == brute(rows)
+
+
+def test_links_between_components():
+    rng = np.random.default_rng(3)
+    sets = [np.sort(rng.choice(np.arange(60, dtype=np.uint64), rng.integers(30, 55), replace=False)) for _ in range(40)]
+    every = np.arange(40)
+    want = np.array([[len(np.intersect1d(a, b)) for b in sets] for a in sets])
+    assert (common_counts(sets, every, every, width=7) == want).all()
+    comp = every % 20
+    size = np.array([len(s) for s in sets])
+    found = linking(every, comp, size, sets, every[:25], every[25:], 75)
+    links = {(x, y) for x in range(25) for y in range(25, 40) if 100 * want[x, y] >= 75 * (size[x] + size[y] - want[x, y])}
+
+    def groups(pairs):
+        top = list(range(20))
+        for x, y in pairs:
+            p, q = top[comp[x]], top[comp[y]]
+            top = [q if t == p else t for t in top]
+        return [top.index(t) for t in top]
+
+    assert links and groups(links) == groups([(a, b) for a, b, _ in found]) and len(found) < 20
