@@ -3,6 +3,8 @@ snapshot, in long form (v, ch, val), without events, conditions or state."""
 
 from __future__ import annotations
 
+import re
+
 from deltainfer.plans.models import ModelSpec
 from deltainfer.sources.graphs import KIND, KINDS
 
@@ -175,3 +177,35 @@ cond{l} AS (SELECT {l} AS layer, t.v, CASE WHEN r.v IS NULL OR NOT r.hit THEN 'n
 
 def query(ctes: str, body: str, recursive: bool = False) -> str:
     return f"WITH {'RECURSIVE ' if recursive else ''}{ctes}\n{body}"
+
+
+def _closing(sql: str, at: int) -> int:
+    """Position after the bracket that closes the one at *at*; strings are skipped."""
+    depth = 0
+    while True:
+        c = sql[at]
+        if c == "'":
+            at = sql.index("'", at + 1)
+        depth += (c == "(") - (c == ")")
+        at += 1
+        if not depth:
+            return at
+
+
+def pinned(sql: str) -> str:
+    """*sql* with each of its leading CTEs computed once, whatever engine reads it:
+    one that puts a CTE in place wherever it is named would recompute layers."""
+    head = re.match(r"\s*WITH\s+(RECURSIVE\s+)?", sql)
+    if not head:
+        return sql
+    out, at = [head[0]], head.end()
+    while True:
+        name = re.compile(r"\s*(\w+)\s*(\([^()]*\))?\s+AS\s+\(").match(sql, at)
+        end = _closing(sql, name.end() - 1)
+        body = sql[name.end() - 1 : end]
+        own = head[1] and re.search(rf"\b{name[1]}\b", body)
+        out.append(f"{name[1]}{name[2] or ''} AS {'' if own else 'MATERIALIZED '}{body}")
+        more = re.compile(r"\s*,").match(sql, end)
+        if not more:
+            return "".join([out[0], ",\n".join(out[1:]), sql[end:]])
+        at = more.end()

@@ -159,7 +159,7 @@ def _measures() -> None:
     )
     register(
         "metrics_pivot",
-        lambda s, d: trace(s, d).groupBy("layer").pivot("condition", ["no_reset", "covered", "exposed"]).agg(F.count("*")).na.fill(0),
+        lambda s, d: trace(s, d).groupBy("layer").pivot("condition", ["no_reset", "covered", "exposed"]).agg(F.count(F.lit(1))).na.fill(0),
         oracle.query(ctes, "SELECT CAST(layer AS INTEGER) AS layer, " + ", ".join(f"count(*) FILTER (condition = '{c}') AS {c}" for c in ("no_reset", "covered", "exposed")) + " FROM cond GROUP BY 1"),
     )
     need = "w2 AS (SELECT v FROM area), w1 AS (SELECT v FROM w2 UNION SELECT b.src FROM b1 b JOIN w2 ON w2.v = b.dst)"

@@ -1,9 +1,10 @@
-"""Registered queries of the graph engine and their SQL."""
+"""Registered queries of the graph engine and their SQL. The operators around the
+methods come first, as they are the cheapest to check."""
 
 from __future__ import annotations
 
-from deltainfer.plans import relational, workloads
+from deltainfer.plans import oracle, relational, workloads
 from deltainfer.streaming import workloads as streams
 
-QUERIES = workloads.QUERIES | relational.QUERIES | streams.QUERIES
-ORACLE_SQL = workloads.ORACLE_SQL | relational.ORACLE_SQL | streams.ORACLE_SQL
+QUERIES = relational.QUERIES | workloads.QUERIES | streams.QUERIES
+ORACLE_SQL = {name: oracle.pinned(sql) for name, sql in (relational.ORACLE_SQL | workloads.ORACLE_SQL | streams.ORACLE_SQL).items()}
