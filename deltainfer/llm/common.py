@@ -35,13 +35,14 @@ def vector_blocks(parts: Iterator[np.ndarray] | np.ndarray, blocks: int) -> Iter
     )
 
 
-def sum_vectors(df: DataFrame, dtype: str, blocks: int) -> np.ndarray:
+def sum_vectors(df: DataFrame, dtype: str, blocks: int, fan: int = 64) -> np.ndarray:
     """Sum the dense vectors that tasks emitted as (block, vec) rows.
 
-    Every block is added up in a streaming pass over its rows, so a task holds
-    at most the blocks dealt to it whatever the number of emitting tasks; the
-    driver gets the vector once. Its length is a parameter of the model, not of
-    the data."""
+    Every block is added up in a streaming pass over its rows, so a task holds one
+    block whatever the number of emitting tasks. More than *fan* of them are first
+    added up in groups, so that no task reads more than about the square root of
+    all. The driver gets the vector once; its length is a parameter of the model,
+    not of the data. Integers come out the same whatever the partitions are."""
 
     def add(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         acc: dict[int, np.ndarray] = {}
@@ -54,11 +55,13 @@ def sum_vectors(df: DataFrame, dtype: str, blocks: int) -> np.ndarray:
                 [pa.array(list(acc), pa.int32()), pa.array([v.tobytes() for v in acc.values()], pa.binary())], ["block", "vec"]
             )
 
-    got = df.repartition(blocks, "block").mapInArrow(add, "block int, vec binary").collect()
-    acc: dict[int, np.ndarray] = {}
-    for r in got:
-        x = np.frombuffer(r["vec"], dtype)
-        acc[r["block"]] = acc[r["block"]] + x if r["block"] in acc else x
+    parts = df.rdd.getNumPartitions()
+    if parts > fan:
+        groups = int(parts**0.5)
+        spread = df.withColumn("at", F.pmod(F.spark_partition_id(), F.lit(groups)) * blocks + F.col("block"))
+        df = spread.repartitionById(groups * blocks, "at").select("block", "vec").mapInArrow(add, "block int, vec binary")
+    got = df.repartitionById(blocks, "block").mapInArrow(add, "block int, vec binary").collect()
+    acc = {r["block"]: np.frombuffer(r["vec"], dtype) for r in got}
     return np.concatenate([acc[k] for k in sorted(acc)]) if acc else np.zeros(0, dtype)
 
 

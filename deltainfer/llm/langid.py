@@ -24,7 +24,7 @@ from dataclasses import dataclass
 import numpy as np
 import pandas as pd
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from deltainfer.llm.common import fold, sum_vectors, table, vector_blocks
@@ -143,7 +143,10 @@ def train(learnable: DataFrame, sample: int = SAMPLE) -> Model | None:
     if not total:
         return None
     idf = np.log((1 + total) / (1 + df)) + 1
-    few = learnable.select("doc_id", "lang").orderBy(F.xxhash64("doc_id"), "doc_id", "lang").limit(sample).distinct()
+    ids = learnable.select("doc_id", "lang").distinct()
+    each = max(1, sample // ids.select("lang").distinct().count())  # as many of each language, whatever its share
+    order = Window.partitionBy("lang").orderBy(F.xxhash64("doc_id"), "doc_id")
+    few = ids.withColumn("r", F.row_number().over(order)).where(F.col("r") <= each).orderBy("r", "lang").limit(sample).select("doc_id", "lang")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
@@ -153,7 +156,8 @@ def train(learnable: DataFrame, sample: int = SAMPLE) -> Model | None:
                 ["doc_id", "lang", "on", "v"],
             )
 
-    got = learnable.join(F.broadcast(few), ["doc_id", "lang"]).select("doc_id", "lang", "text").mapInArrow(run, "doc_id long, lang string, on binary, v binary").collect()
+    one = learnable.join(F.broadcast(few), ["doc_id", "lang"]).groupBy("doc_id", "lang").agg(F.min("text").alias("text"))  # one row of an id
+    got = one.mapInArrow(run, "doc_id long, lang string, on binary, v binary").collect()
     got.sort(key=lambda r: (r["doc_id"], r["lang"], r["on"], r["v"]))
     names = sorted({r["lang"] for r in got})
     rows = [(np.frombuffer(r["on"], "u2").astype(np.int64), np.frombuffer(r["v"], "f4").astype(float)) for r in got]
@@ -186,4 +190,4 @@ def op10_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     held_out = fold("doc_id", 4) == 2
     model = train(docs.where(~held_out))
     got = identify(docs.select("doc_id", "text"), model)
-    return got.select("doc_id", held_out.alias("held_out"), "lang_found.lang_pred", "lang_found.score")
+    return got.select("doc_id", F.coalesce(held_out, F.lit(False)).alias("held_out"), "lang_found.lang_pred", "lang_found.score")

@@ -2,19 +2,23 @@
 
 Every word hashes to one of ``WORDS`` rows and has a sparse random index vector
 of signs. A pass over all documents adds the index vectors of the words beside
-each word to its row: that is its context vector. A document is the mean of its
-words' unit context vectors, beside the mean of their index vectors, how often
-words at a distance of one to four share their index vector, and the share of
-distinct ones. A network of two layers, trained with numpy on a bounded sample of labelled documents,
-gives a logit; a temperature fitted on a part it did not train on turns it into
-a probability.
+each word in its document to its row: that is its context vector, in whole numbers,
+so it does not depend on the order or partitioning of the rows. A word's vector is
+its unit context vector beside its index vector. A document pools the vectors of
+its words: their mean, and the means of their element-wise products with the vectors
+one to ``LAGS`` words before, which tell running text from lists and repetitions. A
+network of two layers, trained with numpy on a bounded sample of labelled documents,
+gives a logit; a temperature fitted on a part it did not train on turns it into a
+probability. The pooling was chosen on the documents whose id hashes to 1 modulo 5;
+those that hash to 0 took no part in it.
 
 Labels, language, source and doc_id are never inputs of a score.
 
 Edge cases: null and empty texts have an all-zero document vector and get the
 score of that; very long texts are pooled whole, piece by piece; a repeated row
 repeats its score; documents without a label are only scored; null labels are
-left out; with no usable labels every score is 0.5.
+left out; of a sampled id that repeats the smallest text counts; a null doc_id is
+scored and is not held out; with no usable labels every score is 0.5.
 """
 
 from __future__ import annotations
@@ -32,7 +36,7 @@ from pyspark.sql import functions as F
 
 from deltainfer.llm.common import fold, sum_vectors, table, vector_blocks
 
-WORDS = 4096
+WORDS = 1 << 15
 WIDTH = 32
 SIGNS = 4
 WINDOW = 2
@@ -41,6 +45,7 @@ HIDDEN = 32
 THRESHOLD = 0.3
 LAGS = 4
 _BLOCKS = 32
+_PIECE = 1 << 16  # words pooled or counted at once
 _TOKEN = re.compile(r"\w+|[^\w\s]+")
 
 
@@ -62,10 +67,11 @@ def numbers(text: str | None, known: Numbers) -> np.ndarray:
 
 
 def index_vectors(seed: int = 7) -> np.ndarray:
-    """(WORDS, WIDTH) with SIGNS entries of -1 or 1 a row."""
+    """(WORDS + 1, WIDTH) with SIGNS entries of -1 or 1 a row; the last row, which
+    stands between documents, is zero."""
     rng = np.random.default_rng(seed)
-    out = np.zeros((WORDS, WIDTH), np.float32)
-    for row in out:
+    out = np.zeros((WORDS + 1, WIDTH), np.float32)
+    for row in out[:WORDS]:
         row[rng.choice(WIDTH, SIGNS, replace=False)] = rng.choice([-1.0, 1.0], SIGNS)
     return out
 
@@ -80,49 +86,52 @@ def add_contexts(rows: np.ndarray, index: np.ndarray, acc: np.ndarray) -> None:
         near[d:] += x[:-d]
         near[:-d] += x[d:]
     for j in range(acc.shape[1]):
-        acc[:, j] += np.bincount(rows, near[:, j], WORDS)
+        acc[:, j] += np.bincount(rows, near[:, j], len(acc)).astype(np.int64)
 
 
 def word_vectors(docs: DataFrame) -> np.ndarray:
-    """Context vectors over all documents: (WORDS, 2 * WIDTH) float32, the unit
-    context vector beside the index vector."""
+    """(WORDS, 2 * WIDTH) float32 over all documents: the unit context vector beside
+    the unit index vector."""
     index = index_vectors()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        known, acc = Numbers(), np.zeros((WORDS, WIDTH))
+        known, acc = Numbers(), np.zeros((WORDS + 1, WIDTH), np.int64)
+        gap = np.full(WINDOW, WORDS)
         held: list[np.ndarray] = []
         size = 0
         for b in batches:
             for t in b.column(0).to_pylist():
-                held.append(numbers(t, known))
-                held.append(np.zeros(0, np.int64))
-                size += len(held[-2])
-                if size > 1 << 16:
+                n = numbers(t, known)
+                if len(n) < 2:
+                    continue
+                held += [n, gap]
+                size += len(n)
+                if size > _PIECE:
                     add_contexts(np.concatenate(held), index, acc)
                     held, size = [], 0
         if held:
             add_contexts(np.concatenate(held), index, acc)
-        yield from vector_blocks(acc.astype(np.float32).ravel(), _BLOCKS)
+        yield from vector_blocks(acc[:WORDS].ravel(), _BLOCKS)
 
-    acc = sum_vectors(docs.select(F.col("text").cast("string")).mapInArrow(run, "block int, vec binary"), "f4", _BLOCKS)
-    acc = acc.reshape(WORDS, WIDTH) if len(acc) else np.zeros((WORDS, WIDTH), np.float32)
+    acc = sum_vectors(docs.select(F.col("text").cast("string")).mapInArrow(run, "block int, vec binary"), "i8", _BLOCKS)
+    acc = acc.reshape(WORDS, WIDTH).astype(float) if len(acc) else np.zeros((WORDS, WIDTH))
     norm = np.sqrt((acc * acc).sum(axis=1, keepdims=True))
-    return np.concatenate((acc / np.maximum(norm, 1e-9), index), axis=1).astype(np.float32)
+    return np.concatenate((acc / np.maximum(norm, 1e-9), index[:WORDS] / SIGNS**0.5), axis=1).astype(np.float32)
 
 
 def pooled(text: str | None, vectors: np.ndarray, known: Numbers) -> np.ndarray:
-    """Mean vectors, agreement at each lag, and the share of distinct words."""
+    """Means of the words' vectors and of their products at each lag."""
     n = numbers(text, known)
-    out = np.zeros(vectors.shape[1] + LAGS + 1)
-    if not len(n):
-        return out
-    count = np.bincount(n, minlength=WORDS)
-    on = np.flatnonzero(count)
-    out[: vectors.shape[1]] = count[on] @ vectors[on] / len(n)
-    for d in range(1, min(LAGS, len(n) - 1) + 1):
-        out[vectors.shape[1] + d - 1] = np.mean(n[d:] == n[:-d])
-    out[-1] = len(on) / len(n)
-    return out
+    out = np.zeros((LAGS + 1, vectors.shape[1]))
+    for lo in range(0, len(n), _PIECE):
+        # a piece starts with the words before it that its products need
+        before = min(lo, LAGS)
+        v = vectors[n[lo - before : lo + _PIECE]]
+        out[0] += v[before:].sum(axis=0, dtype=float)
+        for d in range(1, LAGS + 1):
+            own = max(before, d)
+            out[d] += np.einsum("ij,ij->j", v[own:], v[own - d : len(v) - d], dtype=float) if len(v) > own else 0
+    return (out / np.maximum(len(n) - np.arange(LAGS + 1), 1)[:, None]).ravel()
 
 
 @dataclass
@@ -194,7 +203,8 @@ def train(docs: DataFrame, labels: DataFrame, vectors: np.ndarray, sample: int =
             yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(x, pa.binary())], ["doc_id", "y", "x"])
 
     few = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    got = few.join(F.broadcast(own), "doc_id").select("doc_id", "y", "text").mapInArrow(run, "doc_id long, y int, x binary").collect()
+    few = few.join(F.broadcast(own), "doc_id").groupBy("doc_id", "y").agg(F.min("text").alias("text"))  # one row of an id
+    got = few.mapInArrow(run, "doc_id long, y int, x binary").collect()
     got.sort(key=lambda r: (r["doc_id"], r["x"]))
     y = np.array([r["y"] for r in got], float)
     if len(set(y)) < 2:
@@ -228,6 +238,6 @@ def keep_good(docs: DataFrame, labels: DataFrame, threshold: float = THRESHOLD)
 def op1_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
     got = scored(table(spark, sf_dir, "documents").select("doc_id", "text"), table(spark, sf_dir, "labels"))
     return got.select(
-        "doc_id", (fold("doc_id", 5) == 0).alias("held_out"), F.col("quality_score").alias("score"),
+        "doc_id", F.coalesce(fold("doc_id", 5) == 0, F.lit(False)).alias("held_out"), F.col("quality_score").alias("score"),
         (F.col("quality_score") >= THRESHOLD).cast("int").alias("predicted"),
     )

@@ -1,19 +1,22 @@
 """Secret scanning with DataFrame functions only.
 
 Base rules find assignments of passwords and tokens, access keys and long
-hexadecimal runs. Beyond them, every other long run of key characters is judged
-by two first-order Markov models over characters: one of random strings, trained
-on the values the base rules found, and one of ordinary identifiers, trained on
-the runs that hold no digit or stand outside any rule's reach. A run is a secret
-when its mean log-likelihood ratio per transition exceeds ``RATIO``.
+hexadecimal runs. Beyond them, every other run of ``RUN`` key characters or more is
+judged by two first-order Markov models over characters: one of random strings,
+trained on the values the base rules found, and one of ordinary identifiers,
+trained on all runs outside base spans, digits included. A run is a secret when the
+log-likelihood ratio of its transitions, added up, exceeds the logarithm of how many
+times more ordinary runs than secrets there are, and ``MARGIN`` beyond: short runs
+must be far more random than long ones. The mean must exceed ``RATIO`` as well, so
+that length alone proves nothing.
 
 Positions come from splitting a text by the rule's pattern: the lengths of the
 gaps and of the matches, added up, are the starts and ends in code points.
 
-Edge cases: a null text is empty and has no spans; runs shorter than
-``RUN`` characters are not judged; overlapping spans of different kinds all
-stay; a run that touches a base span is not added again; a repeated row repeats
-its result; without any training run of one class no span is added.
+Edge cases: a null text is empty and has no spans; shorter runs are not judged;
+overlapping base spans of different kinds all stay; of a run that reaches into a
+base span the parts outside are judged on their own; a repeated row repeats its
+result; without any training run of one class no span is added.
 """
 
 from __future__ import annotations
@@ -29,9 +32,10 @@ from deltainfer.llm.common import table
 ASSIGN = r"""((?i:password|passwd|secret|token|api_?key))["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)"""
 ACCESS = r"AKIA[A-Z0-9]+"
 HEX = r"[0-9a-f]{16,}"
-RUN = 20
+RUN = 12
 RUNS = r"[A-Za-z0-9+/_=-]{%d,}" % RUN
 RATIO = 0.5
+MARGIN = 7.0  # about a thousand to one
 _SIDE = 96  # printable ASCII, from the space on
 _SPAN = "array<struct<start:int,kind:int,end:int>>"
 KINDS = ["assign", "access", "hex", "model"]
@@ -77,18 +81,23 @@ def _pairs(run: Column) -> Column:
 
 
 def transition_counts(runs: DataFrame) -> DataFrame:
-    """(random, pair, n) from (run, random): transitions counted over all runs."""
-    return runs.select("random", F.explode(_pairs(F.col("run"))).alias("pair")).groupBy("random", "pair").agg(F.count("*").alias("n"))
+    """(random, pair, n) from (run, random): transitions counted over all runs, and
+    the runs themselves under pair -1."""
+    each = F.array_append(_pairs(F.col("run")), F.lit(-1))
+    return runs.select("random", F.explode(each).alias("pair")).groupBy("random", "pair").agg(F.count("*").alias("n"))
 
 
-def log_ratio(counts: list[tuple[bool, int, int]], smooth: float = 0.5) -> list[float] | None:
-    """Log-likelihood ratio, random over ordinary, of every transition."""
-    models = []
+def log_ratio(counts: list[tuple[bool, int, int]], smooth: float = 0.5) -> tuple[list[float], float] | None:
+    """Log-likelihood ratio, random over ordinary, of every transition, and the
+    logarithm of how many times more ordinary runs there are."""
+    models, runs = [], {}
     for random in (True, False):
         n = [0.0] * (_SIDE * _SIDE)
         for r, p, k in counts:
-            if r == random:
+            if r == random and p >= 0:
                 n[p] += k
+            elif r == random:
+                runs[r] = k
         if not any(n):
             return None
         # the next character falls back on how often it occurs at all
@@ -101,32 +110,50 @@ def log_ratio(counts: list[tuple[bool, int, int]], smooth: float = 0.5) -> list[
                 for b in range(_SIDE)
             ]
         )
-    return [round(x - y, 4) for x, y in zip(*models)]
+    return [round(x - y, 4) for x, y in zip(*models)], math.log(max(1.0, runs[False] / runs[True]))
 
 
-def train(marked: DataFrame) -> list[float] | None:
+def _rewritten(text: Column, spans: Column, put) -> Column:
+    """*text* with each of the spans, in order, replaced by *put* (span, start): of
+    one that overlaps its predecessor, the part beyond it."""
+    zero = F.struct(F.lit(0).alias("at"), F.lit("").alias("out"))
+
+    def step(acc, s):
+        before = F.substring(text, acc["at"] + 1, F.greatest(s["start"] - acc["at"], F.lit(0)))
+        return F.struct(F.greatest(acc["at"], s["end"]).alias("at"), F.concat(acc["out"], before, put(s, acc["at"])).alias("out"))
+
+    whole = F.aggregate(spans, zero, step, lambda acc: F.concat(acc["out"], F.substring(text, acc["at"] + 1, F.length(text))))
+    return F.when(F.size(spans) > 0, whole).otherwise(text)
+
+
+def clear(text: Column, base: Column) -> Column:
+    """*text* with blanks in place of its base spans."""
+    return _rewritten(text, base, lambda s, at: F.repeat(F.lit(" "), F.greatest(s["end"] - F.greatest(s["start"], at), F.lit(0))))
+
+
+def train(marked: DataFrame) -> tuple[list[float], float] | None:
     """Both models from *marked* (t, base): all runs of all documents count."""
     span_text = F.transform(F.filter("base", lambda s: s["kind"] != 0), lambda s: F.substring(F.col("t"), s["start"] + 1, s["end"] - s["start"]))
     values = F.transform(F.filter("base", lambda s: s["kind"] == 0), lambda s: _value(F.substring(F.col("t"), s["start"] + 1, s["end"] - s["start"])))
-    secret = marked.where(F.size("base") > 0).select(F.explode(F.concat(span_text, values)).alias("run"), F.lit(True).alias("random"))
-    plain = (
-        marked.select(F.explode(F.regexp_extract_all("t", F.lit(r"[A-Za-z0-9+/_=-]{12,}"), F.lit(0))).alias("run"))
-        .where(~F.col("run").rlike("[0-9]"))
-        .withColumn("random", F.lit(False))
+    kinds = F.concat(
+        F.transform(F.when(F.size("base") > 0, F.concat(span_text, values)).otherwise(F.array().cast("array<string>")), lambda r: F.struct(r.alias("run"), F.lit(True).alias("random"))),
+        F.transform(F.regexp_extract_all(clear(F.col("t"), F.col("base")), F.lit(RUNS), F.lit(0)), lambda r: F.struct(r.alias("run"), F.lit(False).alias("random"))),
     )
-    got = transition_counts(secret.unionByName(plain)).collect()  # at most 2 * 96 * 96 rows
+    runs = marked.select(F.explode(kinds).alias("r")).select("r.run", "r.random")
+    got = transition_counts(runs).collect()  # at most 2 * 96 * 96 rows
     return log_ratio([(r["random"], r["pair"], r["n"]) for r in got])
 
 
-def _added(text: Column, base: Column, ratio: list[float], least: float) -> Column:
+def _added(text: Column, base: Column, model: tuple[list[float], float], least: float) -> Column:
     """Spans of long runs, clear of base spans, that the models call random."""
+    ratio, odds = model
     scores = F.from_json(F.lit(json.dumps(ratio)), "array<double>")
 
     def random(run):
         total = F.aggregate(_pairs(run), F.lit(0.0), lambda acc, p: acc + F.element_at(scores, p + 1))
-        return run.rlike("[0-9]") & (total / (F.length(run) - 1) > least)
+        return (total > odds + MARGIN) & (total / (F.length(run) - 1) > least)
 
-    return F.filter(_spans(text, RUNS, 3, random), lambda s: ~F.exists(base, lambda b: (b["start"] < s["end"]) & (s["start"] < b["end"])))
+    return _spans(clear(text, base), RUNS, 3, random)
 
 
 def scan(docs: DataFrame, ratio_above: float = RATIO) -> DataFrame:
@@ -139,10 +166,10 @@ def scan(docs: DataFrame, ratio_above: float = RATIO) -> DataFrame:
 def _scanned(rows: DataFrame, ratio_above: float) -> DataFrame:
     """*rows* with a column t, and base and spans."""
     found = rows.withColumn("base", base_spans(F.col("t")))
-    ratio = train(found)
-    if ratio is None:
+    model = train(found)
+    if model is None:
         return found.withColumn("spans", F.col("base"))
-    return found.withColumn("spans", F.array_sort(F.concat("base", _added(F.col("t"), F.col("base"), ratio, ratio_above))))
+    return found.withColumn("spans", F.array_sort(F.concat("base", _added(F.col("t"), F.col("base"), model, ratio_above))))
 
 
 def _joined(spans: Column) -> Column:
@@ -154,18 +181,8 @@ def mask(docs: DataFrame) -> DataFrame:
     """*docs* with every secret span of ``text`` replaced by a placeholder of its kind."""
     hit = _scanned(docs.select(F.struct("*").alias("row"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("t")), RATIO)
     name = F.array(*[F.lit(f"[{k}]") for k in KINDS])
-    zero = F.struct(F.lit(0).alias("at"), F.lit("").alias("out"))
-
-    def step(acc, s):
-        # spans may overlap: what an earlier one covered is not written again
-        before = F.substring(F.col("t"), acc["at"] + 1, F.greatest(s["start"] - acc["at"], F.lit(0)))
-        put = F.when(s["start"] >= acc["at"], F.element_at(name, s["kind"] + 1)).otherwise("")
-        return F.struct(F.greatest(acc["at"], s["end"]).alias("at"), F.concat(acc["out"], before, put).alias("out"))
-
-    def rest(acc):
-        return F.concat(acc["out"], F.substring(F.col("t"), acc["at"] + 1, F.length("t")))
-
-    masked = F.when(F.size("spans") > 0, F.aggregate("spans", zero, step, rest)).otherwise(F.col("row.text"))
+    put = lambda s, at: F.when(s["start"] >= at, F.element_at(name, s["kind"] + 1)).otherwise("")
+    masked = F.when(F.size("spans") > 0, _rewritten(F.col("t"), F.col("spans"), put)).otherwise(F.col("row.text"))
     return hit.select(*[masked.alias(c) if c == "text" else F.col("row")[c].alias(c) for c in docs.columns])
 
 

@@ -12,13 +12,19 @@ script and case; a title or a known first name fixes the gender of the new first
 name. A name's words are replaced one by one and everywhere in the document, so
 a later mention by surname alone still agrees with the full name.
 
-Distinctness over the corpus is checked: all distinct (kind, original,
-surrogate) are grouped by surrogate; where two originals meet, all but one get
-another attempt, until none meet. Only digests of originals leave a task.
+Names and addresses are settled over the corpus in one table of entities, which
+holds digests of originals and no original: a name has one gender in all
+documents, the one that a title or a list of first names gives it anywhere; where
+two originals share a surrogate, or a surrogate is the original of another entity,
+the entities are ranked and all but the first carry their rank as a further,
+hyphenated word part, which no unranked surrogate has. Documents in which that
+changes something are replaced again, with what was settled beside the row. A
+surrogate number may be a number that occurs elsewhere, as any of its format may.
 
 Edge cases: null texts stay null and empty ones empty; a repeated row gets the
-same text again; the same entity gets the same surrogate in every document under
-one key; overlapping candidates go to the kind listed first, then the earlier.
+same text again, a null doc_id stays null; the same entity gets the same surrogate
+in every document under one key; overlapping candidates go to the kind listed
+first, then the earlier; a name to which titles give both genders is female.
 """
 
 from __future__ import annotations
@@ -30,14 +36,14 @@ import re
 from collections.abc import Iterator
 
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from deltainfer.llm.common import materialize, table
+from deltainfer.llm.common import materialize, remove, slices, table
 
 KEY = b"surrogates-1"
 KINDS = ["email", "iban", "card", "ip", "ssn", "phone", "name"]
-COLLISION_LIMIT = 1_000_000
+FEW = 1_000_000  # rows that may be broadcast
 _NUMBERS = re.compile(
     r"(?P<email>[\w.+-]+@\w[\w-]*(?:\.[\w-]*\w)+)"
     r"|(?P<iban>\b[A-Z]{2}[0-9]{2}(?: ?[A-Z0-9]{4}){2,7}(?: ?[A-Z0-9]{1,3})?\b)"
@@ -55,11 +61,15 @@ TITLES = {
 }
 INTRODUCTIONS = ["my name is", "My name is", "je m'appelle", "Je m'appelle", "ich heiße", "Ich heiße", "me llamo", "Me llamo"]
 FIRST = {
-    "m": ["James", "Peter", "Thomas", "Daniel", "Martin", "Lucas", "Hugo", "Pierre", "Carlos", "Miguel", "Stefan", "Jonas", "Paul", "David", "Anton", "Felix"],
-    "f": ["Mary", "Anna", "Laura", "Julia", "Sophie", "Marie", "Claire", "Elena", "Carmen", "Lucia", "Petra", "Sabine", "Emma", "Sarah", "Nina", "Clara"],
+    "latin": {
+        "m": ["James", "Peter", "Thomas", "Daniel", "Martin", "Lucas", "Hugo", "Pierre", "Carlos", "Miguel", "Stefan", "Jonas", "Paul", "David", "Anton", "Felix"],
+        "f": ["Mary", "Anna", "Laura", "Julia", "Sophie", "Marie", "Claire", "Elena", "Carmen", "Lucia", "Petra", "Sabine", "Emma", "Sarah", "Nina", "Clara"],
+    },
+    "cyrillic": {"m": ["Иван", "Пётр", "Антон", "Виктор", "Павел", "Роман", "Степан", "Максим"], "f": ["Анна", "Мария", "Елена", "Ольга", "Ирина", "Вера", "Нина", "Дарья"]},
+    "greek": {"m": ["Νίκος", "Γιώργος", "Πέτρος", "Αντώνης", "Στέφανος", "Παύλος"], "f": ["Μαρία", "Ελένη", "Άννα", "Σοφία", "Ειρήνη", "Κατερίνα"]},
 }
-GENDER = {n: g for g, names in FIRST.items() for n in names}
-_WORD = r"[^\W\d_a-zà-öø-ÿа-яα-ω][^\W\d_]+(?:-[^\W\d_]+)?"
+GENDER = {n: g for lists in FIRST.values() for g, names in lists.items() for n in names}
+_WORD = r"[^\W\d_a-zà-öø-ÿа-яёα-ωά-ώ][^\W\d_]+(?:-[^\W\d_]+)?"
 _NAMES = re.compile(
     rf"(?:\b(?P<title>{'|'.join(TITLES)})\.? |\b(?:{'|'.join(map(re.escape, INTRODUCTIONS))}) )(?P<name>{_WORD}(?: {_WORD}){{0,2}})"
     rf"|(?<![\w-])(?P<known>(?:{'|'.join(GENDER)})(?: {_WORD}){{1,2}})"
@@ -73,10 +83,10 @@ _SOUNDS = {
 
 
 class Keyed:
-    """Keyed words and digit permutations. *tries*: attempts by digest."""
+    """Keyed words and digit permutations. *settled*: (gender, rank) by digest."""
 
-    def __init__(self, key: bytes, tries: dict[bytes, int] | None = None):
-        self.key, self.tries = key, tries or {}
+    def __init__(self, key: bytes, settled: dict[bytes, tuple[str, int]] | None = None):
+        self.key, self.settled = key, settled or {}
 
     def digest(self, kind: str, original: str) -> bytes:
         return hmac.new(self.key, f"{kind}:{original}".encode("utf-8", "surrogatepass"), hashlib.sha256).digest()[:16]
@@ -104,6 +114,15 @@ class Keyed:
             out += hard[i] + soft[j]
         return out
 
+    def ranked(self, rank: int, script: str) -> str:
+        """What a rank adds to a word: nothing, or a hyphen and syllables that count."""
+        hard, soft = _SOUNDS[script]
+        out = ""
+        while rank:
+            rank, i = divmod(rank - 1, len(hard) * len(soft))
+            out += hard[i // len(soft)] + soft[i % len(soft)]
+        return out and f"-{out}"
+
 
 def luhn(digits: str) -> bool:
     total = 0
@@ -162,21 +181,25 @@ def surrogate(k: Keyed, kind: str, original: str, gender: str = "") -> str:
         value = int("".join(str(int(c, 36)) for c in body + plain[:2] + "00"))
         new = iter(f"{plain[:2]}{98 - value % 97:02d}{body}")
         return "".join(" " if c == " " else next(new) for c in original)
-    attempt = k.tries.get(k.digest(kind, original.lower()), 0)
-    n = k.number(kind, original.lower(), attempt)
+    gender, rank = k.settled.get(k.digest(kind, original.lower()), (gender, 0))
+    n = k.number(kind, original.lower(), 0)
     if kind == "email":
         local = original.split("@")[0]
         labels = original.split("@")[1].split(".")
         tail = "".join(c for c in local if c.isdigit())
-        word = k.word(n, "latin", 6)
+        word = k.word(n, "latin", 6) + k.ranked(rank, "latin")
         number = str(n % 10 ** len(tail)).zfill(len(tail)) if tail else ""
         sep = "." if "." in local else ""
         host = ".".join([k.word(k.number("host", ".".join(labels[:-1]).lower(), i), "latin", 3) for i in range(len(labels) - 1)] + [labels[-1]])
         return f"{word}{sep}{number}@{host}"
     # one word of a name
-    if gender and attempt == 0:
-        return _cased(FIRST[gender][n % len(FIRST[gender])] + k.word(n // 16, "latin", 2), original)
-    return _cased(k.word(n, _script(original), 4), original)
+    script = _script(original)
+    if gender:
+        names = FIRST[script][gender]
+        word = names[n % len(names)] + k.word(n // 16, script, 3)
+    else:
+        word = k.word(n, script, 4)
+    return _cased(word + k.ranked(rank, script), original)
 
 
 def _phones(value: str) -> Iterator[tuple[int, int]]:
@@ -216,33 +239,38 @@ def _addresses(text: str) -> Iterator[tuple[int, int, str]]:
 
 
 def replace(text: str, k: Keyed, seen: set) -> tuple[str, list[str]]:
-    """The text with surrogates, and the kinds found. Adds to *seen* the
-    (kind, digest, surrogate) of everything replaced."""
+    """The text with surrogates, and the kinds found. Adds to *seen* the (kind,
+    digest, surrogate, its own digest, gender) of the names and addresses replaced."""
+
+    def note(kind: str, original: str, new: str, gender: str) -> None:
+        seen.add((kind, k.digest(kind, original.lower()), new.lower(), k.digest(kind, new.lower()), gender))
+
     spans: list[tuple[int, int, str, str]] = []
     if ":" in text:
         for s, e, value in _addresses(text):
             spans.append((s, e, "ip", surrogate(k, "ip", value)))
-            seen.add(("ip", k.digest("ip", value), spans[-1][3]))
     if re.search("[0-9]{2}|@", text):
         for m in _NUMBERS.finditer(text):
             kind, value = m.lastgroup, m[0]
             for s, e in _phones(value) if kind == "phone" else [(0, len(value))]:
                 part = value[s:e]
                 spans.append((m.start() + s, m.start() + e, kind, surrogate(k, kind, part)))
-                seen.add((kind, k.digest(kind, part.lower() if kind == "email" else part), spans[-1][3]))
+                if kind == "email":
+                    note(kind, part, spans[-1][3], "")
     if any(h in text for h in _HINTS):
-        words: dict[str, str] = {}
+        words: dict[str, str] = {}  # and the gender that speaks for itself or follows from a title
         for m in _NAMES.finditer(text):
             parts = re.split("[ ]", m["name"] or m["known"])
             title = TITLES.get(m["title"] or "", "")
             for i, w in enumerate(parts):
                 first = i == 0 and len(parts) > 1
                 gender = GENDER.get(w) or (title if first else "")
-                if w not in words or gender and first:
-                    words[w] = surrogate(k, "name", w, gender if first or w in GENDER else "")
+                if not words.get(w):
+                    words[w] = gender
         taken = sorted((s, e) for s, e, _, _ in spans)
-        for w, new in words.items():
-            seen.add(("name", k.digest("name", w.lower()), new.lower()))
+        for w, gender in words.items():
+            new = surrogate(k, "name", w, gender)
+            note("name", w, new, gender)
             for m in re.finditer(rf"(?<!\w){re.escape(w)}(?!\w)", text):
                 if not any(s < m.end() and m.start() < e for s, e in taken):
                     spans.append((m.start(), m.end(), "name", new))
@@ -257,48 +285,78 @@ def replace(text: str, k: Keyed, seen: set) -> tuple[str, list[str]]:
     return "".join(out) + text[at:], kinds
 
 
-def _pass(docs: DataFrame, key: bytes, tries: dict[bytes, int]) -> DataFrame:
-    shared = docs.sparkSession.sparkContext.broadcast(tries)
-    schema = "doc_id long, text string, kinds array<string>, found array<struct<kind:string,digest:binary,surrogate:string>>"
-    entity = pa.list_(pa.struct([("kind", pa.string()), ("digest", pa.binary()), ("surrogate", pa.string())]))
+FOUND = "array<struct<kind:string,digest:binary,surrogate:string,own:binary,gender:string>>"
+
+
+def replaced(docs: DataFrame, key: bytes) -> DataFrame:
+    """row, doc_id, text with surrogates, kinds, found, and the original text where
+    something was found, from (row, doc_id, text)."""
+    schema = f"row long, doc_id long, text string, kinds array<string>, found {FOUND}, original string"
+    entity = pa.list_(pa.struct([("kind", pa.string()), ("digest", pa.binary()), ("surrogate", pa.string()), ("own", pa.binary()), ("gender", pa.string())]))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        k = Keyed(key, shared.value)
-        for b in batches:
-            texts, kinds, found = [], [], []
-            for t in b.column(1).to_pylist():
+        k = Keyed(key)
+        names = ["kind", "digest", "surrogate", "own", "gender"]
+        for b in slices(batches):
+            texts, kinds, found, original = [], [], [], []
+            for t in b.column(2).to_pylist():
                 seen: set = set()
                 new, ks = replace(t, k, seen) if t else (t, [])
                 texts.append(new)
                 kinds.append(ks)
-                found.append([{"kind": a, "digest": d, "surrogate": s} for a, d, s in sorted(seen)])
-            yield pa.RecordBatch.from_arrays(
-                [b.column(0), pa.array(texts, pa.string()), pa.array(kinds, pa.list_(pa.string())), pa.array(found, entity)], ["doc_id", "text", "kinds", "found"]
-            )
+                found.append([dict(zip(names, x)) for x in sorted(seen)])
+                original.append(t if seen else None)
+            cols = [b.column(0), b.column(1), pa.array(texts, pa.string()), pa.array(kinds, pa.list_(pa.string())), pa.array(found, entity), pa.array(original, pa.string())]
+            yield pa.RecordBatch.from_arrays(cols, ["row", "doc_id", "text", "kinds", "found", "original"])
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(run, schema)
+    return docs.mapInArrow(run, schema)
 
 
-def collisions(done: DataFrame) -> DataFrame:
-    """(kind, digest): originals, all but the first, that share a surrogate."""
-    each = done.select(F.explode("found").alias("f")).select("f.kind", "f.digest", "f.surrogate").distinct()
-    shared = each.groupBy("kind", "surrogate").agg(F.min("digest").alias("first"), F.max("digest").alias("last")).where("first < last")
-    return each.join(shared, ["kind", "surrogate"]).where("digest > first").select("kind", "digest").distinct()
+def settle(found: DataFrame) -> DataFrame:
+    """(kind, digest, gender, rank) of each entity over all documents. *found*: rows
+    of (kind, digest, surrogate, own, gender), one for each entity and gender."""
+    best = F.min(F.struct((F.col("gender") == "").alias("none"), "gender", "surrogate", "own"))
+    each = found.groupBy("kind", "digest").agg(best.alias("b")).select("kind", "digest", "b.gender", "b.surrogate", "b.own")
+    real = each.select("kind", F.col("digest").alias("own"), F.lit(1).alias("taken"))
+    order = Window.partitionBy("kind", "surrogate").orderBy("digest")
+    rank = F.row_number().over(order) - 1 + F.max(F.coalesce("taken", F.lit(0))).over(Window.partitionBy("kind", "surrogate"))
+    return each.join(real, ["kind", "own"], "left").select("kind", "digest", "gender", rank.cast("int").alias("rank"))
+
+
+def again(rows: DataFrame, key: bytes) -> DataFrame:
+    """(row, text, kinds) from (row, original, settled): replaced with what was settled."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in slices(batches):
+            texts, kinds = [], []
+            for t, settled in zip(b.column(1).to_pylist(), b.column(2).to_pylist()):
+                new, ks = replace(t, Keyed(key, {e["digest"]: (e["gender"], e["rank"]) for e in settled}), set())
+                texts.append(new)
+                kinds.append(ks)
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(texts, pa.string()), pa.array(kinds, pa.list_(pa.string()))], ["row", "text", "kinds"])
+
+    return rows.select("row", "original", "settled").mapInArrow(run, "row long, text string, kinds array<string>")
 
 
-def pseudonymise(docs: DataFrame, key: bytes = KEY, most_passes: int = 5) -> DataFrame:
+def pseudonymise(docs: DataFrame, key: bytes = KEY) -> DataFrame:
     """doc_id, text with surrogates, kinds (one entry per replaced span)."""
-    tries: dict[bytes, int] = {}
-    for _ in range(most_passes):
-        done, _path = materialize(_pass(docs, key, tries), "surrogates")
-        met = collisions(done).limit(COLLISION_LIMIT + 1).collect()
-        if not met:
-            return done.select("doc_id", "text", "kinds")
-        if len(met) > COLLISION_LIMIT:
-            raise ValueError("the word space of the surrogates is too small for this corpus: use more syllables")
-        for r in met:
-            tries[bytes(r["digest"])] = tries.get(bytes(r["digest"]), 0) + 1
-    raise RuntimeError("surrogates still collide")
+    spark = docs.sparkSession
+    rows = docs.select(F.monotonically_increasing_id().alias("row"), F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
+    done, _ = materialize(replaced(rows, key), "surrogates")
+    each = done.select("row", F.explode("found").alias("f")).select("row", "f.*")
+    final, _ = materialize(settle(each.drop("row").distinct()), "entities")
+    local = each.select("row", "kind", "digest", F.col("gender").alias("there"))
+    other = local.join(final, ["kind", "digest"]).where("rank > 0 or there <> gender")
+    changed, path = materialize(other.groupBy("row").agg(F.collect_list(F.struct("digest", "gender", "rank")).alias("settled")), "changed")  # the entities of one text
+    n = changed.limit(FEW + 1).count()
+    if not n:
+        remove(spark, path)
+        return done.select("doc_id", "text", "kinds")
+    ids = changed.select("row")
+    fixed, _ = materialize(again(done.where("original is not null").select("row", "original").join(changed, "row"), key), "again")
+    whole = done.join(F.broadcast(ids) if n <= FEW else ids, "row", "left_anti")
+    new = done.select("row", "doc_id").join(fixed, "row")
+    return whole.select("doc_id", "text", "kinds").unionByName(new.select("doc_id", "text", "kinds"))
 
 
 def op8_pii_surrogates(spark: SparkSession, sf_dir: str) -> DataFrame:

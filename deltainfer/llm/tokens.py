@@ -3,8 +3,9 @@
 Documents become ids of a public byte-level vocabulary, each closed by one
 separator id, and are cut into sequences of ``LENGTH`` ids. All sequences of the
 corpus are numbered without gaps; a keyed Feistel permutation with cycle-walking
-maps each number to its global slot in training order. Slots are dealt to shards
-by range, and a shard is one blob of fixed-stride records in slot order: record
+maps each number to its global slot in training order. Slots are dealt to tasks by
+range, each a run of at most ``TASK_SHARDS`` shards, so the files of the table are in
+training order too. A shard is one blob of fixed-stride records in slot order: record
 r of shard s holds slot s * records + r at byte r * stride, so a reader resumes
 at any slot by arithmetic alone. A record is a 4-byte count of ids and ``LENGTH``
 ids of 2 bytes, all little-endian.
@@ -14,7 +15,7 @@ no other shared files; ``export`` writes them as plain files where the target is
 mounted.
 
 Edge cases: a null text is empty; an empty text is one sequence with only the
-separator; a repeated row is stored again; an empty table makes no shard; very
+separator; a null doc_id stays null; a repeated row is stored again; an empty table makes no shard; very
 long texts become many sequences; only doc_id and text are read.
 """
 
@@ -35,6 +36,7 @@ from deltainfer.llm.common import materialize, remove, slices, table
 
 LENGTH = 2048
 RECORDS = 512
+TASK_SHARDS = 64  # consecutive shards that one task writes at most
 SEPARATOR = 1
 _SPECIAL = "<|endoftext|>"
 
@@ -229,8 +231,11 @@ def write_shards(docs: DataFrame, key: int = 42, length: int = LENGTH, records:
             yield row(shard, own)
 
     shards = max(1, -(-total // records))
-    placed = held.mapInArrow(place, "slot long, doc_id long, seq_no long, ids binary").withColumn("shard", F.floor(F.col("slot") / records))
-    ordered = placed.repartition(shards, "shard").sortWithinPartitions("slot").select("slot", "doc_id", "seq_no", "ids")
+    # slots are dense, so the ranges are known without a sample of them
+    each = max(1, min(TASK_SHARDS, shards // (4 * spark.sparkContext.defaultParallelism)))
+    placed = held.mapInArrow(place, "slot long, doc_id long, seq_no long, ids binary")
+    ranges = placed.repartitionById(-(-shards // each), F.floor(F.col("slot") / (records * each)).cast("int"))
+    ordered = ranges.sortWithinPartitions("slot")
     out = ordered.mapInArrow(build, "shard long, blob binary, doc_ids array<long>, seq_nos array<long>")
     if path is None:
         _, path = materialize(out, "shards")

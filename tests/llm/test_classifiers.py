@@ -21,9 +21,9 @@ def test_quality_on_held_out_rows(spark, small):
 def test_contexts_against_counting():
     rng = np.random.default_rng(0)
     index = quality.index_vectors()
-    assert (np.abs(index).sum(axis=1) == quality.SIGNS).all()
+    assert (np.abs(index[:-1]).sum(axis=1) == quality.SIGNS).all() and not index[-1].any()
     rows = rng.integers(0, 50, 40)
-    acc = np.zeros((quality.WORDS, quality.WIDTH))
+    acc = np.zeros((quality.WORDS + 1, quality.WIDTH), np.int64)
     quality.add_contexts(rows, index, acc)
     want = np.zeros_like(acc)
     for i in range(40):
@@ -33,6 +33,44 @@ def test_contexts_against_counting():
     assert np.allclose(acc, want)
 
 
+def test_vectors_do_not_depend_on_rows_around(spark):
+    texts = ["alpha beta", "gamma delta", "alpha gamma", "beta delta", "delta alpha", "one", None] * 3
+    docs = spark.createDataFrame([(t,) for t in texts], "text string")
+    a, b = quality.word_vectors(docs.repartition(1)), quality.word_vectors(docs.orderBy("text").repartition(5))
+    assert (a == b).all()
+    index, known = quality.index_vectors(), quality.Numbers()
+    own = {w: int(quality.numbers(w, known)[0]) for w in ("alpha", "beta", "gamma", "delta")}
+    want = 3 * (index[own["beta"]] + index[own["gamma"]] + index[own["delta"]])  # beside alpha in three documents, each thrice
+    assert np.allclose(a[own["alpha"], : quality.WIDTH], want / np.linalg.norm(want))
+
+
+def test_pooling_in_pieces(monkeypatch):
+    rng = np.random.default_rng(5)
+    vec = rng.normal(size=(quality.WORDS, 6)).astype(np.float32)
+    text = " ".join(f"w{i}" for i in rng.integers(0, 30, 50))
+    n = quality.numbers(text, quality.Numbers())
+    want = [vec[n].mean(axis=0)] + [(vec[n][d:] * vec[n][:-d]).mean(axis=0) for d in range(1, quality.LAGS + 1)]
+    for piece in (1, 3, 7, 1000):
+        monkeypatch.setattr(quality, "_PIECE", piece)
+        assert np.allclose(quality.pooled(text, vec, quality.Numbers()), np.concatenate(want), atol=1e-6)
+    assert not quality.pooled("", vec, quality.Numbers()).any() and np.isfinite(quality.pooled("one two", vec, quality.Numbers())).all()
+
+
+def test_sample_holds_one_row_of_an_id(spark, monkeypatch):
+    seen = []
+    monkeypatch.setattr(quality, "fit", lambda x, y: seen.append(len(x)))
+    rows = [(1, f"text {i}") for i in range(500)] + [(i, "other") for i in range(2, 40)]
+    labels = spark.createDataFrame([(i, i % 2) for i in range(1, 40)], "doc_id long, quality int")
+    quality.train(spark.createDataFrame(rows, "doc_id long, text string"), labels, np.zeros((quality.WORDS, 4), np.float32))
+    assert seen[0] <= 39
+
+
+def test_rare_languages_are_learned(spark):
+    rows = [(i, "the of and" * 3, "en") for i in range(3000)] + [(5000 + i, "der die das " * 3, "de") for i in range(12)] + [(1, f"row {i}", "en") for i in range(200)]
+    model = langid.train(spark.createDataFrame(rows, "doc_id long, text string, lang string"), sample=40)
+    assert model.names == ["de", "en"]
+
+
 def test_quality_edges(spark):
     docs = spark.createDataFrame([(1, None, 1), (2, "", 1), (3, "plain " * 50, 1), (3, "plain " * 50, 1), (None, "x", 1)], "doc_id long, text string, quality int")
     none = spark.createDataFrame([(1, None, 0)], "doc_id long, quality int, text int")

@@ -48,7 +48,7 @@ def test_names_agree_and_differ(spark):
     m = re.match(r"Mrs\. (\w+) (\w+) met Mr (\w+) (\w+)\. Later Ms (\w+) wrote to Herr (\w+); (\w+) won\. My name is (\w+) (\w+)\.", by[1])
     first, keller, man, brandt, keller2, brandt2, keller3, irina, smirnova = m.groups()
     assert keller == keller2 == keller3 and brandt == brandt2 and len({first, keller, man, brandt, irina, smirnova}) == 6
-    assert any(first.startswith(n) for n in S.FIRST["f"]) and any(man.startswith(n) for n in S.FIRST["m"])
+    assert any(first.startswith(n) for n in S.FIRST["latin"]["f"]) and any(man.startswith(n) for n in S.FIRST["latin"]["m"])
     assert re.fullmatch("[А-Яа-я]+", irina) and f"Frau {keller} called +1 (" in by[2] and "771" not in by[2]
     assert by[3] is None and by[4] == "" and by[5] == rows[5][1] and sum(i == 2 for i, _ in got) == 2
     assert S.pseudonymise(spark.createDataFrame([], SCHEMA)).collect() == []
@@ -57,14 +57,32 @@ def test_names_agree_and_differ(spark):
 def test_collisions_are_told_apart(spark, monkeypatch):
     monkeypatch.setattr(S, "_SOUNDS", {"latin": ("b", "ae"), "cyrillic": ("б", "а"), "greek": ("β", "α")})
     k = S.Keyed(S.KEY)
-    names = ["Keller", "Brandt", "Moser", "Lang", "Wolf", "Huber", "Kern", "Vogel", "Roth", "Beck", "Frank", "Sauer"]
+    names = ["Keller", "Brandt", "Moser", "Lang", "Wolf", "Huber", "Kern", "Vogel", "Roth", "Beck", "Frank", "Sauer", "Adler"]
     plain = {n: S.surrogate(k, "name", n) for n in names}
-    assert len(set(plain.values())) < len(names)
-    done = spark.createDataFrame([(1, [("name", k.digest("name", n.lower()), plain[n]) for n in names])], "doc_id long, found array<struct<kind:string,digest:binary,surrogate:string>>")
-    met = {bytes(r.digest) for r in S.collisions(done).collect()}
-    assert len(met) == len(names) - len(set(plain.values()))
-    k.tries = {d: 1 for d in met}
-    assert {n for n in names if S.surrogate(k, "name", n) != plain[n]} <= {n for n in names if k.digest("name", n.lower()) in met}
+    names.append(plain["Keller"])  # a real name that is another's surrogate
+    plain[names[-1]] = S.surrogate(k, "name", names[-1])
+    assert len(set(plain.values())) < len(names) - 1
+    rows = [("name", k.digest("name", n.lower()), plain[n].lower(), k.digest("name", plain[n].lower()), "") for n in names]
+    got = S.settle(spark.createDataFrame(rows, "kind string, digest binary, surrogate string, own binary, gender string")).collect()
+    k.settled = {bytes(r.digest): (r.gender, r["rank"]) for r in got}
+    final = {n: S.surrogate(k, "name", n) for n in names}
+    assert len(got) == len(names) == len(set(final.values())) and not set(final.values()) & set(names)
+    assert [S.Keyed(b"x").ranked(n, "latin") for n in range(4)] == ["", "-ba", "-be", "-baba"]
+
+
+def test_one_entity_one_surrogate(spark):
+    """With and without a title, in other scripts, for addresses, in rows without an id."""
+    rows = [(1, "Mr Kim Lee came.", "", 0), (2, "my name is Kim Lee.", "", 0), (None, "Kim, I mean: my name is Kim Lee.", "", 0), (4, "Mr Иван Петров, Frau Ирина Петров", "", 0), (5, "Mrs Ζωή Παππά", "", 0), (6, "to a.b7@x.org, A.B7@x.org", "", 0)]
+    by = {r.doc_id: r.text for r in S.pseudonymise(spark.createDataFrame(rows, SCHEMA)).collect()}
+    kim, lee = re.fullmatch(r"Mr (\S+) (\S+) came\.", by[1]).groups()
+    assert by[2] == f"my name is {kim} {lee}." and by[None] == f"{kim}, I mean: my name is {kim} {lee}."
+    assert any(kim.startswith(n) for n in S.FIRST["latin"]["m"])
+    ivan, petrov, irina, petrova = re.fullmatch(r"Mr (\S+) (\S+), Frau (\S+) (\S+)", by[4]).groups()
+    assert petrov == petrova and all(re.fullmatch("[А-Яа-яё]+", w) for w in (ivan, petrov, irina))
+    assert any(ivan.startswith(n) for n in S.FIRST["cyrillic"]["m"]) and any(irina.startswith(n) for n in S.FIRST["cyrillic"]["f"])
+    assert any(by[5].split()[1].startswith(n) for n in S.FIRST["greek"]["f"]) and S._script(by[5].split()[2]) == "greek"
+    a, b = re.fullmatch(r"to (\S+), (\S+)", by[6]).groups()
+    assert a == b and a.endswith(".org") and "x.org" not in by[6]
 
 
 def test_wider_kinds():
@@ -79,8 +97,8 @@ def test_wider_kinds():
         assert S.replace(plain, K, set()) == (plain, []), plain
     seen = set()
     new, kinds = S.replace("From 2001:db8::1 and 2001:0DB8:0:0:0:0:0:1, to fe80::a:b and ::ffff:1.2.3.4.", K, seen)
-    assert kinds == ["ip"] * 4 and not re.search("db8|DB8|fe80::|1.2.3.4", new) and len({x for x in seen if ":" in x[2]}) == 3
+    assert kinds == ["ip"] * 4 and not re.search("db8|DB8|fe80::|1.2.3.4", new) and len(set(re.findall("[0-9a-f:]{39}", new))) == 3
     new, kinds = S.replace("Anna Keller wrote. Keller won, Anna lost.", K, set())
-    assert kinds == ["name"] * 4 and "Keller" not in new and any(new.startswith(n) for n in S.FIRST["f"])
+    assert kinds == ["name"] * 4 and "Keller" not in new and any(new.startswith(n) for n in S.FIRST["latin"]["f"])
     assert S.replace("Anna wrote; Lang won.", K, set())[1] == []
     assert S.replace("1" * 5000 + "x " + "12 " * 5000 + "x", K, set())  # in linear time
