@@ -25,10 +25,29 @@ def grid_vector(v: Column) -> Column:
 def reduce_vectors(col: str, width: int, fn: str) -> Column:
     """Element-wise max, min or sum of a group's vectors; NULL for none."""
     agg = {"max": F.max, "min": F.min, "sum": F.sum}[fn]
-    parts = F.array(*[agg(F.col(col)[i]) for i in range(width)])
+    parts = F.array(*[agg(F.get(F.col(col), F.lit(i))) for i in range(width)])  # beyond the end of a last block: NULL
     return F.when(F.count(F.col(col)) > 0, parts)
 
 
+BLOCK = 32  # channels that one aggregation holds as columns of generated code
+
+
+def grouped(df: DataFrame, key: str, vecs: list[str], width: int, fn: str, extras: list[Column] = (), size: int = BLOCK) -> DataFrame:
+    """(v, the reduced *vecs*, *extras*) of each *key*: one aggregate a channel where
+    the vectors are narrow; wide ones are reduced in blocks of *size* channels, each a
+    row of its own in the shuffle, and put together again per key."""
+    if width <= size:
+        return df.groupBy(F.col(key).alias("v")).agg(*[reduce_vectors(c, width, fn).alias(c) for c in vecs], *extras)
+    cut = F.transform(F.sequence(F.lit(0), F.lit(-(-width // size) - 1)), lambda b: F.struct(b.alias("blk"), *[F.slice(F.col(c), b * size + 1, size).alias(c) for c in vecs]))
+    rest = [c for c in df.columns if c not in vecs]
+    rows = df.select(*rest, F.explode(cut).alias("b")).select(*rest, "b.*")
+    part = rows.groupBy(F.col(key).alias("v"), "blk").agg(*[reduce_vectors(c, size, fn).alias(c) for c in vecs], *extras)
+    names = [c for c in part.columns if c not in ("v", "blk", *vecs)]
+    whole = part.groupBy("v").agg(F.array_sort(F.collect_list(F.struct("blk", *vecs))).alias("bs"), *[F.max(c).alias(c) for c in names])  # a fixed, small number of blocks
+    put = lambda c: F.slice(F.flatten(F.transform("bs", lambda b: b[c])), 1, width)
+    return whole.select("v", *[put(c).alias(c) for c in vecs], *names)
+
+
 def extreme(a: Column, b: Column, fn: str) -> Column:
     """Element-wise max or min of two vectors, either of which may be NULL."""
     pick = F.greatest if fn == "max" else F.least

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from deltainfer.functions.vectors import grid, reduce_vectors, scale
+from deltainfer.functions.vectors import grid, grouped, scale
 from deltainfer.plans.models import ModelSpec
 
 
@@ -35,7 +35,7 @@ def neighbors(edges: DataFrame, msgs: DataFrame, fn: str, width: int, degree: Da
     if fn == "wsum":
         msgs = msgs.join(degree, "v", "left").select("v", scale(F.col("m"), degree_factor(F.coalesce("n", F.lit(1)))).alias("m"))
     moved = edges.join(msgs, edges.src == msgs.v).select(F.col("dst").alias("v"), "m")
-    return moved.groupBy("v").agg(reduce_vectors("m", width, reduced(fn)).alias("s"), F.count("*").alias("deg"))
+    return grouped(moved, "v", ["m"], width, reduced(fn), [F.count("*").alias("deg")]).withColumnRenamed("m", "s")
 
 
 def propagate(model: ModelSpec, l: int, edges: DataFrame, msgs: DataFrame, degree: DataFrame | None = None) -> DataFrame:

@@ -11,14 +11,20 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from deltainfer.functions.vectors import add, reduce_vectors, subtract
+from deltainfer.functions.vectors import grouped, subtract
 
-BROADCAST_ROWS = 200_000
+BROADCAST_BYTES = 64 << 20
 
 
-def maybe_broadcast(df: DataFrame, rows: int, limit: int = BROADCAST_ROWS) -> DataFrame:
-    """A broadcast hint only where the counted size allows it."""
-    return F.broadcast(df) if rows <= limit else df
+def row_bytes(vectors: int, width: int) -> int:
+    """Bytes of a row with an id and so many vectors, as a hash table holds it."""
+    return 64 + vectors * (8 * width + 32)
+
+
+def maybe_broadcast(df: DataFrame, rows: int | None, each: int = 64, limit: int = BROADCAST_BYTES) -> DataFrame:
+    """A broadcast hint only where *rows* of *each* bytes, counted or bounded
+    beforehand, stay under the limit."""
+    return F.broadcast(df) if rows is not None and rows * each <= limit else df
 
 
 def from_edges(delta: DataFrame, messages: DataFrame, monotonic: bool) -> DataFrame:
@@ -28,7 +34,7 @@ def from_edges(delta: DataFrame, messages: DataFrame, monotonic: bool) -> DataFr
     d = delta.join(messages, delta.src == messages.v)
     gone, come = F.col("op") == "DEL", F.col("op") == "INS"
     if monotonic:
-        return d.select("dst", F.when(gone, F.col("m_old")).alias("del"), F.when(come, F.col("m_new")).alias("add"))
+        return d.select("dst", F.when(gone, F.col("m_old")).alias("del"), F.when(come, F.col("m_new")).alias("add"), F.when(gone, -1).otherwise(1).alias("ddeg"))
     minus = F.transform("m_old", lambda x: -x)
     return d.select("dst", F.when(gone, minus).otherwise(F.col("m_new")).alias("vec"), F.when(gone, -1).otherwise(1).alias("ddeg"))
 
@@ -40,22 +46,31 @@ def drop_changed_edges(out_edges: DataFrame, delta: DataFrame) -> DataFrame:
     return out_edges.join(delta.where("op = 'DEL'").select("src", "dst"), ["src", "dst"], "left_anti")
 
 
-def from_vertices(frontier: DataFrame, out_edges: DataFrame, delta: DataFrame, monotonic: bool, rows: int) -> DataFrame:
+def from_vertices(frontier: DataFrame, out_edges: DataFrame, delta: DataFrame, monotonic: bool, rows: int | None, each: int = 64) -> DataFrame:
     """Events of changed messages (v, m_old, m_new) along surviving edges."""
-    near = out_edges.join(maybe_broadcast(frontier.where("m_old is not null"), rows), out_edges.src == frontier.v)
+    near = out_edges.join(maybe_broadcast(frontier.where("m_old is not null"), rows, each), out_edges.src == frontier.v)
     near = drop_changed_edges(near.select("src", "dst", "m_old", "m_new"), delta)
     if monotonic:
-        return near.select("dst", F.col("m_old").alias("del"), F.col("m_new").alias("add"))
+        return near.select("dst", F.col("m_old").alias("del"), F.col("m_new").alias("add"), F.lit(0).alias("ddeg"))
     return near.select("dst", subtract(F.col("m_new"), F.col("m_old")).alias("vec"), F.lit(0).alias("ddeg"))
 
 
+def no_events(vertices: DataFrame, monotonic: bool) -> DataFrame:
+    """Rows of vertices (v) that have no event, beside those that have: what
+    changed of their own travels with them."""
+    none = F.lit(None).cast("array<double>")
+    vecs = (none.alias("del"), none.alias("add")) if monotonic else (none.alias("vec"),)
+    return vertices.select(F.col("v").alias("dst"), *vecs, F.lit(None).cast("int").alias("ddeg"))
+
+
 def group(events: DataFrame, fn: str, width: int) -> DataFrame:
-    """One row per target: reduced vectors and the number of events."""
-    g = events.groupBy(F.col("dst").alias("v"))
-    n = F.count("*").alias("n_events")
-    if fn in ("max", "min"):
-        return g.agg(reduce_vectors("del", width, fn).alias("del"), reduce_vectors("add", width, fn).alias("add"), n)
-    return g.agg(reduce_vectors("vec", width, "sum").alias("vec"), F.sum("ddeg").cast("bigint").alias("ddeg"), n)
+    """One row per target: reduced vectors, change of degree, number of events."""
+    if "ddeg" in events.columns:
+        counts = [F.coalesce(F.sum("ddeg"), F.lit(0)).cast("bigint").alias("ddeg"), F.count("ddeg").alias("n_events")]
+    else:
+        counts = [F.count("*").alias("n_events")]
+    vecs = ["del", "add"] if fn in ("max", "min") else ["vec"]
+    return grouped(events, "dst", vecs, width, fn if fn in ("max", "min") else "sum", counts)
 
 
 def split(events: DataFrame) -> tuple[DataFrame, DataFrame]:
@@ -90,8 +105,3 @@ def sequential(old: list[float] | None, neighbours: dict, events: list[tuple[str
             now[source] = vec
             old = list(vec) if old is None else [pick(a, b) for a, b in zip(old, vec)]
     return old, reads
-
-
-def combine_signed(a, b):
-    """Sum of two signed vectors, either of which may be missing."""
-    return add(a, b)

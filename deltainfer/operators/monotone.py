@@ -11,7 +11,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from deltainfer.functions.vectors import extreme, reduce_vectors
+from deltainfer.functions.vectors import extreme, grouped
+from deltainfer.operators.events import maybe_broadcast
 
 NO_RESET, COVERED, EXPOSED = "no_reset", "covered", "exposed"
 
@@ -34,9 +35,12 @@ def update(old: Column, come: Column, condition: Column, recomputed: Column, fn:
     return F.when(condition == EXPOSED, recomputed).otherwise(step) if check else step
 
 
-def recompute(targets: DataFrame, in_edges: DataFrame, messages: DataFrame, fn: str, width: int) -> DataFrame:
-    """(v, again): the aggregate of *targets* (v) from current messages (v, m);
-    hubs are reduced where their messages arise, and only then shuffled."""
-    edges = in_edges.join(targets.withColumnRenamed("v", "dst"), "dst", "left_semi")
-    moved = edges.join(messages.withColumnRenamed("v", "src"), "src").select(F.col("dst").alias("v"), "m")
-    return moved.groupBy("v").agg(reduce_vectors("m", width, fn).alias("again"), F.count("*").alias("reads"))
+def recompute(edges: DataFrame, base: DataFrame, own: DataFrame, fn: str, width: int, rows: int | None) -> DataFrame:
+    """(v, again, reads): the aggregate of exposed targets. *edges* are their
+    in-edges, at most *rows*; *base* holds stored messages (v, m), *own* the changed
+    ones (v, m_old, m_new), of which those without an old one are of new vertices.
+    Hubs are reduced where their messages arise, and only then shuffled."""
+    fresh = own.where("m_old is null").select("v", F.col("m_new").alias("m"))
+    near = base.select("v", "m").unionByName(fresh).join(maybe_broadcast(edges, rows), F.col("v") == F.col("src")).select("dst", "src", "m")
+    moved = near.join(own.select(F.col("v").alias("src"), "m_new"), "src", "left").select(F.col("dst").alias("v"), F.coalesce("m_new", "m").alias("m"))
+    return grouped(moved, "v", ["m"], width, fn, [F.count("*").alias("reads")]).withColumnRenamed("m", "again")

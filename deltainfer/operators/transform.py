@@ -25,9 +25,17 @@ def act(x: Column, name: str) -> Column:
 
 
 def _hidden(model: ModelSpec, l: int, rows: DataFrame, keep: list[str]) -> DataFrame:
-    """Adds _h, the hidden state after layer *l* (from 1), to rows (…, _a, _m).
-    Each dense step is a projection of its own, so that no expression is
-    repeated inside another."""
+    """Adds _h, the hidden state after layer *l* (from 1), to rows (…, _a, _m)."""
+    rows = _combined(model, l, rows, keep)
+    if not model.layers[l - 1].norm:
+        return rows
+    mu, inv = (F.array(*[F.lit(x) for x in part]) for part in model.stats[l - 1])
+    return rows.select(*keep, F.zip_with(F.zip_with("_h", mu, lambda x, m: x - m), inv, lambda x, i: grid(x * i)).alias("_h"))
+
+
+def _combined(model: ModelSpec, l: int, rows: DataFrame, keep: list[str]) -> DataFrame:
+    """The hidden state before any normalisation. Each dense step is a projection of
+    its own, so that no expression is repeated inside another."""
     spec, a, own = model.layers[l - 1], F.col("_a"), F.col("_m")
     if spec.kind == "gcn":
         return rows.select(*keep, F.transform(a, lambda x: act(x, model.act)).alias("_h"))
@@ -76,6 +84,8 @@ def next_message(model: ModelSpec, l: int, rows: DataFrame, keep: list[str], out
 def _wide(model: ModelSpec, l: int, rows: DataFrame, keep: list[str], out: str) -> DataFrame:
     spec = model.layers[l - 1]
     steps: list = [("combine", (spec.kind, spec.eps, model.act, matrix(l, 0, spec.width, spec.out), matrix(l, 1, spec.width if spec.kind == "sage" else spec.out, spec.out)))]
+    if spec.norm:
+        steps.append(("norm", model.stats[l - 1]))
     if l < model.k and model.layers[l].order == "transform_first":
         steps.append(("linear", matrix(l + 1, 0, spec.out, model.layers[l].width)))
     return _arrow(rows.select(*keep, fill(F.col("a"), spec.width).alias("a"), "m"), steps, out, keep)
@@ -111,6 +121,9 @@ def _arrow(rows: DataFrame, steps: list, out: str, keep: list[str]) -> DataFrame
                 if kind == "linear":
                     x = down(x @ np.array(arg))
                     continue
+                if kind == "norm":
+                    x = down((x - np.array(arg[0])) * np.array(arg[1]))
+                    continue
                 layer, eps, name, w0, w1 = arg
                 if layer == "gcn":
                     x = turn(x, name)

@@ -4,6 +4,12 @@ Each layer reads the events of changed edges and of changed messages, reduces
 them per target, evolves the stored aggregates, recomputes exposed targets from
 their neighbourhoods, and hands the vertices whose next message changes to the
 next layer. Base state is never touched: what changed is a small overlay.
+
+Stored degrees bound the events of a frontier before they are made. While that
+bound is small, what a step yields becomes a local relation and the steps of a
+layer are a few short jobs: events, stored rows, exposed targets if there are any,
+and the new rows. Beyond it, each step is cut into the shared folder and joined by
+shuffle; the plan is the same.
 """
 
 from __future__ import annotations
@@ -21,7 +27,7 @@ from deltainfer.plans.full import State
 from deltainfer.plans.models import MONOTONIC
 from deltainfer.sources.dynamics import apply_delta
 from deltainfer.sources.graphs import both_ways, degrees
-from deltainfer.sources.scratch import cut, remove
+from deltainfer.sources.scratch import SMALL_BYTES, cut, hold, remove
 
 PRUNE = ("off", "condition", "value", "message")
 TRACE = "layer int, v bigint, condition string, changed boolean, carried boolean, n_events bigint, vec_reads bigint"
@@ -83,157 +89,185 @@ def apply(
     (v) takes vertices out, whose edges *delta* must delete. ``check=False``,
     ``skip_changed="vertex"`` and ``carry=False`` are wrong on purpose: negative
     controls. ``drop_zero`` lets accumulative targets rest whose events cancel out.
-Hooks of the model see the frontier before each layer ends and name further
-vertices to hand on. *layer_delta*, *layer_edges* serve sampled structures, which differ
-    by layer (directed edges of the old structure, and their change)."""
+    Hooks of the model see the frontier of each layer and bring vertices a payload,
+    which stands for their own message. *layer_delta*, *layer_edges* serve sampled
+    structures, which differ by layer (directed edges of the old structure, and their
+    change)."""
     if prune not in PRUNE:
         raise ValueError(prune)
     model, graph = state.model.validate(), state.graph
     mono, spark = model.fn in MONOTONIC, state.out.sparkSession
     paths: list[str] = []
 
-    def held(df: DataFrame, name: str) -> DataFrame:
-        df, path = cut(df, name)
-        paths.append(path)
-        return df
+    def held(df: DataFrame, name: str, most: int | None, vectors: int = 0, width: int = 0) -> tuple[DataFrame, int]:
+        df, n, path = hold(df, name, most, events.row_bytes(vectors, width))
+        if path:
+            paths.append(path)
+        return df, n
 
-    net = held(delta.select("src", "dst", "op"), "net")
+    net, n_net = held(delta.select("src", "dst", "op"), "net", few(delta))
     two_way = lambda e: e if graph.directed else both_ways(e)
     new_edges = apply_delta(graph.edges, net)
+    changes = layer_delta or dict.fromkeys(state.layers, two_way(net))
+    # a change of the samples may be larger than the change of the graph
+    n_change = None if layer_delta else n_net if graph.directed else 2 * n_net
+    ends = changes[1].select(F.col("src").alias("v"))
+    for l in range(2, model.k + 1) if layer_delta else ():
+        ends = ends.union(changes[l].select("src"))
+    ends, n_ends = held(ends.distinct(), "ends", n_change)
+    stored = None
+    for l, base in state.layers.items():
+        one = near(base, ends, n_ends).select(F.lit(l).alias("layer"), "v", "m")
+        stored = one if stored is None else stored.unionByName(one)
+    stored, _ = held(stored, "stored", model.k * n_ends, 1, max(s.width for s in model.layers))
     weighted = model.fn == "wsum"
     if weighted:
         # a degree change alters the weight of a vertex's message in every layer
-        net_deg = two_way(net).groupBy(F.col("src").alias("v")).agg(F.sum(F.when(F.col("op") == "INS", 1).otherwise(-1)).alias("dd"))
-        old_deg = degrees(graph.both(), "src")
-        shifted = net_deg.where("dd <> 0").join(old_deg, "v", "left").select("v", F.coalesce("n", F.lit(0)).alias("n_old"), (F.coalesce("n", F.lit(0)) + F.col("dd")).alias("n_new"))
-        shifted = held(shifted, "shifted")
+        net_deg = changes[1].groupBy(F.col("src").alias("v")).agg(F.sum(F.when(F.col("op") == "INS", 1).otherwise(-1)).alias("dd"))
+        old_deg = degrees(graph.both(), "src") if graph.directed else state.layers[1].select("v", F.col("deg").alias("n"))
+        had = near(old_deg, ends, n_ends)
+        shifted = net_deg.where("dd <> 0").join(had, "v", "left").select("v", F.coalesce("n", F.lit(0)).alias("n_old"), (F.coalesce("n", F.lit(0)) + F.col("dd")).alias("n_new"))
+        shifted, n_shifted = held(shifted, "shifted", n_ends)
 
     # the frontier of layer 1: changed features and new vertices
-    empty = spark.createDataFrame([], "v bigint, m_old array<double>, m_new array<double>")
-    frontier = empty
+    frontier = spark.createDataFrame([], "v bigint, m_old array<double>, m_new array<double>, reach bigint")
+    n_front, reach = 0, 0  # rows, and a bound of their out-edges where one is known
     if updated is not None:
         new = first_message(model, updated).withColumnRenamed("m", "m_new")
-        old = state.layers[1].select("v", F.col("m").alias("m_old"))
-        frontier = frontier.unionByName(new.join(old, "v").select("v", "m_old", "m_new").where("not (m_old <=> m_new)"))
+        old = state.layers[1].select("v", F.col("m").alias("m_old"), F.col("deg").alias("reach"))
+        frontier = frontier.unionByName(new.join(old, "v").select("v", "m_old", "m_new", "reach").where("not (m_old <=> m_new)"))
     if inserted is not None:
-        fresh = first_message(model, inserted).select("v", F.lit(None).cast("array<double>").alias("m_old"), F.col("m").alias("m_new"))
+        fresh = first_message(model, inserted).select("v", F.lit(None).cast("array<double>").alias("m_old"), F.col("m").alias("m_new"), F.lit(0).cast("bigint").alias("reach"))
         frontier = frontier.unionByName(fresh)
-    n_front = 0
     if updated is not None or inserted is not None:
-        frontier = held(frontier, "frontier")
-        n_front = frontier.count()
-    small = delta_small(net)
+        frontier, n_front = held(frontier, "frontier", None)
+        reach = None
     has_self = [s.self_weight for s in model.layers]
     layers: dict[int, DataFrame] = {}
     traces: list[DataFrame] = []
 
     for l in range(1, model.k + 1):
-        width, base = model.layers[l - 1].width, state.layers[l]
-        d = layer_delta[l] if layer_delta else two_way(net)
+        width, base, d = model.layers[l - 1].width, state.layers[l], changes[l]
         old_adj = layer_edges[l] if layer_edges else graph.both()
-        ends = d.select(F.col("src").alias("v")).distinct()
-        stored = base.join(F.broadcast(ends) if small else ends, "v", "left_semi").select("v", "m")
-        if n_front:
-            both = ends.join(stored, "v", "left").join(frontier.select("v", "m_new", F.lit(True).alias("hit")), "v", "left")
-            msgs = both.select("v", F.col("m").alias("m_old"), F.when(F.col("hit"), F.col("m_new")).otherwise(F.col("m")).alias("m_new"))
-        else:
-            msgs = stored.select("v", F.col("m").alias("m_old"), F.col("m").alias("m_new"))
-        front = frontier
+        hit = frontier.select("v", "m_new", F.lit(True).alias("hit"))
+        now = F.when(F.col("hit"), F.col("m_new")).otherwise(F.col("m"))
+        at_layer = stored.where(F.col("layer") == l).select("v", "m")
+        msgs = ends.join(at_layer, "v", "left").join(hit, "v", "left").select("v", F.col("m").alias("m_old"), now.alias("m_new"))
+        front, n_from = frontier, n_front
         if weighted:
-            moved = shifted.join(base.select("v", "m"), "v").join(frontier.select("v", "m_new", F.lit(True).alias("hit")), "v", "left")
-            moved = moved.select("v", F.col("m").alias("m_old"), F.when(F.col("hit"), F.col("m_new")).otherwise(F.col("m")).alias("m_new"))
-            front = frontier.join(shifted, "v", "left_anti").unionByName(moved)
-            front, msgs = (_weighted(x, shifted, old_deg) for x in (front, msgs))
-        ev = events.from_edges(d, msgs, mono)
-        if n_front or weighted:
+            moved = shifted.join(at_layer, "v").join(hit, "v", "left").select("v", F.col("m").alias("m_old"), now.alias("m_new"), F.greatest("n_old", "n_new").alias("reach"))
+            front, n_from = frontier.join(shifted, "v", "left_anti").unionByName(moved), n_front + n_shifted
+            at = near(old_deg, front.select("v").union(ends), n_from + n_ends)
+            front, msgs = (_weighted(x, shifted, at) for x in (front, msgs))
+        ev, most = events.from_edges(d, msgs, mono), n_change
+        if n_from:
             out_edges = old_adj
             if skip_changed == "vertex":
                 out_edges = out_edges.join(ends, out_edges.src == ends.v, "left_anti")
-            ev = ev.unionByName(events.from_vertices(front, out_edges, d, mono, n_front))
-        grouped = held(events.group(ev, model.fn, width), f"targets{l}")
+            ev = ev.unionByName(events.from_vertices(front, out_edges, d, mono, n_from, events.row_bytes(2, width)))
+            if weighted and reach is not None and n_shifted:
+                reach += shifted.agg(F.sum("n_old")).first()[0]
+            most = None if reach is None or most is None or graph.directed or layer_edges else most + reach + n_front
+        if n_front:
+            ev = ev.unionByName(events.no_events(frontier, mono))
+        grouped, n_touch = held(events.group(ev, model.fn, width), f"targets{l}", most, 2, width)
         # only touched rows of the stored layer leave its scan
-        touch = grouped.select("v").unionByName(frontier.select("v")) if n_front else grouped.select("v")
-        n_touch = grouped.count() + n_front
-        kept = near(base, touch, n_touch).select("v", F.col("m").alias("m_base"), F.col("s").alias("s_old"), F.col("deg").alias("deg_old"), F.col("a").alias("a_old"))
-        rows = grouped.join(kept, "v", "left")
+        old = near(base, grouped.select("v"), n_touch).select("v", F.col("m").alias("m_base"), F.col("s").alias("s_old"), F.col("deg").alias("deg_old"), F.col("a").alias("a_old"))
+        old, _ = held(old, f"kept{l}", n_touch, 3, width)
+        side = frontier.select("v", "m_new", F.lit(True).alias("own"), F.col("m_old").isNull().alias("fresh"))
+        rows = grouped.join(old, "v", "left").join(side, "v", "left")
         if removed is not None:
             rows = rows.join(removed, "v", "left_anti")
-        ddeg = d.groupBy(F.col("dst").alias("v")).agg(F.sum(F.when(F.col("op") == "INS", 1).otherwise(-1)).cast("bigint").alias("dd"))
+        event = F.col("n_events") > 0
+        deg = F.coalesce("deg_old", F.lit(0)) + F.col("ddeg")
         if mono:
-            rows = rows.join(ddeg, "v", "left").withColumn("deg", F.coalesce("deg_old", F.lit(0)) + F.coalesce("dd", F.lit(0)))
             cond = monotone.classify(F.col("a_old"), F.col("del"), F.col("add"), model.fn) if incremental else F.lit(monotone.EXPOSED)
-            rows = rows.withColumn("condition", cond)
-            exposed = rows.where(F.col("condition") == monotone.EXPOSED).select("v")
-            in_edges = old_adj.join(d.where("op = 'DEL'").select("src", "dst"), ["src", "dst"], "left_anti").unionByName(d.where("op = 'INS'").select("src", "dst"))
-            current = overlay(base, frontier.select("v", F.col("m_new").alias("m")), "m") if n_front else base.select("v", "m")
-            again = monotone.recompute(events.maybe_broadcast(exposed, n_touch), in_edges, current, model.fn, width)
-            rows = rows.join(again, "v", "left")
-            a_new = monotone.update(F.col("a_old"), F.col("add"), F.col("condition"), F.col("again"), model.fn, check)
+            rows = rows.withColumn("deg", deg.cast("bigint")).withColumn("condition", F.when(event, cond))
+            if n_touch * events.row_bytes(6, width) > SMALL_BYTES:
+                rows, _ = held(rows, f"rows{l}", None)
+            exposed = rows.where(F.col("condition") == monotone.EXPOSED).select(F.col("v").alias("dst"), "deg")
+            n_exposed, gather = exposed.agg(F.count("*"), F.coalesce(F.sum("deg"), F.lit(0))).first()
+            if n_exposed:
+                ids = exposed.select("dst")
+                in_edges = old_adj.join(events.maybe_broadcast(ids, n_exposed), "dst", "left_semi").join(d.where("op = 'DEL'").select("src", "dst"), ["src", "dst"], "left_anti").select("src", "dst")
+                in_edges = in_edges.unionByName(d.where("op = 'INS'").join(ids, "dst", "left_semi").select("src", "dst"))
+                again = monotone.recompute(in_edges, base, frontier, model.fn, width, gather)
+                again, _ = held(again, f"again{l}", n_exposed, 1, width)
+                rows = rows.join(again, "v", "left")
+            else:
+                rows = rows.withColumn("again", F.lit(None).cast("array<double>")).withColumn("reads", F.lit(0).cast("bigint"))
+            a_new = monotone.update(F.col("a_old"), F.col("add"), F.coalesce("condition", F.lit(monotone.NO_RESET)), F.col("again"), model.fn, check)
             rows = rows.withColumn("a", a_new).withColumn("s", F.col("a"))
         else:
             s_new, deg_new = accumulative.update(F.col("s_old"), F.col("deg_old"), F.col("vec"), F.col("ddeg"))
-            rows = rows.withColumn("s", s_new).withColumn("deg", deg_new)
-            rows = rows.withColumn("a", finished(model.fn, F.col("s"), F.col("deg"))).withColumn("condition", F.lit("update")).withColumn("reads", F.lit(0).cast("bigint"))
-        rows = rows.withColumn("changed", ~F.col("a").eqNullSafe(F.col("a_old")))
-        goes = F.col("changed")
+            rows = rows.withColumn("s", s_new).withColumn("deg", deg_new.cast("bigint"))
+            rows = rows.withColumn("a", finished(model.fn, F.col("s"), F.col("deg"))).withColumn("condition", F.when(event, "update")).withColumn("reads", F.lit(0).cast("bigint"))
+        changed = event & ~F.col("a").eqNullSafe(F.col("a_old"))
+        goes = changed
         if not mono:
             rests = F.forall("vec", lambda x: x == 0) & (F.col("ddeg") == 0)
-            goes = ~rests if drop_zero else F.lit(True)
+            goes = event & ~rests if drop_zero else event
         elif prune == "off":
-            goes = F.lit(True)
+            goes = event
         elif prune == "condition":
-            goes = F.col("changed") | (F.col("condition") != monotone.NO_RESET)
-        rows = rows.withColumn("goes", goes)
+            goes = changed | (event & (F.col("condition") != monotone.NO_RESET))
         # own messages that changed: carried on where the layer reads them, or where the vertex is new
-        side = frontier.select("v", "m_new", F.lit(True).alias("own"), F.col("m_old").isNull().alias("fresh"))
-        got = rows.select("v", "a", "s", "deg", "condition", "changed", "goes", "n_events", F.coalesce("reads", F.lit(0)).alias("reads")).join(side, "v", "full_outer")
-        got = got.join(kept, "v", "left")
-        touched = F.col("n_events").isNotNull()
-        got = got.select(
-            "v",
-            F.when(F.col("own"), F.col("m_new")).otherwise(F.col("m_base")).alias("m"),
-            F.when(touched, F.col("a")).otherwise(F.col("a_old")).alias("a"),
-            F.when(touched, F.col("s")).otherwise(F.col("s_old")).alias("s"),
-            F.coalesce("deg", "deg_old", F.lit(0)).cast("bigint").alias("deg"),
-            "condition", F.coalesce("changed", F.lit(False)).alias("changed"), F.coalesce("goes", F.lit(False)).alias("goes"),
-            F.coalesce("own", F.lit(False)).alias("own"), F.coalesce("fresh", F.lit(False)).alias("fresh"),
-            F.coalesce("n_events", F.lit(0)).alias("n_events"), F.coalesce("reads", F.lit(0)).alias("reads"),
+        m_now = F.when(F.col("own"), F.col("m_new")).otherwise(F.col("m_base"))
+        rows = rows.select(
+            "v", m_now.alias("m"), "a", "s", F.coalesce("deg", F.lit(0)).cast("bigint").alias("deg"), "condition", changed.alias("changed"), goes.alias("goes"),
+            F.coalesce("own", F.lit(False)).alias("own"), F.coalesce("fresh", F.lit(False)).alias("fresh"), "n_events", F.coalesce("reads", F.lit(0)).alias("reads"),
+            "a_old", "m_base", "deg_old",
         )
-        if removed is not None:
-            got = got.join(removed, "v", "left_anti")
-        for hook in model.hooks:
-            user = hook.apply(hook.reduce(hook.emit(frontier, l)), state, l).select("v", F.lit(True).alias("_user")).dropDuplicates(["v"])
-            got = got.join(user, "v", "left").withColumn("goes", F.col("goes") | F.coalesce("_user", F.lit(False))).drop("_user")
-        got = held(got, f"layer{l}")
-        layers[l] = got.select("v", "m", "s", "deg", "a")
+        reads_own = F.col("m")
+        if model.hooks:
+            # the own part is the user's: it is what user events bring, or what it was
+            rows = rows.withColumn("_user", F.lit(None).cast("array<double>"))
+            for hook in model.hooks:
+                user = hook.apply(hook.reduce(hook.emit(frontier, l)), state, l).select("v", F.col("payload").alias("_new")).dropDuplicates(["v"])
+                rows = rows.join(user, "v", "left").withColumn("_user", F.coalesce("_new", "_user")).withColumn("goes", F.col("goes") | F.col("_new").isNotNull()).drop("_new")
+            reads_own = F.coalesce("_user", F.when(F.col("fresh"), F.col("m")), "m_base")
         carried = F.col("own") & (F.lit(has_self[l - 1] and carry and not model.hooks) | F.col("fresh"))
+        keep = ["v", "m", "a", "s", "deg", "condition", "changed", "goes", "own", "fresh", "n_events", "reads", "carried", "a_old", "m_base", "deg_old"]
+        cols = [c for c in keep if c not in ("a", "m", "carried")]
+        rows = rows.select(*cols, F.col("a").alias("a_new"), F.col("m").alias("m_now"), carried.alias("carried"), "a", reads_own.alias("m"))
+        on = next_message(model, l, rows, [*cols, "a_new", "m_now", "carried"], "z_new")
+        if l < model.k:
+            # the message before is what the same step made of the stored row
+            on = next_message(model, l, on.select("*", F.col("a_old").alias("a"), F.col("m_base").alias("m")), on.columns, "z_old")
+        got = on.drop("a_old", "m_base").withColumnsRenamed({"a_new": "a", "m_now": "m"})
+        got, _ = held(got, f"layer{l}", n_touch, 6, width)
+        layers[l] = got.select("v", "m", "s", "deg", "a")
         traces.append(
             got.where("n_events > 0 or own").select(
-                F.lit(l).alias("layer"), "v", "condition", "changed", (carried & ~F.col("changed")).alias("carried"), "n_events",
+                F.lit(l).alias("layer"), "v", "condition", "changed", (F.col("carried") & ~F.col("changed")).alias("carried"), "n_events",
                 (F.col("n_events") + (F.col("n_events") > 0).cast("bigint") + F.col("reads")).alias("vec_reads"),
             )
         )
-        on = next_message(model, l, got.where(F.col("goes") | carried).select("v", "a", "m"), ["v"], "m_new")
+        handed = got.where("goes or carried")
         if l < model.k:
-            nxt = near(state.layers[l + 1], got.select("v"), n_touch).select("v", F.col("m").alias("m_old"))
-            frontier = on.join(nxt, "v", "left").select("v", "m_old", "m_new")
+            frontier = handed.select("v", F.when(F.col("deg_old").isNotNull(), F.col("z_old")).alias("m_old"), F.col("z_new").alias("m_new"), F.greatest("deg", "deg_old").alias("reach"))
             if prune == "message":
                 frontier = frontier.where("not (m_old <=> m_new)")
-            frontier = held(frontier, "frontier")
-            n_front = frontier.count()
+            n_front, reach = frontier.agg(F.count("*"), F.coalesce(F.sum("reach"), F.lit(0))).first()
         else:
-            out = held(on.select("v", F.col("m_new").alias("h")), "changed")
+            out = handed.select("v", F.col("z_new").alias("h"))
     trace = traces[0]
     for t in traces[1:]:
         trace = trace.unionByName(t)
     return Result(state, layers, out, trace, new_edges, removed, paths)
 
 
-def near(base: DataFrame, ids: DataFrame, rows: int) -> DataFrame:
+def near(base: DataFrame, ids: DataFrame, rows: int | None) -> DataFrame:
     """The stored rows of some vertices; the ids go to the rows while they are few."""
     return base.join(events.maybe_broadcast(ids, rows), "v", "left_semi")
 
 
+def few(delta: DataFrame, limit: int = 100_000) -> int | None:
+    """A bound of the rows of a change, if it is small; counted no further than that."""
+    n = delta.limit(limit + 1).count()
+    return n if n <= limit else None
+
+
 def refresh(state: State, delta: DataFrame) -> tuple[str, DataFrame]:
     """(strategy, (v, h) of all vertices): incremental, affected-area or full,
     whichever the cost rule expects to read least."""
@@ -249,16 +283,12 @@ def refresh(state: State, delta: DataFrame) -> tuple[str, DataFrame]:
     return how, overlay(state.out, khop.infer(state.graph, delta, state.model), "h")
 
 
-def delta_small(net: DataFrame, limit: int = events.BROADCAST_ROWS) -> bool:
-    """Whether the written change is small enough to broadcast, by a bounded count."""
-    return net.limit(limit // 2 + 1).count() <= limit // 2
-
-
 def _weighted(messages: DataFrame, shifted: DataFrame, old_deg: DataFrame) -> DataFrame:
     """Messages times the factor of their degree, before and after the change."""
     m = messages.join(shifted, "v", "left").join(old_deg, "v", "left")
     before, after = F.coalesce("n_old", "n", F.lit(0)), F.coalesce("n_new", "n", F.lit(0))
-    return m.select("v", scale(F.col("m_old"), degree_factor(before)).alias("m_old"), scale(F.col("m_new"), degree_factor(after)).alias("m_new"))
+    rest = [c for c in messages.columns if c == "reach"]
+    return m.select("v", scale(F.col("m_old"), degree_factor(before)).alias("m_old"), scale(F.col("m_new"), degree_factor(after)).alias("m_new"), *rest)
 
 
 def advance(result: Result) -> State:

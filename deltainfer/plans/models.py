@@ -12,6 +12,8 @@ from __future__ import annotations
 from collections.abc import Callable
 from dataclasses import dataclass, replace
 
+from pyspark.sql import functions as F
+
 MONOTONIC, ACCUMULATIVE = ("max", "min"), ("sum", "mean", "wsum")
 
 
@@ -36,7 +38,7 @@ class LayerSpec:
     self_weight: bool = False  # whether the own message enters the combination
     kind: str = "gcn"  # gcn, sage, gin, light
     eps: float = 0.0
-    norm: str | None = None  # None, "frozen", "exact"
+    norm: str | None = None  # None, or "frozen": by statistics the model carries
 
 
 @dataclass(frozen=True)
@@ -47,6 +49,7 @@ class ModelSpec:
     fn: str = "max"
     act: str = "relu"
     hooks: tuple = ()
+    stats: tuple = ()  # per layer (means, inverse deviations), see norm.freeze
 
     @property
     def k(self) -> int:
@@ -60,6 +63,10 @@ class ModelSpec:
             raise NotReversible(self.fn)
         if any(s.norm == "exact" for s in self.layers):
             raise NotLocal("exact normalisation needs all vertices; freeze its statistics")
+        if any(s.norm not in (None, "frozen") for s in self.layers):
+            raise ValueError(f"norm is one of {[s.norm for s in self.layers]}")
+        if any(s.norm and l >= len(self.stats) for l, s in enumerate(self.layers)):
+            raise ValueError("a normalised layer has no statistics yet: norm.freeze gives them")
         return self
 
 
@@ -75,14 +82,20 @@ def matrix(layer: int, which: int, rows: int, cols: int) -> list[list[float]]:
 @dataclass(frozen=True)
 class CustomEvent:
     """A user's own event type, apart from the native ones: *emit* makes events
-    (dst, payload) from a layer's changed messages, *reduce* groups them, *apply*
-    turns them into the vertices (v) that must be handed on."""
+    (dst, payload) from a layer's changed messages (v, m_old, m_new), *reduce* groups
+    them per target, *apply* turns them into (v, payload): the vertices that must be
+    handed on, and the vector that takes the place of their own message there."""
 
     emit: Callable
     reduce: Callable
     apply: Callable
 
 
+def normalized(model: ModelSpec) -> ModelSpec:
+    """The model with a normalisation after each layer, whose statistics are still open."""
+    return replace(model, name=f"{model.name}_norm", layers=tuple(replace(s, norm="frozen") for s in model.layers), stats=())
+
+
 def gcn(width: int = 8, agg: str = "max", k: int = 2, features: int = 8) -> ModelSpec:
     """Transform, aggregate, activate; no part of a vertex's own message."""
     return ModelSpec("gcn", features, tuple(LayerSpec(width, width) for _ in range(k)), agg).validate()
@@ -110,8 +123,8 @@ def sage_hooks() -> CustomEvent:
     whose message changed tells itself."""
     return CustomEvent(
         emit=lambda frontier, layer: frontier.selectExpr("v AS dst", "m_new AS payload"),
-        reduce=lambda events: events.groupBy("dst").agg({"payload": "first"}),
-        apply=lambda events, state, layer: events.selectExpr("dst AS v"),
+        reduce=lambda events: events.groupBy("dst").agg(F.max("payload").alias("payload")),  # one event a target
+        apply=lambda events, state, layer: events.selectExpr("dst AS v", "payload"),
     )
 
 

@@ -92,8 +92,9 @@ def _factor(n: str) -> str:
     return f"(floor(256.0::DOUBLE / sqrt(greatest(CAST({n} AS DOUBLE), 1.0))) / 256)"
 
 
-def inference(model: ModelSpec, vertices: str, edges: str, x: str, p: str, layer_edges: dict[int, str] | None = None) -> str:
-    """CTEs {p}m1, {p}a1, … ending in {p}out (v, ch, val); *edges* directed."""
+def inference(model: ModelSpec, vertices: str, edges: str, x: str, p: str, layer_edges: dict[int, str] | None = None, stats: str | None = None) -> str:
+    """CTEs {p}m1, {p}a1, … ending in {p}out (v, ch, val); *edges* directed. A
+    normalised layer takes its statistics from the inference *stats*, its own if None."""
     spec = model.layers[0]
     parts = [f"{p}m1 AS (" + (f"SELECT v, ch, {_floor('val')} AS val FROM ({_linear(x, 1, 0, model.features, spec.width)})" if spec.order == "transform_first" else f"SELECT * FROM {x}") + ")"]
     if model.fn == "wsum":
@@ -118,6 +119,11 @@ def inference(model: ModelSpec, vertices: str, edges: str, x: str, p: str, layer
             mixed = f"(SELECT v, ch, {_floor(f'own * {1 + spec.eps} + val')} AS val FROM {p}f{l})"
             inner = f"(SELECT v, ch, greatest({_floor('val')}, 0) AS val FROM ({_linear(mixed, l, 0, spec.width, spec.out)}))"
             h = f"SELECT v, ch, greatest({_floor('val')}, 0) AS val FROM ({_linear(inner, l, 1, spec.out, spec.out)})"
+        if spec.norm:
+            parts.append(f"{p}g{l} AS ({h})")
+            if stats is None:
+                parts.append(f"{p}st{l} AS (SELECT ch, floor(avg(val) * 256) / 256 AS mu, floor(65536.0::DOUBLE / sqrt(avg(val * val) - avg(val) * avg(val) + 1e-5)) / 65536 AS inv FROM {p}g{l} GROUP BY 1)")
+            h = f"SELECT g.v, g.ch, {_floor('(g.val - t.mu) * t.inv')} AS val FROM {p}g{l} g JOIN {stats or p}st{l} t ON t.ch = g.ch"
         parts.append(f"{p}h{l} AS ({h})")
         if l < model.k:
             nxt = model.layers[l]

@@ -93,7 +93,10 @@ def _(s, d):
     return delta_of(s, d, G)
 
 
-@query("scenarios")
+_SCENARIOS = [(k, size, seed) for k, (size, seed) in enumerate([(1, 0), (1, 1), (1, 2), (10, 0), (10, 1)])]
+
+
+@query("scenarios", f"WITH e0 AS ({oracle.EDGES[G]}) " + " UNION ALL ".join(f"SELECT {k} AS scenario_id, {size} AS size, src, dst, op FROM (WITH {oracle.delta(size, 1000 + seed)} SELECT * FROM d)" for k, size, seed in _SCENARIOS))
 def _(s, d):
     return dynamics.scenarios(graph_of(s, d, G).edges, {1: 3, 10: 2})
 
@@ -406,7 +409,10 @@ def _(s, d):
     return s.read.schema("v bigint, bucket int").parquet(f"{store.manifest()['parts'][0]}/layer1").groupBy("bucket").agg(F.count("*").alias("n"))
 
 
-@query("event_reduction")
+_SENT = "c AS (SELECT v, string_agg(CAST(val AS VARCHAR), ',' ORDER BY ch) AS vec FROM x GROUP BY 1), g AS (SELECT src, dst, op FROM d UNION ALL SELECT dst, src, op FROM d), s AS (SELECT g.dst, g.op, c.vec FROM g JOIN c ON c.v = g.src)"
+
+
+@query("event_reduction", _X + f", {_SENT} SELECT count(*) AS events, count(DISTINCT dst) AS targets, count(*) * 64 AS bytes_raw, (count(DISTINCT vec) FILTER (op = 'INS') + count(DISTINCT vec) FILTER (op = 'DEL')) * 64 + count(*) * 24 AS bytes_split FROM s")
 def _(s, d):
     from deltainfer.operators import events
     from deltainfer.plans import measure

@@ -93,6 +93,8 @@ def _models() -> None:
         register(f"{family}_khop", lambda s, d, m=model, g=g: long_form(khop.infer(graph_of(s, d, g), delta_of(s, d, g), m), "v", "h"), in_area)
     sql = oracle.query(oracle.recompute("order_part", SIZE["order_part"], GCN["max"]), OUT)
     register("gcn_fused", lambda s, d: long_form(fused.infer(new_graph(s, d, "order_part"), GCN["max"]), "v", "h"), sql)
+    for name, model, g in (("sage_fused", SAGE["mean"], "order_part"), ("gin_fused", GIN["max"], "dialog_chain"), ("light_fused", LIGHT, "order_part")):
+        register(name, lambda s, d, m=model, g=g: long_form(fused.infer(new_graph(s, d, g), m), "v", "h"), oracle.query(oracle.recompute(g, SIZE[g], model), OUT))
     for prune in ("off", "condition", "message"):
         register(f"gcn_max_prune_{prune}", lambda s, d, p=prune: long_form(result_of(s, d, "order_part", GCN["max"], prune=p).output(), "v", "h"), sql)
     register("gcn_max_recompute_only", lambda s, d: long_form(result_of(s, d, "order_part", GCN["max"], incremental=False).output(), "v", "h"), sql)
@@ -109,6 +111,12 @@ def _models() -> None:
     for g in ("customer_part", "supplier_part", "copurchase", "page_link", "geo_tree"):
         sql = oracle.query(oracle.recompute(g, SIZE[g], GCN["max"]), OUT)
         register(f"gcn_max_delta_{g}", lambda s, d, g=g: long_form(result_of(s, d, g, GCN["max"]).output(), "v", "h"), sql)
+    # published widths, on the graph whose SQL stays small
+    small = "dialog_chain"
+    for name, model in (("gcn256_max", models.gcn(256)), ("sage256_max", models.sage(256)), ("gin64_max", models.gin(64))):
+        sql = oracle.query(oracle.recompute(small, SIZE[small], model), OUT)
+        register(f"{name}_full", lambda s, d, m=model: long_form(full.infer(new_graph(s, d, small), m), "v", "h"), sql)
+        register(f"{name}_delta", lambda s, d, m=model: long_form(result_of(s, d, small, m).output(), "v", "h"), sql)
     both = oracle.both("order_part", SIZE["order_part"], GCN["max"])
     register(
         "gcn_changed_rows",
@@ -219,15 +227,21 @@ def _measures() -> None:
         ),
     )
 
+    sizes = (1, 10, 100, 1000, 10_000)
+
     def sweep(s, d):
         out = None
-        for size in (1, 10, 100):
+        for size in sizes:
             r = _once(s, ("sweep", d, size), lambda: engine.apply(state_of(s, d, g, m), delta_of(s, d, g, size), prune="message"))
             one = measure.visits(r).select(F.lit(size).alias("size"), "layer", "visited")
             out = one if out is None else out.unionByName(one)
         return out
 
-    register("delta_sweep_events", sweep)
+    def visited(size):
+        ctes = ",\n".join([oracle.both(g, size, m), oracle.conditions(m)])
+        return oracle.pinned(oracle.query(ctes, f"SELECT {size} AS size, CAST(layer AS INTEGER) AS layer, count(*) AS visited FROM cond GROUP BY layer"))
+
+    register("delta_sweep_events", sweep, " UNION ALL ".join(f"SELECT * FROM ({visited(size)})" for size in sizes))
 
     def exact(s, d):
         return measure.exactness(result_of(s, d, g, m).output(), full.infer(new_graph(s, d, g), m))
@@ -323,8 +337,23 @@ def _samples() -> None:
 
     register("sampled_delta_infer", refresh, oracle.query(infer, OUT))
     register("gcn_sampled", lambda s, d: long_form(sampled.infer(new_graph(s, d, g), m), "v", "h"), oracle.query(infer, OUT))
-    register("random_walks", lambda s, d: sampling.random_walk(graph_of(s, d, "dialog_chain").both(), 4, 2))
-    register("walk_neighbors", lambda s, d: sampling.walk_neighbors(graph_of(s, d, "dialog_chain").both(), 4, 4, 3))
+    def walks(length: int, n: int) -> str:
+        parts = [
+            f"e0 AS ({oracle.EDGES['dialog_chain']}), {oracle.directed('e0', 'b0')}", "num AS (SELECT src, dst, row_number() OVER (PARTITION BY src ORDER BY dst) - 1 AS i FROM (SELECT DISTINCT src, dst FROM b0))",
+            "cnt AS (SELECT src, count(*) AS n FROM num GROUP BY 1)", f"w0 AS (SELECT src AS start, CAST(k.k AS INTEGER) AS walk, 0 AS step, src AS v FROM cnt, range({n}) k(k))",
+        ]
+        for i in range(1, length + 1):
+            pick = f"((w.v % 1000003) * 31337 + w.walk * 7919 + (w.start % 1000003) * 17 + {i * 104729 + 1}) % c.n"
+            parts.append(f"w{i} AS (SELECT w.start, w.walk, {i} AS step, e.dst AS v FROM w{i - 1} w JOIN cnt c ON c.src = w.v JOIN num e ON e.src = w.v AND e.i = {pick})")
+        every = " UNION ALL ".join(f"SELECT * FROM w{i}" for i in range(length + 1))
+        return ",\n".join([*parts, f"walked AS ({every})"])
+
+    register("random_walks", lambda s, d: sampling.random_walk(graph_of(s, d, "dialog_chain").both(), 4, 2), oracle.query(walks(4, 2), "SELECT start, walk, step, v FROM walked"))
+    often = "seen AS (SELECT start, v, count(*) AS n FROM walked WHERE step > 0 AND v <> start GROUP BY 1, 2)"
+    register(
+        "walk_neighbors", lambda s, d: sampling.walk_neighbors(graph_of(s, d, "dialog_chain").both(), 4, 4, 3),
+        oracle.query(f"{walks(4, 4)}, {often}", "SELECT v AS src, start AS dst FROM seen QUALIFY row_number() OVER (PARTITION BY start ORDER BY n DESC, v) <= 3"),
+    )
 
 
 def _norms() -> None:
@@ -338,34 +367,49 @@ def _norms() -> None:
 
     register("norm_stats", stats, oracle.query(ctes, "SELECT ch, round(avg(val), 6) AS mu, round(var_pop(val), 6) AS var FROM oout GROUP BY 1"))
     percents = (1, 5, 20)
+    two = models.normalized(models.gcn(k=2))
 
-    def compare(s, d):
-        graph, whole = graph_of(s, d, g), state_of(s, d, g, m).out
-        fixed, _ = cut(norm.statistics(whole, 8), "stats")
-        out = None
+    def parts_of(s, d):
+        graph = graph_of(s, d, g)
+        yield 0, graph, _once(s, ("frozen", d, g), lambda: norm.freeze(graph, two))
         for p in percents:
             keep = graph.vertices.where(f"(v * 7919) % 100 >= {p}")
-            edges = graph.edges.where(f"(src * 7919) % 100 >= {p} and (dst * 7919) % 100 >= {p}")
-            h, _ = cut(full.infer(graphs.Graph(keep, edges), m), "h")
-            a, _ = norm.exact(h, 8)
-            b = norm.frozen(h, fixed)
-            gap = a.join(b.withColumnRenamed("h", "g"), "v").select(F.posexplode(F.zip_with("h", "g", lambda x, y: F.abs(x - y))).alias("ch", "e"))
-            one = gap.groupBy("ch").agg(F.round(F.max("e"), 5).alias("max_abs_diff")).select(F.lit(p).alias("pct"), "ch", "max_abs_diff")
-            out = one if out is None else out.unionByName(one)
+            part = graphs.Graph(keep, graph.edges.where(f"(src * 7919) % 100 >= {p} and (dst * 7919) % 100 >= {p}"))
+            yield p, part, norm.freeze(part, two)
+
+    def compare(s, d):
+        """Largest difference by channel between exact statistics and those of before,
+        where a share of the vertices has been removed, or added."""
+        (_, graph, whole), *rest = parts_of(s, d)
+        exact, _ = cut(full.infer(graph, whole), "h")
+        out = None
+        for p, part, own in rest:
+            for change, a, b in (("remove", full.infer(part, own), full.infer(part, whole)), ("add", exact, full.infer(graph, own))):
+                gap = a.join(b.withColumnRenamed("h", "g"), "v").select(F.posexplode(F.zip_with("h", "g", lambda x, y: F.abs(x - y))).alias("ch", "e"))
+                one = gap.groupBy("ch").agg(F.max("e").alias("max_abs_diff")).select(F.lit(change).alias("change"), F.lit(p).alias("pct"), "ch", "max_abs_diff")
+                out = one if out is None else out.unionByName(one)
         return out
 
-    parts, bodies = [], []
+    parts, bodies = [oracle.inference(two, "vs", "b0", "x", "w")], []
     for p in percents:
         parts += [
             f"v{p} AS (SELECT v FROM vs WHERE (v * 7919) % 100 >= {p})", f"k{p} AS (SELECT src, dst FROM b0 WHERE (src * 7919) % 100 >= {p} AND (dst * 7919) % 100 >= {p})",
-            oracle.features(f"v{p}", 8, f"x{p}"), oracle.inference(m, f"v{p}", f"k{p}", f"x{p}", f"p{p}"),
-            f"st{p} AS (SELECT ch, avg(val) AS mu, var_pop(val) AS va FROM p{p}out GROUP BY 1)",
+            oracle.features(f"v{p}", 8, f"x{p}"), oracle.inference(two, f"v{p}", f"k{p}", f"x{p}", f"e{p}"), oracle.inference(two, f"v{p}", f"k{p}", f"x{p}", f"f{p}", stats="w"),
+            oracle.inference(two, "vs", "b0", "x", f"a{p}", stats=f"e{p}"),
         ]
-        bodies.append(
-            f"SELECT {p} AS pct, h.ch, round(max(abs((h.val - e.mu) / sqrt(e.va + 1e-5) - (h.val - f.mu) / sqrt(f.va + 1e-5))), 5) AS max_abs_diff FROM p{p}out h JOIN st{p} e ON e.ch = h.ch JOIN fx f ON f.ch = h.ch GROUP BY h.ch"
-        )
-    fx = "fx AS (SELECT ch, avg(val) AS mu, var_pop(val) AS va FROM oout GROUP BY 1)"
-    register("norm_exact_vs_frozen", compare, oracle.query(",\n".join([ctes, fx, *parts]), " UNION ALL ".join(bodies)))
+        for change, one, other in (("remove", f"e{p}", f"f{p}"), ("add", "w", f"a{p}")):
+            bodies.append(f"SELECT '{change}' AS change, {p} AS pct, a.ch, max(abs(a.val - b.val)) AS max_abs_diff FROM {one}out a JOIN {other}out b ON b.v = a.v AND b.ch = a.ch GROUP BY a.ch")
+    register("norm_exact_vs_frozen", compare, oracle.query(",\n".join([ctes, *parts]), " UNION ALL ".join(bodies)))
+
+    # statistics of the old snapshot inside the layers, on the new one
+    og = "order_part"
+    trained = lambda s, d: _once(s, ("frozen", d, og), lambda: norm.freeze(graph_of(s, d, og), two))
+    ctes = ",\n".join([oracle.recompute(og, SIZE[og], two, new=False), oracle.inference(two, "vs", "b1", "x", "q", stats="n")])
+    late = OUT.replace("nout", "qout")
+    register("gcn_norm_full", lambda s, d: long_form(full.infer(new_graph(s, d, og), trained(s, d)), "v", "h"), oracle.query(ctes, late))
+    register("gcn_norm_delta", lambda s, d: long_form(result_of(s, d, og, trained(s, d)).output(), "v", "h"), oracle.query(ctes, late))
+    in_area = oracle.query(",\n".join([ctes, oracle.area(2)]), late.replace("SELECT v, ch, val", "SELECT q.v, q.ch, q.val") + " q JOIN area a ON a.v = q.v", True)
+    register("gcn_norm_khop", lambda s, d: long_form(khop.infer(graph_of(s, d, og), delta_of(s, d, og), trained(s, d)), "v", "h"), in_area)
     from deltainfer.plans import norm_experiment
 
     register("norm_accuracy", norm_experiment.query)

@@ -7,18 +7,21 @@ import tempfile
 import uuid
 import weakref
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, Observation, SparkSession
+from pyspark.sql import functions as F
 
 _HELD: list[tuple[weakref.ref, str]] = []
-
-
 _LOCAL: list[str] = []
+SMALL_BYTES = 16 << 20  # what a driver may hold of one intermediate table
 
 
 def root(spark: SparkSession) -> str:
-    """``spark.checkpoint.dir``; a local folder only where it is unset, as in tests."""
+    """``spark.checkpoint.dir``; a local folder only where it is unset and the
+    executors are threads of this process, as in tests."""
     found = spark.conf.get("spark.checkpoint.dir", None)
     if not found:
+        if not spark.sparkContext.master.startswith("local") or spark.sparkContext.master.startswith("local-cluster"):
+            raise RuntimeError("spark.checkpoint.dir must name a folder that all executors share")
         if not _LOCAL:
             _LOCAL.append("file://" + tempfile.mkdtemp(prefix="scratch-"))
         found = _LOCAL[0]
@@ -52,3 +55,16 @@ def cut(df: DataFrame, name: str, codec: str = "zstd") -> tuple[DataFrame, str]:
     df.write.option("compression", codec).parquet(path)
     _HELD.append((weakref.ref(spark), path))
     return spark.read.schema(df.schema).parquet(path), path
+
+
+def hold(df: DataFrame, name: str, most: int | None, row_bytes: int) -> tuple[DataFrame, int, str | None]:
+    """(table, rows, path): *df* computed once. Where *most* rows, a bound known
+    beforehand, fit in ``SMALL_BYTES``, the rows become a local relation, which
+    costs no files and is broadcast wherever it is joined; otherwise, or without a
+    bound, they are cut into the shared folder."""
+    if most is not None and most * row_bytes <= SMALL_BYTES:
+        rows = df.toArrow()
+        return df.sparkSession.createDataFrame(rows, df.schema), rows.num_rows, None
+    seen = Observation()
+    out, path = cut(df.observe(seen, F.count(F.lit(1)).alias("n")), name)
+    return out, seen.get["n"], path
