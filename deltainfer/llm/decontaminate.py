@@ -5,7 +5,7 @@ One pass over all documents counts, for each n-gram of the test items, how many
 documents hold it. Every n-gram that some document holds is a seed, however often
 it occurs, so neither a passage that leaked a thousand times nor one that leaked
 in edited form alone loses its seeds. A second pass looks up the seeds in whole
-texts; where enough of them lie near one diagonal, Smith-Waterman aligns the item
+texts; wherever one lies, or several near one diagonal, Smith-Waterman aligns the item
 with the words around and scores the alignment against a perfect copy, so edited
 and paraphrased copies are found. Common n-grams make many such places; a place
 whose words, in any order, are too few for the threshold is left unaligned, which
@@ -21,6 +21,7 @@ hits; only doc_id, text and item_id, text are read.
 
 from __future__ import annotations
 
+import re
 from collections.abc import Iterator
 
 import numpy as np
@@ -35,11 +36,16 @@ SEED = 3
 THRESHOLD = 0.4
 SLICE_WORDS = 500_000
 HITS = "doc_id long, item_id long, score double, matched int, start_word int, end_word int"
+_WORD = re.compile(r"[^\W_]+")
 _SEPARATE = bytes(c if c >= 128 or chr(c).isalnum() else 32 for c in range(256))
 
 
 def words(text: str | None) -> list[bytes]:
-    return (text or "").lower().encode("utf-8", "surrogatepass").translate(_SEPARATE).split()
+    """Runs of letters and digits; punctuation and blanks of any script separate."""
+    low = (text or "").lower()
+    if low.isascii():
+        return low.encode().translate(_SEPARATE).split()
+    return [w.encode("utf-8", "surrogatepass") for w in _WORD.findall(low)]
 
 
 class Items:
@@ -129,7 +135,6 @@ class Matcher:
         self.owner, self.at = items.owner[held][order], items.at[held][order]
         self.grams, first = np.unique(self.code, return_index=True)
         self.first = np.append(first, len(self.code))
-        self.seeds = np.bincount(self.owner, minlength=len(items.ids))
         self.bags = [np.unique(w, return_counts=True) for w in items.words]
 
     def most(self, k: int, text: np.ndarray) -> int:
@@ -157,12 +162,9 @@ class Matcher:
             start = end
             item = it.words[k]
             slack = max(4, len(item) // 4)
-            need = min(2, self.seeds[k])
             runs = np.split(d, np.flatnonzero(np.diff(d) > slack) + 1)
             best = None
             for r in runs:
-                if len(r) < need:
-                    continue
                 lo, hi = max(0, int(r[0]) - slack), min(len(w), int(r[-1]) + len(item) + slack)
                 if self.most(k, w[lo:hi]) / len(item) < self.threshold:
                     continue

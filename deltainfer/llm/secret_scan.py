@@ -4,7 +4,12 @@ Base rules find assignments of passwords and tokens, access keys and long
 hexadecimal runs. Beyond them, every other run of ``RUN`` key characters or more is
 judged by two first-order Markov models over characters: one of random strings,
 trained on the values the base rules found, and one of ordinary identifiers,
-trained on all runs outside base spans, digits included. A run is a secret when the
+trained on all runs of six characters and more outside base spans, digits included.
+Transitions to and from separators speak for neither. Copies of a run count once,
+and in the ordinary model a transition that a single run has counts as unseen, so a
+secret that no rule knows does not teach the model that it is ordinary; the random
+model expects any key character to a degree, as other secrets have other alphabets.
+A run is a secret when the
 log-likelihood ratio of its transitions, added up, exceeds the logarithm of how many
 times more ordinary runs than secrets there are, and ``MARGIN`` beyond: short runs
 must be far more random than long ones. The mean must exceed ``RATIO`` as well, so
@@ -34,9 +39,12 @@ ACCESS = r"AKIA[A-Z0-9]+"
 HEX = r"[0-9a-f]{16,}"
 RUN = 12
 RUNS = r"[A-Za-z0-9+/_=-]{%d,}" % RUN
+ORDINARY = r"[A-Za-z0-9+/_=-]{6,}"  # what the ordinary model learns from: words, numbers and dates too
 RATIO = 0.5
 MARGIN = 7.0  # about a thousand to one
 _SIDE = 96  # printable ASCII, from the space on
+_KEY = "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789+/_=-"  # what a run holds
+_EVEN = [(chr(32 + b) in _KEY) / len(_KEY) for b in range(_SIDE)]
 _SPAN = "array<struct<start:int,kind:int,end:int>>"
 KINDS = ["assign", "access", "hex", "model"]
 
@@ -90,27 +98,30 @@ def transition_counts(runs: DataFrame) -> DataFrame:
 def log_ratio(counts: list[tuple[bool, int, int]], smooth: float = 0.5) -> tuple[list[float], float] | None:
     """Log-likelihood ratio, random over ordinary, of every transition, and the
     logarithm of how many times more ordinary runs there are."""
-    models, runs = [], {}
+    models, runs = [], {r: k for r, p, k in counts if p < 0}
     for random in (True, False):
         n = [0.0] * (_SIDE * _SIDE)
         for r, p, k in counts:
             if r == random and p >= 0:
-                n[p] += k
-            elif r == random:
-                runs[r] = k
-        if not any(n):
+                n[p] += k if random else k - 1
+        if random not in runs:
             return None
         # the next character falls back on how often it occurs at all
-        seen = [smooth + sum(n[a * _SIDE + b] for a in range(_SIDE)) for b in range(_SIDE)]
-        total = sum(seen)
+        seen = [sum(n[a * _SIDE + b] for a in range(_SIDE)) for b in range(_SIDE)]
+        total = sum(seen) + smooth * _SIDE
+        back = [(x + smooth) / total for x in seen]
+        if random:
+            back = [(x + y) / 2 for x, y in zip(back, _EVEN)]
         models.append(
             [
-                math.log((n[a * _SIDE + b] + 8 * seen[b] / total) / (sum(n[a * _SIDE : (a + 1) * _SIDE]) + 8))
+                math.log((n[a * _SIDE + b] + 8 * back[b]) / (sum(n[a * _SIDE : (a + 1) * _SIDE]) + 8))
                 for a in range(_SIDE)
                 for b in range(_SIDE)
             ]
         )
-    return [round(x - y, 4) for x, y in zip(*models)], math.log(max(1.0, runs[False] / runs[True]))
+    mark = [chr(32 + b) in "+/_=-" for b in range(_SIDE)]  # these part words, numbers and keys alike
+    ratio = [0.0 if mark[i // _SIDE] or mark[i % _SIDE] else round(x - y, 4) for i, (x, y) in enumerate(zip(*models))]
+    return ratio, math.log(max(1.0, runs[False] / runs[True]))
 
 
 def _rewritten(text: Column, spans: Column, put) -> Column:
@@ -132,14 +143,14 @@ def clear(text: Column, base: Column) -> Column:
 
 
 def train(marked: DataFrame) -> tuple[list[float], float] | None:
-    """Both models from *marked* (t, base): all runs of all documents count."""
+    """Both models from *marked* (t, base): the distinct runs of all documents."""
     span_text = F.transform(F.filter("base", lambda s: s["kind"] != 0), lambda s: F.substring(F.col("t"), s["start"] + 1, s["end"] - s["start"]))
     values = F.transform(F.filter("base", lambda s: s["kind"] == 0), lambda s: _value(F.substring(F.col("t"), s["start"] + 1, s["end"] - s["start"])))
     kinds = F.concat(
         F.transform(F.when(F.size("base") > 0, F.concat(span_text, values)).otherwise(F.array().cast("array<string>")), lambda r: F.struct(r.alias("run"), F.lit(True).alias("random"))),
-        F.transform(F.regexp_extract_all(clear(F.col("t"), F.col("base")), F.lit(RUNS), F.lit(0)), lambda r: F.struct(r.alias("run"), F.lit(False).alias("random"))),
+        F.transform(F.regexp_extract_all(clear(F.col("t"), F.col("base")), F.lit(ORDINARY), F.lit(0)), lambda r: F.struct(r.alias("run"), F.lit(False).alias("random"))),
     )
-    runs = marked.select(F.explode(kinds).alias("r")).select("r.run", "r.random")
+    runs = marked.select(F.explode(kinds).alias("r")).select("r.run", "r.random").distinct()
     got = transition_counts(runs).collect()  # at most 2 * 96 * 96 rows
     return log_ratio([(r["random"], r["pair"], r["n"]) for r in got])
 

@@ -25,7 +25,7 @@ def test_contexts_against_counting():
     rows = rng.integers(0, 50, 40)
     acc = np.zeros((quality.WORDS + 1, quality.WIDTH), np.int64)
     quality.add_contexts(rows, index, acc)
-    want = np.zeros_like(acc)
+    want = np.zeros(acc.shape)
     for i in range(40):
         for j in range(max(0, i - 2), min(40, i + 3)):
             if i != j:

@@ -88,3 +88,29 @@ def test_unaligned_places_hold_no_copy():
         m = D.Matcher(items, np.ones(len(items.code), bool), 0.4)
         text = items.number(" ".join(words[1]))
         assert D.align(items.words[0], text)[0] <= 2 * m.most(0, text)
+
+
+def test_recall_over_edit_rates():
+    """Share of edited copies found, by the share of words replaced at random; clean texts stay."""
+    rng = random.Random(6)
+    vocab = [f"w{i}" for i in range(4000)]
+    items = [(k, " ".join(rng.choice(vocab) for _ in range(40))) for k in range(60)]
+    held = D.Items(items)
+    m = D.Matcher(held, np.ones(len(held.code), bool), D.THRESHOLD)
+    least = {0.0: 1.0, 0.1: 1.0, 0.2: 1.0, 0.3: 0.95, 0.4: 0.5}
+    for rate, want in least.items():
+        found = 0
+        for k, t in items:
+            copy = [rng.choice(vocab) if rng.random() < rate else w for w in t.split()]
+            around = [rng.choice(vocab) for _ in range(100)]
+            found += k in {h[0] for h in m.hits(" ".join(around[:50] + copy + around[50:]))}
+        assert found / len(items) >= want, (rate, found)
+    assert not any(list(m.hits(" ".join(rng.choice(vocab) for _ in range(150)))) for _ in range(60))
+
+
+def test_one_seed_is_enough():
+    item = " ".join(f"a{i}" for i in range(9))
+    held = D.Items([(1, item)])
+    m = D.Matcher(held, np.ones(len(held.code), bool), 0.4)
+    assert [h[0] for h in m.hits("x a0 y a2 a3 a4 z a6 a7 u")] == [1]  # one intact 3-gram
+    assert D.words("«Élan» d’été — naïve_x") == [w.encode() for w in ("élan", "d", "été", "naïve", "x")] and D.words("A_b-C") == [b"a", b"b", b"c"]
