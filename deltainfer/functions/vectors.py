@@ -23,10 +23,9 @@ def grid_vector(v: Column) -> Column:
 
 
 def reduce_vectors(col: str, width: int, fn: str) -> Column:
-    """Element-wise max, min or sum of a group's vectors; NULL for none."""
-    agg = {"max": F.max, "min": F.min, "sum": F.sum}[fn]
-    parts = F.array(*[agg(F.get(F.col(col), F.lit(i))) for i in range(width)])  # beyond the end of a last block: NULL
-    return F.when(F.count(F.col(col)) > 0, parts)
+    """Element-wise max, min or sum of a group's vectors; NULL for none. Beyond the
+    end of a last block a channel is NULL."""
+    return F.expr(f"CASE WHEN count({col}) > 0 THEN array({', '.join(f'{fn}(get({col}, {i}))' for i in range(width))}) END")
 
 
 BLOCK = 32  # channels that one aggregation holds as columns of generated code
@@ -54,6 +53,11 @@ def extreme(a: Column, b: Column, fn: str) -> Column:
     return F.coalesce(F.zip_with(a, b, lambda x, y: pick(x, y)), a, b)
 
 
+def extreme_sql(a: str, b: str, fn: str) -> str:
+    pick = "greatest" if fn == "max" else "least"
+    return f"coalesce(zip_with({a}, {b}, (p, q) -> {pick}(p, q)), {a}, {b})"
+
+
 def add(a: Column, b: Column) -> Column:
     return F.coalesce(F.zip_with(a, b, lambda x, y: x + y), a, b)
 
@@ -70,27 +74,22 @@ def fill(a: Column, width: int, value: float = 0.0) -> Column:
     return F.coalesce(a, F.array(*[F.lit(value)] * width))
 
 
-def linear(v: Column, weights: list[list[float]]) -> list[Column]:
-    """Unrolled vector times matrix; weights[i][j] from channel i to channel j."""
-    out = []
-    for j in range(len(weights[0])):
-        terms = [v[i] * F.lit(weights[i][j]) for i in range(len(weights)) if weights[i][j]]
-        total = terms[0] if terms else F.lit(0.0)
-        for t in terms[1:]:
-            total = total + t
-        out.append(total)
-    return out
+def on_grid(x: str) -> str:
+    return f"(floor(({x}) * {GRID}D) / {GRID}D)"
+
+
+def linear(name: str, weights: list[list[float]]) -> list[str]:
+    """Unrolled vector times matrix; weights[i][j] from channel i to channel j. As SQL,
+    which is one call to the planner however many terms there are."""
+    return [" + ".join(f"{name}[{i}] * {row[j]}D" for i, row in enumerate(weights) if row[j]) or "0.0D" for j in range(len(weights[0]))]
 
 
-def dots(v: Column, weights: list[list[float]]) -> list[Column]:
+def dots(name: str, weights: list[list[float]]) -> list[str]:
     """The same product with one compact expression per output channel: for
     steps that follow each other without an exchange, where unrolled sums would
     be substituted into one another."""
-    out = []
-    for j in range(len(weights[0])):
-        w = F.array(*[F.lit(row[j]) for row in weights])
-        out.append(F.aggregate(F.zip_with(v, w, lambda x, y: x * y), F.lit(0.0), lambda s, x: s + x))
-    return out
+    cols = [", ".join(f"{row[j]}D" for row in weights) for j in range(len(weights[0]))]
+    return [f"aggregate(zip_with({name}, array({c}), (p, q) -> p * q), 0.0D, (t, p) -> t + p)" for c in cols]
 
 
 def long_form(df: DataFrame, key: str, vec: str) -> DataFrame:

@@ -11,7 +11,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from deltainfer.functions.vectors import grouped, subtract
+from deltainfer.functions.vectors import grouped
 
 BROADCAST_BYTES = 64 << 20
 
@@ -31,12 +31,11 @@ def from_edges(delta: DataFrame, messages: DataFrame, monotonic: bool) -> DataFr
     """Events of changed edges. *delta* is directed (src, dst, op); *messages*
     holds (v, m_old, m_new) of its sources. A deletion cancels the old message,
     an insertion brings the current one."""
-    d = delta.join(messages, delta.src == messages.v)
-    gone, come = F.col("op") == "DEL", F.col("op") == "INS"
+    d = delta.join(messages.withColumnRenamed("v", "src"), "src")
+    ddeg = "IF(op = 'DEL', -1, 1) AS ddeg"
     if monotonic:
-        return d.select("dst", F.when(gone, F.col("m_old")).alias("del"), F.when(come, F.col("m_new")).alias("add"), F.when(gone, -1).otherwise(1).alias("ddeg"))
-    minus = F.transform("m_old", lambda x: -x)
-    return d.select("dst", F.when(gone, minus).otherwise(F.col("m_new")).alias("vec"), F.when(gone, -1).otherwise(1).alias("ddeg"))
+        return d.selectExpr("dst", "CASE WHEN op = 'DEL' THEN m_old END AS del", "CASE WHEN op = 'INS' THEN m_new END AS add", ddeg)
+    return d.selectExpr("dst", "CASE WHEN op = 'DEL' THEN transform(m_old, p -> -p) ELSE m_new END AS vec", ddeg)
 
 
 def drop_changed_edges(out_edges: DataFrame, delta: DataFrame) -> DataFrame:
@@ -46,29 +45,29 @@ def drop_changed_edges(out_edges: DataFrame, delta: DataFrame) -> DataFrame:
     return out_edges.join(delta.where("op = 'DEL'").select("src", "dst"), ["src", "dst"], "left_anti")
 
 
-def from_vertices(frontier: DataFrame, out_edges: DataFrame, delta: DataFrame, monotonic: bool, rows: int | None, each: int = 64) -> DataFrame:
-    """Events of changed messages (v, m_old, m_new) along surviving edges."""
-    near = out_edges.join(maybe_broadcast(frontier.where("m_old is not null"), rows, each), out_edges.src == frontier.v)
-    near = drop_changed_edges(near.select("src", "dst", "m_old", "m_new"), delta)
+def from_vertices(near: DataFrame, delta: DataFrame, monotonic: bool) -> DataFrame:
+    """Events of changed messages along surviving edges: *near* holds the out-edges
+    of the changed vertices with (m_old, m_new)."""
+    near = drop_changed_edges(near.where("m_old is not null"), delta)
     if monotonic:
-        return near.select("dst", F.col("m_old").alias("del"), F.col("m_new").alias("add"), F.lit(0).alias("ddeg"))
-    return near.select("dst", subtract(F.col("m_new"), F.col("m_old")).alias("vec"), F.lit(0).alias("ddeg"))
+        return near.selectExpr("dst", "m_old AS del", "m_new AS add", "0 AS ddeg")
+    return near.selectExpr("dst", "zip_with(m_new, m_old, (p, q) -> p - q) AS vec", "0 AS ddeg")
 
 
 def no_events(vertices: DataFrame, monotonic: bool) -> DataFrame:
     """Rows of vertices (v) that have no event, beside those that have: what
     changed of their own travels with them."""
-    none = F.lit(None).cast("array<double>")
-    vecs = (none.alias("del"), none.alias("add")) if monotonic else (none.alias("vec"),)
-    return vertices.select(F.col("v").alias("dst"), *vecs, F.lit(None).cast("int").alias("ddeg"))
+    none = "CAST(NULL AS ARRAY<DOUBLE>)"
+    vecs = [f"{none} AS del", f"{none} AS add"] if monotonic else [f"{none} AS vec"]
+    return vertices.selectExpr("v AS dst", *vecs, "CAST(NULL AS INT) AS ddeg")
 
 
 def group(events: DataFrame, fn: str, width: int) -> DataFrame:
     """One row per target: reduced vectors, change of degree, number of events."""
     if "ddeg" in events.columns:
-        counts = [F.coalesce(F.sum("ddeg"), F.lit(0)).cast("bigint").alias("ddeg"), F.count("ddeg").alias("n_events")]
+        counts = [F.expr("CAST(coalesce(sum(ddeg), 0) AS BIGINT) AS ddeg"), F.expr("count(ddeg) AS n_events")]
     else:
-        counts = [F.count("*").alias("n_events")]
+        counts = [F.expr("count(1) AS n_events")]
     vecs = ["del", "add"] if fn in ("max", "min") else ["vec"]
     return grouped(events, "dst", vecs, width, fn if fn in ("max", "min") else "sum", counts)
 

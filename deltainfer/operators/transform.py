@@ -9,7 +9,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from deltainfer.functions.vectors import dots, fill, grid, linear
+from deltainfer.functions.vectors import dots, fill, linear, on_grid
 from deltainfer.plans.models import ModelSpec, matrix
 
 UNROLL = 16
@@ -24,36 +24,44 @@ def act(x: Column, name: str) -> Column:
     return F.tanh(x) if name == "tanh" else x
 
 
+def _act(x: str, name: str) -> str:
+    return {"relu": f"greatest({x}, 0.0D)", "leaky": f"CASE WHEN {x} > 0 THEN {x} ELSE {x} / 16 END", "tanh": f"tanh({x})", "identity": x}[name]
+
+
 def _hidden(model: ModelSpec, l: int, rows: DataFrame, keep: list[str]) -> DataFrame:
     """Adds _h, the hidden state after layer *l* (from 1), to rows (…, _a, _m)."""
     rows = _combined(model, l, rows, keep)
     if not model.layers[l - 1].norm:
         return rows
-    mu, inv = (F.array(*[F.lit(x) for x in part]) for part in model.stats[l - 1])
-    return rows.select(*keep, F.zip_with(F.zip_with("_h", mu, lambda x, m: x - m), inv, lambda x, i: grid(x * i)).alias("_h"))
+    mu, inv = (f"array({', '.join(f'{x}D' for x in part)})" for part in model.stats[l - 1])
+    scaled = on_grid("p * q")
+    return _pinned(rows, "_h", f"zip_with(zip_with(_h, {mu}, (p, q) -> p - q), {inv}, (p, q) -> {scaled})", keep)
 
 
 def _combined(model: ModelSpec, l: int, rows: DataFrame, keep: list[str]) -> DataFrame:
     """The hidden state before any normalisation. Each dense step is a projection of
     its own, so that no expression is repeated inside another."""
-    spec, a, own = model.layers[l - 1], F.col("_a"), F.col("_m")
+    spec = model.layers[l - 1]
     if spec.kind == "gcn":
-        return rows.select(*keep, F.transform(a, lambda x: act(x, model.act)).alias("_h"))
+        return _pinned(rows, "_h", f"transform(_a, p -> {_act('p', model.act)})", keep)
     if spec.kind == "light":
-        return rows.select(*keep, a.alias("_h"))
+        return _pinned(rows, "_h", "_a", keep)
     if spec.kind == "sage":
-        near = linear(a, matrix(l, 0, spec.width, spec.out))
-        self_part = linear(own, matrix(l, 1, spec.width, spec.out))
-        return rows.select(*keep, F.array(*[act(grid(x + y), model.act) for x, y in zip(near, self_part)]).alias("_h"))
-    rows = rows.select(*keep, F.zip_with(own, a, lambda m, x: grid(m * (1 + spec.eps) + x)).alias("_x"))
+        both = zip(linear("_a", matrix(l, 0, spec.width, spec.out)), linear("_m", matrix(l, 1, spec.width, spec.out)))
+        return _pinned(rows, "_h", _array([_act(on_grid(f"{x} + {y}"), model.act) for x, y in both]), keep)
+    mixed = on_grid(f"p * {1 + spec.eps}D + q")
+    rows = _pinned(rows, "_x", f"zip_with(_m, _a, (p, q) -> {mixed})", keep)
     for which, size in ((0, spec.width), (1, spec.out)):
-        cols = [act(grid(x), model.act) for x in dots(F.col("_x"), matrix(l, which, size, spec.out))]
-        rows = rows.select(*keep, F.array(*cols).alias("_x"))
+        rows = _pinned(rows, "_x", _array([_act(on_grid(x), model.act) for x in dots("_x", matrix(l, which, size, spec.out))]), keep)
     return rows.withColumnRenamed("_x", "_h")
 
 
-def _pinned(df: DataFrame, out: str, cols: list[Column], keep: list[str]) -> DataFrame:
-    return df.select(*keep, F.array(*cols).alias(out))
+def _array(cols: list[str]) -> str:
+    return f"array({', '.join(cols)})"
+
+
+def _pinned(df: DataFrame, out: str, sql: str, keep: list[str]) -> DataFrame:
+    return df.selectExpr(*keep, f"{sql} AS {out}")
 
 
 def first_message(model: ModelSpec, x: DataFrame) -> DataFrame:
@@ -63,7 +71,7 @@ def first_message(model: ModelSpec, x: DataFrame) -> DataFrame:
         return x.select("v", F.col("x").alias("m"))
     if spec.width > UNROLL or model.features > UNROLL:
         return _arrow(x.select("v", F.col("x").alias("a")), [("linear", matrix(1, 0, model.features, spec.width))], "m", ["v"])
-    return _pinned(x, "m", [grid(c) for c in linear(F.col("x"), matrix(1, 0, model.features, spec.width))], ["v"])
+    return _pinned(x, "m", _array([on_grid(c) for c in linear("x", matrix(1, 0, model.features, spec.width))]), ["v"])
 
 
 def next_message(model: ModelSpec, l: int, rows: DataFrame, keep: list[str], out: str = "z") -> DataFrame:
@@ -73,12 +81,13 @@ def next_message(model: ModelSpec, l: int, rows: DataFrame, keep: list[str], out
     last = l == model.k
     if max(spec.width, spec.out) > UNROLL:
         return _wide(model, l, rows, keep, out)
-    rows = rows.select(*keep, fill(F.col("a"), spec.width).alias("_a"), F.col("m").alias("_m"))
+    none = ", ".join(["0.0D"] * spec.width)
+    rows = rows.selectExpr(*keep, f"coalesce(a, array({none})) AS _a", "m AS _m")
     rows = _hidden(model, l, rows, keep)
     if last or model.layers[l].order == "aggregate_first":
         return rows.select(*keep, F.col("_h").alias(out))
     nxt = model.layers[l]
-    return _pinned(rows, out, [grid(c) for c in linear(F.col("_h"), matrix(l + 1, 0, spec.out, nxt.width))], keep)
+    return _pinned(rows, out, _array([on_grid(c) for c in linear("_h", matrix(l + 1, 0, spec.out, nxt.width))]), keep)
 
 
 def _wide(model: ModelSpec, l: int, rows: DataFrame, keep: list[str], out: str) -> DataFrame:

@@ -30,8 +30,8 @@ def extremes(spark: SparkSession, fn: str = "max") -> DataFrame:
     turn = lambda v: v if v is None or fn == "max" else [-x for x in v]
     rows = [(i, turn(OLD), turn(d), turn(a), turn(t)) for i, d, a, t in CASES]
     df = spark.createDataFrame(rows, "case_id int, old array<double>, del array<double>, add array<double>, again array<double>")
-    cond = monotone.classify(F.col("old"), F.col("del"), F.col("add"), fn)
-    new = monotone.update(F.col("old"), F.col("add"), F.col("condition"), F.col("again"), fn)
+    cond = monotone.classify("old", "del", "add", fn)
+    new = monotone.update("old", "add", "condition", "again", fn)
     return df.withColumn("condition", cond).select("case_id", "condition", F.posexplode(new).alias("ch", "val"))
 
 

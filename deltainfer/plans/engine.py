@@ -26,9 +26,10 @@ from deltainfer.operators.transform import first_message, next_message
 from deltainfer.plans.full import State
 from deltainfer.plans.models import MONOTONIC
 from deltainfer.sources.dynamics import apply_delta
-from deltainfer.sources.graphs import both_ways, degrees
-from deltainfer.sources.scratch import SMALL_BYTES, cut, hold, remove
+from deltainfer.sources.graphs import both_ways, degrees, edges_at
+from deltainfer.sources.scratch import Held, cut, fits, hold, hold_few, remove
 
+FEW = 100_000  # changed edges that the driver may read
 PRUNE = ("off", "condition", "value", "message")
 TRACE = "layer int, v bigint, condition string, changed boolean, carried boolean, n_events bigint, vec_reads bigint"
 
@@ -44,6 +45,7 @@ class Result:
     edges: DataFrame  # the new canonical edges
     removed: DataFrame | None = None
     paths: list[str] = field(default_factory=list)
+    net: DataFrame | None = None  # the net change of the edges
 
     def output(self) -> DataFrame:
         """(v, h) of every vertex after the change."""
@@ -99,35 +101,47 @@ def apply(
     mono, spark = model.fn in MONOTONIC, state.out.sparkSession
     paths: list[str] = []
 
-    def held(df: DataFrame, name: str, most: int | None, vectors: int = 0, width: int = 0) -> tuple[DataFrame, int]:
-        df, n, path = hold(df, name, most, events.row_bytes(vectors, width))
-        if path:
-            paths.append(path)
-        return df, n
+    def held(df: DataFrame, name: str, most: int | None, vectors: int = 0, width: int = 0) -> Held:
+        h = hold(df, name, most, events.row_bytes(vectors, width))
+        if h.path:
+            paths.append(h.path)
+        return h
 
-    net, n_net = held(delta.select("src", "dst", "op"), "net", few(delta))
     two_way = lambda e: e if graph.directed else both_ways(e)
+    change = hold_few(delta.select("src", "dst", "op"), "net", FEW, 64)
+    net, n_net = change.df, change.rows
     new_edges = apply_delta(graph.edges, net)
     changes = layer_delta or dict.fromkeys(state.layers, two_way(net))
     # a change of the samples may be larger than the change of the graph
     n_change = None if layer_delta else n_net if graph.directed else 2 * n_net
-    ends = changes[1].select(F.col("src").alias("v"))
-    for l in range(2, model.k + 1) if layer_delta else ():
-        ends = ends.union(changes[l].select("src"))
-    ends, n_ends = held(ends.distinct(), "ends", n_change)
+    ends = net.select(F.explode(F.array("src", "dst")).alias("v"))
+    for d in layer_delta.values() if layer_delta else ():
+        ends = ends.union(d.select("src"))
+    n_ends = None if layer_delta else 2 * n_net
+    if n_ends is None or not fits(n_ends, 64):
+        h = held(ends.distinct(), "ends", None)
+        ends, n_ends = h.df, h.rows
     stored = None
     for l, base in state.layers.items():
-        one = near(base, ends, n_ends).select(F.lit(l).alias("layer"), "v", "m")
+        one = near(base, ends, n_ends).selectExpr(f"{l} AS layer", "v", "m")
         stored = one if stored is None else stored.unionByName(one)
-    stored, _ = held(stored, "stored", model.k * n_ends, 1, max(s.width for s in model.layers))
+    kept = held(stored, "stored", model.k * n_ends, 1, max(s.width for s in model.layers))
+    stored, unknown = kept.df, None
+    if change.table is not None and kept.table is not None:
+        # ends without a stored row are blank until something reaches them
+        known = set(kept.table["v"].to_pylist())
+        blank = {v for c in ("src", "dst") for v in change.table[c].to_pylist()} - known
+        unknown = spark.createDataFrame([(v,) for v in blank], "v bigint") if blank else None
     weighted = model.fn == "wsum"
     if weighted:
         # a degree change alters the weight of a vertex's message in every layer
         net_deg = changes[1].groupBy(F.col("src").alias("v")).agg(F.sum(F.when(F.col("op") == "INS", 1).otherwise(-1)).alias("dd"))
         old_deg = degrees(graph.both(), "src") if graph.directed else state.layers[1].select("v", F.col("deg").alias("n"))
         had = near(old_deg, ends, n_ends)
-        shifted = net_deg.where("dd <> 0").join(had, "v", "left").select("v", F.coalesce("n", F.lit(0)).alias("n_old"), (F.coalesce("n", F.lit(0)) + F.col("dd")).alias("n_new"))
-        shifted, n_shifted = held(shifted, "shifted", n_ends)
+        shifted = net_deg.where("dd <> 0").join(had, "v", "left").select("v", F.coalesce("n", F.lit(0)).alias("n_old"), (F.coalesce("n", F.lit(0)) + F.col("dd")).alias("n_new"), F.lit(True).alias("all"))
+        h = held(shifted, "shifted", n_ends)
+        shifted, n_shifted = h.df.drop("all"), h.rows
+        shifted_reach = h.sums("all", "n_old")[1]
 
     # the frontier of layer 1: changed features and new vertices
     frontier = spark.createDataFrame([], "v bigint, m_old array<double>, m_new array<double>, reach bigint")
@@ -140,121 +154,132 @@ def apply(
         fresh = first_message(model, inserted).select("v", F.lit(None).cast("array<double>").alias("m_old"), F.col("m").alias("m_new"), F.lit(0).cast("bigint").alias("reach"))
         frontier = frontier.unionByName(fresh)
     if updated is not None or inserted is not None:
-        frontier, n_front = held(frontier, "frontier", None)
-        reach = None
+        h = held(frontier, "frontier", None)
+        frontier, n_front, reach = h.df, h.rows, None
     has_self = [s.self_weight for s in model.layers]
     layers: dict[int, DataFrame] = {}
     traces: list[DataFrame] = []
 
     for l in range(1, model.k + 1):
         width, base, d = model.layers[l - 1].width, state.layers[l], changes[l]
-        old_adj = layer_edges[l] if layer_edges else graph.both()
-        hit = frontier.select("v", "m_new", F.lit(True).alias("hit"))
-        now = F.when(F.col("hit"), F.col("m_new")).otherwise(F.col("m"))
-        at_layer = stored.where(F.col("layer") == l).select("v", "m")
-        msgs = ends.join(at_layer, "v", "left").join(hit, "v", "left").select("v", F.col("m").alias("m_old"), now.alias("m_new"))
-        front, n_from = frontier, n_front
+        each = events.row_bytes(2, width)
+        adj, one_way = (layer_edges[l], True) if layer_edges else (graph.edges, graph.directed)
+        at_layer = stored.where(f"layer = {l}").select("v", "m")
+        front, n_from, msgs = frontier, n_front, at_layer.selectExpr("v", "m AS m_old", "m AS m_new")
+        now = "CASE WHEN hit THEN m_new ELSE m END AS m_new"
+        if n_front:
+            hit = events.maybe_broadcast(frontier.selectExpr("v", "m_new", "true AS hit"), n_front, each)
+            msgs = at_layer.join(hit, "v", "left").selectExpr("v", "m AS m_old", now)
+            if inserted is not None:
+                msgs = msgs.unionByName(frontier.where("m_old is null").select("v", "m_old", "m_new"))
         if weighted:
-            moved = shifted.join(at_layer, "v").join(hit, "v", "left").select("v", F.col("m").alias("m_old"), now.alias("m_new"), F.greatest("n_old", "n_new").alias("reach"))
+            hit = frontier.selectExpr("v", "m_new", "true AS hit")
+            moved = shifted.join(at_layer, "v").join(hit, "v", "left").selectExpr("v", "m AS m_old", now, "greatest(n_old, n_new) AS reach")
             front, n_from = frontier.join(shifted, "v", "left_anti").unionByName(moved), n_front + n_shifted
             at = near(old_deg, front.select("v").union(ends), n_from + n_ends)
             front, msgs = (_weighted(x, shifted, at) for x in (front, msgs))
         ev, most = events.from_edges(d, msgs, mono), n_change
         if n_from:
-            out_edges = old_adj
+            out_edges = edges_at(adj, one_way, events.maybe_broadcast(front.select("v", "m_old", "m_new"), n_from, each), "src")
             if skip_changed == "vertex":
-                out_edges = out_edges.join(ends, out_edges.src == ends.v, "left_anti")
-            ev = ev.unionByName(events.from_vertices(front, out_edges, d, mono, n_from, events.row_bytes(2, width)))
-            if weighted and reach is not None and n_shifted:
-                reach += shifted.agg(F.sum("n_old")).first()[0]
-            most = None if reach is None or most is None or graph.directed or layer_edges else most + reach + n_front
+                out_edges = out_edges.join(ends.withColumnRenamed("v", "src"), "src", "left_anti")
+            ev = ev.unionByName(events.from_vertices(out_edges, d, mono))
+            bound = None if reach is None or most is None or one_way else most + reach + n_front
+            most = bound if bound is None or not weighted else bound + shifted_reach
         if n_front:
             ev = ev.unionByName(events.no_events(frontier, mono))
-        grouped, n_touch = held(events.group(ev, model.fn, width), f"targets{l}", most, 2, width)
-        # only touched rows of the stored layer leave its scan
-        old = near(base, grouped.select("v"), n_touch).select("v", F.col("m").alias("m_base"), F.col("s").alias("s_old"), F.col("deg").alias("deg_old"), F.col("a").alias("a_old"))
-        old, _ = held(old, f"kept{l}", n_touch, 3, width)
-        side = frontier.select("v", "m_new", F.lit(True).alias("own"), F.col("m_old").isNull().alias("fresh"))
-        rows = grouped.join(old, "v", "left").join(side, "v", "left")
+        grouped = events.group(ev, model.fn, width)
+        if fits(most, events.row_bytes(8, width)):
+            # the events are few by their bound: they go to the stored rows, in one job
+            n_touch, whole = most, _stored(base)
+            if unknown is not None or inserted is not None:
+                blank = frontier.where("m_old is null").select("v")
+                blank = (blank if unknown is None else blank.union(unknown)).distinct()
+                whole = whole.unionByName(blank, allowMissingColumns=True)
+            rows = whole.join(F.broadcast(grouped), "v")
+        else:
+            h = held(grouped, f"targets{l}", None)
+            grouped, n_touch = h.df, h.rows
+            rows = grouped.join(_stored(near(base, grouped.select("v"), n_touch)), "v", "left")
+        if n_front:
+            side = frontier.selectExpr("v", "m_new", "true AS own", "m_old IS NULL AS fresh")
+            rows = rows.join(events.maybe_broadcast(side, n_front, each), "v", "left")
+        else:
+            rows = rows.selectExpr("*", "CAST(NULL AS ARRAY<DOUBLE>) AS m_new", "false AS own", "false AS fresh")
         if removed is not None:
             rows = rows.join(removed, "v", "left_anti")
-        event = F.col("n_events") > 0
-        deg = F.coalesce("deg_old", F.lit(0)) + F.col("ddeg")
+        event = "n_events > 0"
         if mono:
-            cond = monotone.classify(F.col("a_old"), F.col("del"), F.col("add"), model.fn) if incremental else F.lit(monotone.EXPOSED)
-            rows = rows.withColumn("deg", deg.cast("bigint")).withColumn("condition", F.when(event, cond))
-            if n_touch * events.row_bytes(6, width) > SMALL_BYTES:
-                rows, _ = held(rows, f"rows{l}", None)
-            exposed = rows.where(F.col("condition") == monotone.EXPOSED).select(F.col("v").alias("dst"), "deg")
-            n_exposed, gather = exposed.agg(F.count("*"), F.coalesce(F.sum("deg"), F.lit(0))).first()
+            cond = monotone.classify_sql("a_old", "del", "add", model.fn) if incremental else f"'{monotone.EXPOSED}'"
+            rows = rows.selectExpr("*", "CAST(coalesce(deg_old, 0) + ddeg AS BIGINT) AS deg", f"CASE WHEN {event} THEN {cond} END AS condition")
+            rows = rows.selectExpr("*", f"coalesce(condition = '{monotone.EXPOSED}', false) AS exposed")
+            h = held(rows, f"rows{l}", n_touch, 8, width)
+            rows, n_touch = h.df, h.rows
+            n_exposed, gather = h.sums("exposed", "deg")
             if n_exposed:
-                ids = exposed.select("dst")
-                in_edges = old_adj.join(events.maybe_broadcast(ids, n_exposed), "dst", "left_semi").join(d.where("op = 'DEL'").select("src", "dst"), ["src", "dst"], "left_anti").select("src", "dst")
-                in_edges = in_edges.unionByName(d.where("op = 'INS'").join(ids, "dst", "left_semi").select("src", "dst"))
-                again = monotone.recompute(in_edges, base, frontier, model.fn, width, gather)
-                again, _ = held(again, f"again{l}", n_exposed, 1, width)
-                rows = rows.join(again, "v", "left")
+                ids = rows.where("exposed").select("v")
+                in_edges = edges_at(adj, one_way, events.maybe_broadcast(ids, n_exposed), "dst")
+                in_edges = events.drop_changed_edges(in_edges, d).select("src", "dst")
+                in_edges = in_edges.unionByName(d.where("op = 'INS'").join(ids.withColumnRenamed("v", "dst"), "dst", "left_semi").select("src", "dst"))
+                again = monotone.recompute(in_edges, base, frontier if n_front else None, model.fn, width, gather)
+                rows = rows.join(events.maybe_broadcast(again, n_exposed, each), "v", "left")
             else:
-                rows = rows.withColumn("again", F.lit(None).cast("array<double>")).withColumn("reads", F.lit(0).cast("bigint"))
-            a_new = monotone.update(F.col("a_old"), F.col("add"), F.coalesce("condition", F.lit(monotone.NO_RESET)), F.col("again"), model.fn, check)
-            rows = rows.withColumn("a", a_new).withColumn("s", F.col("a"))
+                rows = rows.selectExpr("*", "CAST(NULL AS ARRAY<DOUBLE>) AS again", "0 AS reads")
+            a_new = monotone.update_sql("a_old", "add", f"coalesce(condition, '{monotone.NO_RESET}')", "again", model.fn, check)
+            rows = rows.selectExpr("*", f"{a_new} AS a").selectExpr("*", "a AS s")
         else:
             s_new, deg_new = accumulative.update(F.col("s_old"), F.col("deg_old"), F.col("vec"), F.col("ddeg"))
-            rows = rows.withColumn("s", s_new).withColumn("deg", deg_new.cast("bigint"))
-            rows = rows.withColumn("a", finished(model.fn, F.col("s"), F.col("deg"))).withColumn("condition", F.when(event, "update")).withColumn("reads", F.lit(0).cast("bigint"))
-        changed = event & ~F.col("a").eqNullSafe(F.col("a_old"))
+            rows = rows.withColumns({"s": s_new, "deg": deg_new.cast("bigint")})
+            rows = rows.withColumn("a", finished(model.fn, F.col("s"), F.col("deg"))).selectExpr("*", f"CASE WHEN {event} THEN 'update' END AS condition", "0 AS reads")
+        changed = f"({event} AND NOT (a <=> a_old))"
         goes = changed
         if not mono:
-            rests = F.forall("vec", lambda x: x == 0) & (F.col("ddeg") == 0)
-            goes = event & ~rests if drop_zero else event
+            goes = f"{event} AND NOT (forall(vec, p -> p = 0) AND ddeg = 0)" if drop_zero else event
         elif prune == "off":
             goes = event
         elif prune == "condition":
-            goes = changed | (event & (F.col("condition") != monotone.NO_RESET))
+            goes = f"{changed} OR ({event} AND condition <> '{monotone.NO_RESET}')"
         # own messages that changed: carried on where the layer reads them, or where the vertex is new
-        m_now = F.when(F.col("own"), F.col("m_new")).otherwise(F.col("m_base"))
-        rows = rows.select(
-            "v", m_now.alias("m"), "a", "s", F.coalesce("deg", F.lit(0)).cast("bigint").alias("deg"), "condition", changed.alias("changed"), goes.alias("goes"),
-            F.coalesce("own", F.lit(False)).alias("own"), F.coalesce("fresh", F.lit(False)).alias("fresh"), "n_events", F.coalesce("reads", F.lit(0)).alias("reads"),
-            "a_old", "m_base", "deg_old",
+        rows = rows.selectExpr(
+            "v", "CASE WHEN own THEN m_new ELSE m_base END AS m_now", "a AS a_new", "s", "CAST(coalesce(deg, 0) AS BIGINT) AS deg", "condition",
+            f"{changed} AS changed", f"{goes} AS goes", "coalesce(own, false) AS own", "coalesce(fresh, false) AS fresh", "n_events",
+            "CAST(coalesce(reads, 0) AS BIGINT) AS reads", "a_old", "m_base", "deg_old",
         )
-        reads_own = F.col("m")
+        reads_own = "m_now"
         if model.hooks:
             # the own part is the user's: it is what user events bring, or what it was
-            rows = rows.withColumn("_user", F.lit(None).cast("array<double>"))
+            rows = rows.selectExpr("*", "CAST(NULL AS ARRAY<DOUBLE>) AS _user")
             for hook in model.hooks:
-                user = hook.apply(hook.reduce(hook.emit(frontier, l)), state, l).select("v", F.col("payload").alias("_new")).dropDuplicates(["v"])
-                rows = rows.join(user, "v", "left").withColumn("_user", F.coalesce("_new", "_user")).withColumn("goes", F.col("goes") | F.col("_new").isNotNull()).drop("_new")
-            reads_own = F.coalesce("_user", F.when(F.col("fresh"), F.col("m")), "m_base")
-        carried = F.col("own") & (F.lit(has_self[l - 1] and carry and not model.hooks) | F.col("fresh"))
-        keep = ["v", "m", "a", "s", "deg", "condition", "changed", "goes", "own", "fresh", "n_events", "reads", "carried", "a_old", "m_base", "deg_old"]
-        cols = [c for c in keep if c not in ("a", "m", "carried")]
-        rows = rows.select(*cols, F.col("a").alias("a_new"), F.col("m").alias("m_now"), carried.alias("carried"), "a", reads_own.alias("m"))
-        on = next_message(model, l, rows, [*cols, "a_new", "m_now", "carried"], "z_new")
+                user = hook.apply(hook.reduce(hook.emit(frontier, l)), state, l).selectExpr("v", "payload AS _new").dropDuplicates(["v"])
+                rows = rows.join(user, "v", "left").withColumns({"_user": F.coalesce("_new", "_user"), "goes": F.expr("goes OR _new IS NOT NULL")}).drop("_new")
+            reads_own = "coalesce(_user, CASE WHEN fresh THEN m_now END, m_base)"
+        keeps = "true" if has_self[l - 1] and carry and not model.hooks else "fresh"
+        keep = ["v", "m_now", "a_new", "s", "deg", "condition", "changed", "goes", "own", "fresh", "n_events", "reads", "a_old", "m_base", "deg_old", "carried"]
+        rows = rows.selectExpr("*", "a_new AS a", f"{reads_own} AS m", f"own AND {keeps} AS carried")
+        on = next_message(model, l, rows, keep, "z_new")
         if l < model.k:
             # the message before is what the same step made of the stored row
-            on = next_message(model, l, on.select("*", F.col("a_old").alias("a"), F.col("m_base").alias("m")), on.columns, "z_old")
-        got = on.drop("a_old", "m_base").withColumnsRenamed({"a_new": "a", "m_now": "m"})
-        got, _ = held(got, f"layer{l}", n_touch, 6, width)
+            on = next_message(model, l, on.selectExpr("*", "a_old AS a", "m_base AS m"), [*keep, "z_new"], "z_old")
+            was = "CASE WHEN deg_old IS NOT NULL THEN z_old END"
+            same = f"({was} <=> z_new)" if prune == "message" else "false"
+            on = on.selectExpr("*", f"{was} AS z_was", "greatest(deg, deg_old) AS reach", f"(goes OR carried) AND NOT {same} AS moves")
+        h = held(on.drop("a_old", "m_base", "z_old").withColumnsRenamed({"a_new": "a", "m_now": "m"}), f"layer{l}", n_touch, 6, width)
+        got = h.df
         layers[l] = got.select("v", "m", "s", "deg", "a")
         traces.append(
-            got.where("n_events > 0 or own").select(
-                F.lit(l).alias("layer"), "v", "condition", "changed", (F.col("carried") & ~F.col("changed")).alias("carried"), "n_events",
-                (F.col("n_events") + (F.col("n_events") > 0).cast("bigint") + F.col("reads")).alias("vec_reads"),
+            got.where("n_events > 0 or own").selectExpr(
+                f"{l} AS layer", "v", "condition", "changed", "carried AND NOT changed AS carried", "n_events", "n_events + CAST(n_events > 0 AS BIGINT) + reads AS vec_reads"
             )
         )
-        handed = got.where("goes or carried")
         if l < model.k:
-            frontier = handed.select("v", F.when(F.col("deg_old").isNotNull(), F.col("z_old")).alias("m_old"), F.col("z_new").alias("m_new"), F.greatest("deg", "deg_old").alias("reach"))
-            if prune == "message":
-                frontier = frontier.where("not (m_old <=> m_new)")
-            n_front, reach = frontier.agg(F.count("*"), F.coalesce(F.sum("reach"), F.lit(0))).first()
+            frontier = got.where("moves").selectExpr("v", "z_was AS m_old", "z_new AS m_new", "reach")
+            n_front, reach = h.sums("moves", "reach")
         else:
-            out = handed.select("v", F.col("z_new").alias("h"))
+            out = got.where("goes or carried").selectExpr("v", "z_new AS h")
     trace = traces[0]
     for t in traces[1:]:
         trace = trace.unionByName(t)
-    return Result(state, layers, out, trace, new_edges, removed, paths)
+    return Result(state, layers, out, trace, new_edges, removed, paths, net)
 
 
 def near(base: DataFrame, ids: DataFrame, rows: int | None) -> DataFrame:
@@ -262,25 +287,8 @@ def near(base: DataFrame, ids: DataFrame, rows: int | None) -> DataFrame:
     return base.join(events.maybe_broadcast(ids, rows), "v", "left_semi")
 
 
-def few(delta: DataFrame, limit: int = 100_000) -> int | None:
-    """A bound of the rows of a change, if it is small; counted no further than that."""
-    n = delta.limit(limit + 1).count()
-    return n if n <= limit else None
-
-
-def refresh(state: State, delta: DataFrame) -> tuple[str, DataFrame]:
-    """(strategy, (v, h) of all vertices): incremental, affected-area or full,
-    whichever the cost rule expects to read least."""
-    from deltainfer.plans import full, khop, measure
-
-    n, e, size = state.out.count(), state.graph.edges.count(), delta.count()
-    how = measure.choose(size, 2 * e / max(n, 1), n, 2 * e, state.model.k)
-    if how == "incremental":
-        return how, apply(state, delta).output()
-    new = state.graph.with_edges(apply_delta(state.graph.edges, delta))
-    if how == "full":
-        return how, full.infer(new, state.model)
-    return how, overlay(state.out, khop.infer(state.graph, delta, state.model), "h")
+def _stored(base: DataFrame) -> DataFrame:
+    return base.selectExpr("v", "m AS m_base", "s AS s_old", "deg AS deg_old", "a AS a_old")
 
 
 def _weighted(messages: DataFrame, shifted: DataFrame, old_deg: DataFrame) -> DataFrame:

@@ -45,6 +45,19 @@ class Graph:
         return replace(self, edges=edges)
 
 
+def edges_at(edges: DataFrame, directed: bool, ids: DataFrame, side: str) -> DataFrame:
+    """(src, dst, …) of the directed edges whose *side* is among *ids* (v, …). An
+    undirected edge is looked up at either end, so no second copy of it is made."""
+    rest = [c for c in ids.columns if c != "v"]
+    other = "dst" if side == "src" else "src"
+    near = ids.withColumnRenamed("v", side)
+    here = edges.select("src", "dst").join(near, side).select("src", "dst", *rest)
+    if directed:
+        return here
+    there = edges.selectExpr(f"{other} AS {side}", f"{side} AS {other}").join(near, side).select("src", "dst", *rest)
+    return here.union(there)
+
+
 def both_ways(edges: DataFrame) -> DataFrame:
     """One pass over *edges*, each given in both directions."""
     pair = F.array(F.struct("src", "dst"), F.struct(F.col("dst").alias("src"), F.col("src").alias("dst")))

@@ -6,7 +6,10 @@ import atexit
 import tempfile
 import uuid
 import weakref
+from dataclasses import dataclass
 
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, Observation, SparkSession
 from pyspark.sql import functions as F
 
@@ -57,14 +60,45 @@ def cut(df: DataFrame, name: str, codec: str = "zstd") -> tuple[DataFrame, str]:
     return spark.read.schema(df.schema).parquet(path), path
 
 
-def hold(df: DataFrame, name: str, most: int | None, row_bytes: int) -> tuple[DataFrame, int, str | None]:
-    """(table, rows, path): *df* computed once. Where *most* rows, a bound known
-    beforehand, fit in ``SMALL_BYTES``, the rows become a local relation, which
-    costs no files and is broadcast wherever it is joined; otherwise, or without a
-    bound, they are cut into the shared folder."""
-    if most is not None and most * row_bytes <= SMALL_BYTES:
+@dataclass
+class Held:
+    """A table computed once, of which the driver knows the rows and, where they are
+    few, holds them."""
+
+    df: DataFrame
+    rows: int
+    path: str | None = None
+    table: pa.Table | None = None
+
+    def sums(self, where: str, col: str) -> tuple[int, int]:
+        """Rows whose flag *where* is set, and their sum of *col*."""
+        if self.table is None:
+            n, total = self.df.where(where).agg(F.count(F.lit(1)), F.sum(col)).first()
+            return n, total or 0
+        on = self.table.filter(self.table[where])
+        return on.num_rows, pc.sum(on[col]).as_py() or 0
+
+
+def hold(df: DataFrame, name: str, most: int | None, row_bytes: int) -> Held:
+    """*df* computed once. Where *most* rows, a bound known beforehand, fit in
+    ``SMALL_BYTES``, the rows become a local relation, which costs no files and is
+    broadcast wherever it is joined; otherwise, or without a bound, they are cut into
+    the shared folder."""
+    if fits(most, row_bytes):
         rows = df.toArrow()
-        return df.sparkSession.createDataFrame(rows, df.schema), rows.num_rows, None
+        return Held(df.sparkSession.createDataFrame(rows, df.schema), rows.num_rows, None, rows)
     seen = Observation()
     out, path = cut(df.observe(seen, F.count(F.lit(1)).alias("n")), name)
-    return out, seen.get["n"], path
+    return Held(out, seen.get["n"], path)
+
+
+def fits(most: int | None, row_bytes: int) -> bool:
+    return most is not None and most * row_bytes <= SMALL_BYTES
+
+
+def hold_few(df: DataFrame, name: str, most: int, row_bytes: int) -> Held:
+    """The same for a table of unknown size: the driver reads *most* rows and one at most."""
+    rows = df.limit(most + 1).toArrow()
+    if rows.num_rows <= most:
+        return Held(df.sparkSession.createDataFrame(rows, df.schema), rows.num_rows, None, rows)
+    return hold(df, name, None, row_bytes)

@@ -1,8 +1,9 @@
 """Stored state: messages, aggregates and outputs before and after aggregation.
 
 A snapshot is a base, one table per layer clustered into buckets of vertices,
-plus the deltas of the refreshes since. Reading lays the newest delta over the
-base. A manifest names the files of every snapshot and is renamed into place, so
+plus the deltas of the refreshes since: changed rows, and changed edges, never
+more. Reading lays the newest delta over the base; the rows of a delta are counted
+as it is written, so few of them are broadcast to the base instead of shuffling it. A manifest names the files of every snapshot and is renamed into place, so
 a refresh is visible as a whole or not at all; it also names the batch that made
 it, so a repeated batch changes nothing. Compaction rewrites the base when the
 deltas have grown.
@@ -13,9 +14,10 @@ from __future__ import annotations
 import json
 from dataclasses import dataclass
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, Observation, SparkSession
 from pyspark.sql import functions as F
 
+from deltainfer.operators.events import maybe_broadcast
 from deltainfer.plans.engine import Result
 from deltainfer.plans.full import State
 from deltainfer.plans.models import ModelSpec
@@ -57,10 +59,13 @@ class Store:
         if not fs.rename(path(f"{name}.tmp"), path(f"{name}.json")):
             raise RuntimeError(f"snapshot {manifest['snapshot']} exists already")
 
-    def _write(self, df: DataFrame, path: str) -> None:
-        """Rows by vertex bucket, sorted inside, so that lookups skip row groups."""
-        b = F.pmod(F.col("v"), F.lit(self.buckets)).cast("int")
-        df.withColumn("bucket", b).repartition(self.buckets, "bucket").sortWithinPartitions("bucket", "v").write.mode("overwrite").partitionBy("bucket").parquet(path)
+    def _write(self, df: DataFrame, path: str) -> int:
+        """Rows by vertex bucket, sorted inside, so that lookups skip row groups.
+        Returns how many there are."""
+        b, seen = F.pmod(F.col("v"), F.lit(self.buckets)).cast("int"), Observation()
+        rows = df.withColumn("bucket", b).repartition(self.buckets, "bucket").sortWithinPartitions("bucket", "v")
+        rows.observe(seen, F.count(F.lit(1)).alias("n")).write.mode("overwrite").partitionBy("bucket").parquet(path)
+        return seen.get["n"]
 
     def create(self, state: State) -> None:
         part = f"{self.root}/base-0"
@@ -68,9 +73,23 @@ class Store:
             self._write(df.select("v", "m", "s", "deg", "a"), f"{part}/layer{l}")
         self._write(state.out.select("v", "h"), f"{part}/out")
         state.graph.edges.select("src", "dst").write.mode("overwrite").parquet(f"{part}/edges")
-        self._publish({"snapshot": 0, "parts": [part], "edges": f"{part}/edges", "batch": None})
+        self._publish({"snapshot": 0, "parts": [part], "rows": [0], "batch": None})
 
-    def _overlay(self, parts: list[str], name: str, schema: str) -> DataFrame:
+    def _edges(self, m: dict) -> DataFrame:
+        """The base's edges with the changes since; the last change of an edge holds."""
+        base = self.spark.read.schema("src bigint, dst bigint").parquet(f"{m['parts'][0]}/edges")
+        new = None
+        for i, p in enumerate(m["parts"][1:]):
+            one = self.spark.read.schema("src bigint, dst bigint, op string").parquet(f"{p}/edges").withColumn("_n", F.lit(i))
+            new = one if new is None else new.unionByName(one)
+        if new is None:
+            return base
+        last = new.groupBy("src", "dst").agg(F.max_by("op", "_n").alias("op"))
+        kept = base.join(maybe_broadcast(last.select("src", "dst"), sum(m["rows"])), ["src", "dst"], "left_anti")
+        return kept.unionByName(last.where("op = 'INS'").select("src", "dst"))
+
+    def _overlay(self, m: dict, name: str, schema: str) -> DataFrame:
+        parts = m["parts"]
         read = lambda p: self.spark.read.schema(f"{schema}, bucket int").parquet(f"{p}/{name}").drop("bucket")
         base = read(parts[0])
         if len(parts) == 1:
@@ -81,14 +100,13 @@ class Store:
             new = one if new is None else new.unionByName(one)
         row = F.struct(*[c for c in base.columns])
         newest = new.groupBy("v").agg(F.max_by(row, "_n").alias("r")).select("r.*")
-        return base.join(newest.select("v"), "v", "left_anti").unionByName(newest)
+        return base.join(maybe_broadcast(newest.select("v"), sum(m["rows"])), "v", "left_anti").unionByName(newest)
 
     def read(self, model: ModelSpec, snapshot: int | None = None) -> State:
         m = self.manifest(snapshot)
-        layers = {l: self._overlay(m["parts"], f"layer{l}", LAYER) for l in range(1, model.k + 1)}
-        out = self._overlay(m["parts"], "out", "v bigint, h array<double>")
-        edges = self.spark.read.schema("src bigint, dst bigint").parquet(m["edges"])
-        return State(model, Graph(out.select("v"), edges), layers, out)
+        layers = {l: self._overlay(m, f"layer{l}", LAYER) for l in range(1, model.k + 1)}
+        out = self._overlay(m, "out", "v bigint, h array<double>")
+        return State(model, Graph(out.select("v"), self._edges(m)), layers, out)
 
     def lookup(self, name: str, schema: str, ids: list[int], snapshot: int | None = None) -> DataFrame:
         """Rows of a few vertices: only their buckets are read."""
@@ -109,11 +127,11 @@ class Store:
             return m["snapshot"]
         n = m["snapshot"] + 1
         part = f"{self.root}/delta-{n}"
-        for l, df in result.layers.items():
-            self._write(df.select("v", "m", "s", "deg", "a"), f"{part}/layer{l}")
-        self._write(result.out.select("v", "h"), f"{part}/out")
-        result.edges.write.mode("overwrite").parquet(f"{part}/edges")
-        self._publish({"snapshot": n, "parts": [*m["parts"], part], "edges": f"{part}/edges", "batch": batch})
+        rows = [self._write(df.select("v", "m", "s", "deg", "a"), f"{part}/layer{l}") for l, df in result.layers.items()]
+        rows.append(self._write(result.out.select("v", "h"), f"{part}/out"))
+        seen = Observation()
+        result.net.select("src", "dst", "op").observe(seen, F.count(F.lit(1)).alias("n")).write.mode("overwrite").parquet(f"{part}/edges")
+        self._publish({"snapshot": n, "parts": [*m["parts"], part], "rows": [*m["rows"], max(*rows, seen.get["n"])], "batch": batch})
         if len(m["parts"]) + 1 > COMPACT_AT:
             return self.compact(result.state.model)
         return n
@@ -124,10 +142,10 @@ class Store:
         n = m["snapshot"] + 1
         part = f"{self.root}/base-{n}"
         for l in range(1, model.k + 1):
-            self._write(self._overlay(m["parts"], f"layer{l}", LAYER), f"{part}/layer{l}")
-        self._write(self._overlay(m["parts"], "out", "v bigint, h array<double>"), f"{part}/out")
-        self.spark.read.parquet(m["edges"]).write.mode("overwrite").parquet(f"{part}/edges")
-        self._publish({"snapshot": n, "parts": [part], "edges": f"{part}/edges", "batch": m["batch"]})
+            self._write(self._overlay(m, f"layer{l}", LAYER), f"{part}/layer{l}")
+        self._write(self._overlay(m, "out", "v bigint, h array<double>"), f"{part}/out")
+        self._edges(m).write.mode("overwrite").parquet(f"{part}/edges")
+        self._publish({"snapshot": n, "parts": [part], "rows": [0], "batch": m["batch"]})
         return n
 
 

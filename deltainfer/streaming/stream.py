@@ -20,6 +20,7 @@ from deltainfer.sources.graphs import Graph
 from deltainfer.sources.scratch import root
 from deltainfer.sources.state import Store
 
+MERGE_AT = 16  # batches between merges of the newest requests
 REQUESTS = "request_id bigint, ts timestamp, src bigint, dst bigint, op string"
 
 
@@ -75,14 +76,21 @@ class Refresher:
             from deltainfer.sources.dynamics import apply_delta
 
             whole = full.bootstrap(state.graph.with_edges(apply_delta(edges, net)), self.model)
-            result = engine.Result(state, whole.layers, whole.out, self.spark.createDataFrame([], engine.TRACE), whole.graph.edges)
+            result = engine.Result(state, whole.layers, whole.out, self.spark.createDataFrame([], engine.TRACE), whole.graph.edges, net=net)
         else:
             result = engine.apply(state, net)
         self.store.commit(result, batch_id)
 
+        if batch_id % MERGE_AT == MERGE_AT - 1:
+            self._latest(batch_id).write.mode("overwrite").parquet(f"{self.latest}/upto-{batch_id:09d}")
+
     def _latest(self, upto: int) -> DataFrame:
-        """The newest request per edge over the batches so far."""
-        paths = [f"{self.latest}/{b:09d}" for b in range(upto + 1)]
+        """The newest request per edge over the batches so far: what the last merge
+        left, and the few batches since."""
+        merged = upto // MERGE_AT * MERGE_AT - 1 if upto % MERGE_AT != MERGE_AT - 1 else upto - MERGE_AT
+        paths = [f"{self.latest}/{b:09d}" for b in range(merged + 1, upto + 1)]
+        if merged >= 0:
+            paths.append(f"{self.latest}/upto-{merged:09d}")
         rows = self.spark.read.parquet(*paths)
         return rows.groupBy("src", "dst").agg(F.max_by(F.struct("request_id", "ts", "op"), F.struct("ts", "request_id")).alias("r")).select("src", "dst", "r.*")
 

@@ -138,7 +138,7 @@ def test_extremes_and_mirror(spark):
         for i, _, _, want in check.CASES:
             assert got[i][1] == want
     one = spark.createDataFrame([(None, None, [-5.0])], "a array<double>, d array<double>, x array<double>")
-    row = one.select(monotone.classify(F.col("a"), F.col("d"), F.col("x"), "max").alias("c"), vectors.extreme(F.col("a"), F.col("x"), "max").alias("n")).first()
+    row = one.select(monotone.classify("a", "d", "x", "max").alias("c"), vectors.extreme(F.col("a"), F.col("x"), "max").alias("n")).first()
     assert (row.c, row.n) == ("no_reset", [-5.0])
 
 
