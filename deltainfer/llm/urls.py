@@ -7,7 +7,8 @@ the model of accepted URLs, those they block the model of rejected ones. Both
 are variable-order Markov models: the probability of a character after its last
 ``ORDER`` characters, smoothed by the estimate with one character less, down to
 the uniform one. An unruled URL is judged by its mean log-likelihood ratio per
-character against a threshold that separates the ruled URLs best.
+character against a threshold that separates the ruled URLs best; for that each of
+two halves of the ruled URLs is scored by models of the other half.
 
 Edge cases: a null URL, or one without ``://``, has empty host and path, matches
 no rule and, having no character to score, is allowed; a repeated row repeats
@@ -64,7 +65,8 @@ def with_rule(pages: DataFrame, rules: tuple[Rule, ...] = RULES) -> DataFrame:
     """Adds rule and ruled (the rule's verdict); null where none fits."""
     host, path = F.col("host"), F.col("path")
     rule = ruled = F.lit(None).cast("string")
-    for r in sorted(rules, key=lambda r: len(r.text)):
+    # what is set last wins: the longest, of equal ones the first listed
+    for r in sorted(reversed(rules), key=lambda r: len(r.text)):
         fits = ((host == r.host) | host.endswith("." + r.host)) & path.startswith(r.path)
         rule = F.when(fits, F.lit(r.text)).otherwise(rule)
         ruled = F.when(fits, F.lit(r.verdict)).otherwise(ruled)
@@ -104,9 +106,13 @@ def model(counted: DataFrame, order: int, strength: float, asked: DataFrame) ->
     return out.select("gram", F.log(F.col("p_a") / F.col("p_r")).alias("llr"))
 
 
-def _threshold(scored: DataFrame) -> float:
-    """The score above which ruled URLs are best told apart (balanced error)."""
-    bins = scored.where("ruled is not null").groupBy(F.round("score", 2).alias("b")).agg(
+def _bin(score: Column) -> Column:
+    return F.floor(score * 100).cast("long")
+
+
+def _threshold(scored: DataFrame) -> int | None:
+    """The bin of scores above which ruled URLs are best told apart (balanced error)."""
+    bins = scored.where("ruled is not null and score is not null").groupBy(_bin(F.col("score")).alias("b")).agg(
         F.sum((F.col("ruled") == "allow").cast("long")).alias("a"), F.sum((F.col("ruled") == "block").cast("long")).alias("r")
     )
     w = Window.orderBy("b").rowsBetween(Window.unboundedPreceding, Window.currentRow)
@@ -114,7 +120,15 @@ def _threshold(scored: DataFrame) -> float:
     # the number of bins follows from the smoothing, not from the number of URLs
     cut = bins.select("b", (F.sum("r").over(w) / F.sum("r").over(whole) - F.sum("a").over(w) / F.sum("a").over(whole)).alias("gain"))
     best = cut.where("gain is not null").orderBy(F.desc("gain"), "b").first()
-    return best["b"] if best else float("-inf")
+    return best["b"] if best else None
+
+
+def _scored(texts: DataFrame, ratios: DataFrame, order: int) -> DataFrame:
+    """*texts* (s, ruled) with their mean ratio per character."""
+    named = texts.withColumn("id", F.xxhash64("s"))
+    each = grams(named.select("s", "id", F.length("s").alias("n")), order)
+    score = each.join(ratios, "gram").groupBy("id").agg((F.sum("llr") / (F.first("n") + 1)).alias("score"))
+    return named.join(score, "id").select("s", "ruled", "score")
 
 
 def judge(pages: DataFrame, rules: tuple[Rule, ...] = RULES, order: int = ORDER, strength: float = STRENGTH) -> DataFrame:
@@ -130,18 +144,25 @@ def judge(pages: DataFrame, rules: tuple[Rule, ...] = RULES, order: int = ORDER,
         ).na.fill(0, ["n_a", "n_r"]),
         "urls",
     )
-    seen = grams(texts.select("s", "n_a", "n_r"), order)
-    counted, _ = materialize(seen.groupBy("gram").agg(F.sum("n_a").alias("n_a"), F.sum("n_r").alias("n_r")), "grams")
+    half = F.pmod(F.xxhash64(F.lit("half"), "s"), F.lit(2)).cast("int")
+    seen = grams(texts.select("s", "n_a", "n_r", half.alias("half")), order)
+    sums = [F.sum(F.when(F.col("half") == f, F.col(n)).otherwise(0)).alias(f"{n}{f}") for f in (0, 1) for n in ("n_a", "n_r")]
+    counted, _ = materialize(seen.groupBy("gram").agg(F.sum("n_a").alias("n_a"), F.sum("n_r").alias("n_r"), *sums), "grams")
     ready = counted.agg(F.sum("n_a").alias("a"), F.sum("n_r").alias("r")).first()
     if not ready["a"] or not ready["r"]:
         verdict = F.coalesce("ruled", F.lit("allow"))
         return base.select("page_id", "host", "path", "rule", verdict.alias("verdict"), F.lit(None).cast("double").alias("score"))
-    ratios, _ = materialize(model(counted, order, strength, counted.select("gram")), "ratios")
-    each = grams(texts.withColumn("id", F.xxhash64("s")).select("s", "id", F.length("s").alias("n")), order)
-    score = each.join(ratios, "gram").groupBy("id").agg((F.sum("llr") / (F.first("n") + 1)).alias("score"))
-    known, _ = materialize(texts.withColumn("id", F.xxhash64("s")).join(score, "id").select("s", "ruled", "score"), "scores")
-    least = _threshold(known)
-    verdict = F.when(F.col("ruled").isNotNull(), F.col("ruled")).when(F.col("score") <= least, "block").otherwise("allow")
+    own = None
+    for f in (0, 1):
+        other = counted.select("gram", F.col(f"n_a{1 - f}").alias("n_a"), F.col(f"n_r{1 - f}").alias("n_r"))
+        asked = counted.where(f"n_a{f} + n_r{f} > 0").select("gram")
+        one = _scored(texts.where(half == f).where("ruled is not null"), model(other, order, strength, asked), order)
+        own = one if own is None else own.unionByName(one)
+    least = _threshold(own)
+    ratios, _ = materialize(model(counted.select("gram", "n_a", "n_r"), order, strength, counted.select("gram")), "ratios")
+    known, _ = materialize(_scored(texts, ratios, order), "scores")
+    blocked = F.lit(False) if least is None else F.coalesce(_bin(F.col("score")) <= least, F.lit(False))
+    verdict = F.when(F.col("ruled").isNotNull(), F.col("ruled")).when(blocked, "block").otherwise("allow")
     return base.join(known.select("s", "score"), "s", "left").select("page_id", "host", "path", "rule", verdict.alias("verdict"), "score")
 
 

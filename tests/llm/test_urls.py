@@ -68,3 +68,64 @@ def test_smoothed_model_against_counting(spark):
     assert got
     for x, v in got.items():
         assert abs(v - math.log(prob(0, x) / prob(1, x))) < 1e-9
+
+
+def test_verdicts_against_brute_force(spark):
+    """Every verdict of unruled URLs by the definition: models counted in plain code, the
+    threshold on scores out of fold."""
+    import math
+    import random
+    from collections import Counter
+
+    rng = random.Random(4)
+    good = [f"a://c{i}.com/" + "".join(rng.choice("abcd") for _ in range(9)) for i in range(40)]
+    bad = [f"a://b{i}.net/es/" + "".join(rng.choice("vwxyz") for _ in range(9)) for i in range(40)]
+    open_ = [f"a://u{i}.org/" + "".join(rng.choice(s) for _ in range(9)) for i, s in enumerate(["abcd", "vwxyz", "abvw"] * 6)]
+    rows = list(enumerate(good + bad + open_))
+    df = spark.createDataFrame(rows, "page_id long, url string")
+    got = {r.page_id: r for r in U.judge(df).collect()}
+    from pyspark.sql import functions as F
+
+    half = F.pmod(F.xxhash64(F.lit("half"), U._letters(F.col("url"))), F.lit(2))
+    info = {r.page_id: (r.s, r.h) for r in df.select("page_id", U._letters(F.col("url")).alias("s"), half.alias("h")).collect()}
+
+    def counts(ids):
+        n = Counter()
+        for s in {info[i][0] for i in ids}:
+            p = "^" * U.ORDER + s + "$"
+            for i in range(U.ORDER, len(p)):
+                for k in range(U.ORDER + 1):
+                    n[p[i - k : i + 1]] += 1
+        total = Counter()
+        for g, c in n.items():
+            total[len(g), g[:-1]] += c
+        return n, total
+
+    def prob(m, gram):
+        if not gram:
+            return 1 / U.ALPHABET
+        return (m[0][gram] + U.STRENGTH * prob(m, gram[1:])) / (m[1][len(gram), gram[:-1]] + U.STRENGTH)
+
+    def score(s, a, r):
+        p = "^" * U.ORDER + s + "$"
+        return sum(math.log(prob(a, p[i - U.ORDER : i + 1]) / prob(r, p[i - U.ORDER : i + 1])) for i in range(U.ORDER, len(p))) / (len(s) + 1)
+
+    allowed, blocked, free = range(40), range(40, 80), range(80, len(rows))
+    own = {}
+    for f in (0, 1):
+        a, r = (counts([i for i in ids if info[i][1] != f]) for ids in (allowed, blocked))
+        own |= {i: math.floor(100 * score(info[i][0], a, r)) for i in range(80) if info[i][1] == f}
+    gain = lambda b: sum(own[i] <= b for i in blocked) / 40 - sum(own[i] <= b for i in allowed) / 40
+    least = min(set(own.values()), key=lambda b: (-round(gain(b), 9), b))
+    a, r = counts(allowed), counts(blocked)
+    for i in free:
+        want = score(info[i][0], a, r)
+        assert abs(got[i].score - want) < 1e-9
+        assert got[i].verdict == ("block" if math.floor(100 * want) <= least else "allow"), i
+    assert {got[i].verdict for i in free} == {"allow", "block"}
+
+
+def test_equal_rules_go_to_the_first(spark):
+    rules = (U.Rule("block", "a.com", "/xy"), U.Rule("allow", "com", "/xyz.."), U.Rule("allow", "a.com", "/xy"))
+    pages = spark.createDataFrame([("a.com", "/xyz")], "host string, path string")
+    assert [(r.rule, r.ruled) for r in U.with_rule(pages, rules).collect()] == [("a.com/xy", "block")]
