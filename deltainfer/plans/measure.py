@@ -78,6 +78,34 @@ def rnvv(result: engine.Result, cost: DataFrame) -> DataFrame:
     return both.select("layer", "visited", "area", (100 * (1 - F.col("visited") / F.col("area"))).alias("pct"))
 
 
+def bypassed(result: engine.Result, area: DataFrame) -> DataFrame:
+    """(area, visited, pct): the share of the theoretically affected area that a refresh
+    never visits. ``rnvv`` counts layer by layer against all that affected-area
+    inference computes, which includes what it needs besides the area."""
+    seen = result.trace.where("n_events > 0").agg(F.count_distinct("v").alias("visited"))
+    both = area.agg(F.count("*").alias("area")).crossJoin(F.broadcast(seen))  # one row each
+    return both.select("area", "visited", (100 * (1 - F.col("visited") / F.col("area"))).alias("pct"))
+
+
+def table_bytes(spark, path: str) -> int:
+    """Bytes of the files under *path*, as stored."""
+    p = spark._jvm.org.apache.hadoop.fs.Path(path)
+    return p.getFileSystem(spark._jsc.hadoopConfiguration()).getContentSummary(p).getLength()
+
+
+def stored_overhead(state: State, x: DataFrame) -> DataFrame:
+    """(state_bytes, data_bytes, ratio) as stored: all layers and outputs against
+    features (v, x) and edges."""
+    from deltainfer.sources.scratch import cut, remove
+
+    spark = state.out.sparkSession
+    data = [cut(x.select("v", "x"), "x")[1], cut(state.graph.edges.select("src", "dst"), "edges")[1]]
+    kept, size = sum(table_bytes(spark, p) for p in state.paths), sum(table_bytes(spark, p) for p in data)
+    for p in data:
+        remove(spark, p)
+    return spark.createDataFrame([(kept, size, kept / max(size, 1))], "state_bytes bigint, data_bytes bigint, ratio double")
+
+
 def rmc(result: engine.Result, cost: DataFrame) -> DataFrame:
     """Reduction of vectors read, per layer."""
     both = visits(result).withColumnRenamed("vectors", "read").join(cost.select("layer", F.col("vectors").alias("read_khop")), "layer")

@@ -43,31 +43,45 @@ def embed(edges: DataFrame, x: DataFrame, stats: list[DataFrame] | None) -> tupl
     return h, used
 
 
-def run(spark: SparkSession, sf_dir: str, percents: tuple[int, ...] = (1, 5, 20), label: str = "lang") -> DataFrame:
-    """(pct, exact_accuracy, frozen_accuracy, difference)."""
+def run(spark: SparkSession, sf_dir: str, percents: tuple[float, ...] = (0.5, 1, 5, 20)) -> DataFrame:
+    """(label, change, pct, exact_accuracy, frozen_accuracy, difference): a share of the
+    vertices leaves after the training, or comes."""
     from pyspark.ml.classification import LogisticRegression
     from pyspark.ml.functions import array_to_vector
 
-    docs = read(spark, sf_dir, "documents")
+    docs = read(spark, sf_dir, "documents").select("doc_id", "text", "lang")
     edges, _ = cut(graphs.doc_line(spark, sf_dir).select("src", "dst"), "edges")
     lines = edges.select(F.col("dst").alias("v")).distinct().select("v", F.array(*[F.lit(0.0)] * WIDTH).alias("x"))
     x, _ = cut(text_features(docs).unionByName(lines), "x")
-    classes = sorted(r[0] for r in docs.select(label).where(F.col(label).isNotNull()).distinct().collect())  # a handful of classes
-    number = F.array_position(F.array(*[F.lit(c) for c in classes]), F.col(label)) - 1
-    y = docs.where(F.col(label).isNotNull()).select(graphs.vid("document", "doc_id").alias("v"), number.cast("double").alias("y"))
-    h, frozen = embed(graphs.both_ways(edges), x, None)
-    ready = lambda h: h.join(y, "v").select("v", "y", array_to_vector("h").alias("features"))
-    head = LogisticRegression(labelCol="y", maxIter=30, regParam=1e-4).fit(ready(h).where("(v * 7919) % 10 < 7"))
-    score = lambda h: head.transform(ready(h).where("(v * 7919) % 10 >= 7")).agg(F.avg((F.col("prediction") == F.col("y")).cast("double"))).first()[0]
+    quality = read(spark, sf_dir, "labels").where("quality is not null").select("doc_id", F.col("quality").cast("string").alias("label"))
+    truth = {"lang": docs.where("lang is not null").select("doc_id", F.col("lang").alias("label")), "quality": quality}
+    ready = {}
+    for name, y in truth.items():
+        classes = sorted(r[0] for r in y.select("label").distinct().collect())  # a handful of classes
+        number = F.array_position(F.array(*[F.lit(c) for c in classes]), F.col("label")) - 1
+        ready[name], _ = cut(y.select(graphs.vid("document", "doc_id").alias("v"), number.cast("double").alias("y")), "label")
+    rows = lambda h, name: h.join(ready[name], "v").select("v", "y", array_to_vector("h").alias("features"))
+    whole, frozen = embed(graphs.both_ways(edges), x, None)
+    heads = {name: LogisticRegression(labelCol="y", maxIter=30, regParam=1e-4).fit(rows(whole, name).where("(v * 7919) % 10 < 7")) for name in ready}
+
+    def score(h: DataFrame, name: str) -> float:
+        held_out = rows(h, name).where("(v * 7919) % 10 >= 7")
+        return heads[name].transform(held_out).agg(F.avg((F.col("prediction") == F.col("y")).cast("double"))).first()[0]
+
     out = []
     for p in percents:
-        kept = edges.where(f"(src * 31) % 100 >= {p} and (dst * 31) % 100 >= {p}")
-        part = x.where(f"(v * 31) % 100 >= {p}")
-        a = score(embed(graphs.both_ways(kept), part, None)[0])
-        b = score(embed(graphs.both_ways(kept), part, frozen)[0])
-        out.append((p, a, b, a - b))
-    return spark.createDataFrame(out, "pct int, exact_accuracy double, frozen_accuracy double, difference double")
+        most = int(p * 10)
+        kept = edges.where(f"(src * 31) % 1000 >= {most} and (dst * 31) % 1000 >= {most}")
+        part = x.where(f"(v * 31) % 1000 >= {most}")
+        less, own = embed(graphs.both_ways(kept), part, None)
+        removed = embed(graphs.both_ways(kept), part, frozen)[0]
+        added = embed(graphs.both_ways(edges), x, own)[0]
+        for name in ready:
+            for change, exact, approximate in (("remove", less, removed), ("add", whole, added)):
+                a, b = score(exact, name), score(approximate, name)
+                out.append((name, change, float(p), a, b, a - b))
+    return spark.createDataFrame(out, "label string, change string, pct double, exact_accuracy double, frozen_accuracy double, difference double")
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return run(spark, sf_dir, (5,))
+    return run(spark, sf_dir, (1, 20))

@@ -8,8 +8,8 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from deltainfer.functions import vectors
-from deltainfer.plans import oracle
-from deltainfer.plans.workloads import SIZE, delta_of, graph_of
+from deltainfer.plans import models, oracle, workloads
+from deltainfer.plans.workloads import SIZE, delta_of, graph_of, result_of
 from deltainfer.sources import dynamics, graphs
 from deltainfer.sources.tables import read
 
@@ -135,17 +135,23 @@ def _(s, d):
     return requests(s, d).where("dst is not null").select("src", "dst", "request_id", "op", F.lag("op").over(w).alias("previous"), (F.unix_micros(F.col("ts").cast("timestamp")) - F.unix_micros(F.lag(F.col("ts").cast("timestamp")).over(w))).alias("gap_us"))
 
 
-@query("asof_version", f"WITH {_REQ}, v AS (SELECT DISTINCT date_trunc('day', ts) AS committed_at FROM q) SELECT q.request_id, v.committed_at FROM q ASOF LEFT JOIN v ON q.ts >= v.committed_at")
+@query("asof_version", f"WITH {_REQ}, v AS (SELECT DISTINCT date_trunc('day', ts) AS committed_at FROM q WHERE dayofyear(ts) % 3 = 0) SELECT q.request_id, v.committed_at FROM q ASOF LEFT JOIN v ON q.ts >= v.committed_at")
 def _(s, d):
-    """The state version valid at each request: versions and requests in one
-    ordered stream per month, the last version carried on."""
-    q = requests(s, d).select("request_id", "ts")
-    v = q.select(F.date_trunc("day", "ts").alias("committed_at")).distinct()
-    both = q.select("ts", "request_id", F.lit(None).cast("timestamp").alias("committed_at"), F.lit(1).alias("side")).unionByName(
-        v.select(F.col("committed_at").alias("ts"), F.lit(None).cast("bigint").alias("request_id"), "committed_at", F.lit(0).alias("side"))
+    """The state version valid at each request: inside a day the last version carried
+    on, before the day's first one the last of any earlier day. The days are few, so
+    what each inherits is a small table of its own."""
+    q = requests(s, d).select("request_id", "ts", F.date_trunc("day", "ts").alias("day"))
+    v = q.where("dayofyear(ts) % 3 = 0").select(F.col("day").alias("committed_at")).distinct()
+    none = F.lit(None).cast("timestamp")
+    both = q.select("ts", "day", "request_id", none.alias("committed_at"), F.lit(1).alias("side")).unionByName(
+        v.select(F.col("committed_at").alias("ts"), F.date_trunc("day", "committed_at").alias("day"), F.lit(None).cast("bigint").alias("request_id"), "committed_at", F.lit(0).alias("side"))
     )
-    w = Window.partitionBy(F.date_trunc("day", "ts")).orderBy("ts", "side").rowsBetween(Window.unboundedPreceding, Window.currentRow)
-    return both.withColumn("committed_at", F.last("committed_at", ignorenulls=True).over(w)).where("side = 1").select("request_id", "committed_at")
+    w = Window.partitionBy("day").orderBy("ts", "side").rowsBetween(Window.unboundedPreceding, Window.currentRow)
+    own = both.withColumn("committed_at", F.last("committed_at", ignorenulls=True).over(w)).where("side = 1")
+    per = both.groupBy("day").agg(F.max(F.when(F.col("side") == 0, F.col("ts"))).alias("last_own"))
+    before = Window.orderBy("day").rowsBetween(Window.unboundedPreceding, -1)
+    inherited = per.select("day", F.max("last_own").over(before).alias("inherited"))  # a row a day
+    return own.join(F.broadcast(inherited), "day").select("request_id", F.coalesce("committed_at", "inherited").alias("committed_at"))
 
 
 @query("interval_alive", f"WITH {LIVES}, t AS (SELECT TIMESTAMP '1994-01-01' + to_days(CAST(90 * i AS INTEGER)) AS at FROM range(12) r(i)) SELECT t.at, count(*) AS n FROM t JOIN l ON l.created_at <= t.at AND (l.deleted_at IS NULL OR l.deleted_at > t.at) GROUP BY 1")
@@ -356,13 +362,14 @@ def _(s, d):
     return m.select("src", F.coalesce(F.col("m")["INS"], F.lit(0)).alias("ins"), F.coalesce(F.col("m")["DEL"], F.lit(0)).alias("del"))
 
 
-@query("cosine_pairs", "SELECT a.vec_id AS a, b.vec_id AS b, round(list_cosine_similarity(CAST(a.embedding AS DOUBLE[]), CAST(b.embedding AS DOUBLE[])), 8) AS cosine FROM embeddings a JOIN embeddings b ON a.label = b.label AND a.vec_id < b.vec_id WHERE a.vec_id % 25 = 0")
+@query("cosine_pairs", "SELECT a.vec_id AS a, b.vec_id AS b, round(list_cosine_similarity(CAST(a.embedding AS DOUBLE[]), CAST(b.embedding AS DOUBLE[])), 8) AS cosine FROM embeddings a JOIN embeddings b ON a.label = b.label AND a.vec_id <> b.vec_id WHERE a.vec_id % 20 = 0")
 def _(s, d):
+    """The stated query set, ids divisible by 20, against all rows of equal label."""
     e = read(s, d, "embeddings").select("vec_id", "label", F.col("embedding").cast("array<double>").alias("x"))
     dot = lambda p, q: F.aggregate(F.zip_with(p, q, lambda x, y: x * y), F.lit(0.0), lambda t, v: t + v)
-    a = e.where("vec_id % 25 = 0").select(F.col("vec_id").alias("a"), "label", F.col("x").alias("xa"))
+    a = e.where("vec_id % 20 = 0").select(F.col("vec_id").alias("a"), "label", F.col("x").alias("xa"))
     b = e.select(F.col("vec_id").alias("b"), "label", F.col("x").alias("xb"))
-    return a.join(b, "label").where("a < b").select("a", "b", F.round(dot("xa", "xb") / F.sqrt(dot("xa", "xa")) / F.sqrt(dot("xb", "xb")), 8).alias("cosine"))
+    return a.join(b, "label").where("a <> b").select("a", "b", F.round(dot("xa", "xb") / F.sqrt(dot("xa", "xa")) / F.sqrt(dot("xb", "xb")), 8).alias("cosine"))
 
 
 @query("cosine_pairs_all")
@@ -421,3 +428,52 @@ def _(s, d):
     x = graphs.features(g.vertices, 8)
     ev = events.from_edges(graphs.both_ways(delta_of(s, d, G)), x.select("v", F.col("x").alias("m_old"), F.col("x").alias("m_new")), True)
     return measure.event_counts(ev, events.group(ev, "max", 8), 8)
+
+
+_SHIFT = oracle.both(G, SIZE[G], models.gcn())
+
+
+@query("top_shift", oracle.query(_SHIFT, "SELECT o.v, sum(abs(n.val - o.val)) AS shift FROM oout o JOIN nout n ON n.v = o.v AND n.ch = o.ch GROUP BY 1 HAVING sum(abs(n.val - o.val)) > 0 ORDER BY shift DESC, o.v LIMIT 20"))
+def _(s, d):
+    """The vertices that a change moves furthest."""
+    r = result_of(s, d, G, models.gcn())
+    both = r.state.out.join(r.out.withColumnRenamed("h", "g"), "v")
+    moved = both.select("v", F.expr("aggregate(zip_with(h, g, (p, q) -> abs(p - q)), 0.0D, (t, p) -> t + p)").alias("shift")).where("shift > 0")
+    return moved.orderBy(F.desc("shift"), "v").limit(20)
+
+
+@query("scan_features", _B + "SELECT f AS format, count(*) AS n, min(src) AS first, max(dst) AS last FROM e0, (VALUES ('csv'), ('json')) t(f) GROUP BY 1")
+def _(s, d):
+    """Edge lists as CSV and JSON files, read with their schema."""
+    import uuid
+
+    from deltainfer.sources.scratch import root
+    from deltainfer.sources.tables import edge_list
+
+    out = None
+    for kind in ("csv", "json"):
+        path = f"{root(s)}/edges-{uuid.uuid4().hex}"
+        graph_of(s, d, G).edges.write.format(kind).option("header", True).save(path)
+        one = edge_list(s, path, kind).agg(F.count("*").alias("n"), F.min("src").alias("first"), F.max("dst").alias("last")).select(F.lit(kind).alias("format"), "*")
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+@query("udtf_walk", workloads.ORACLE_SQL["random_walks"].replace("SELECT start, walk, step, v FROM walked", "SELECT start, walk, step, lag(v) OVER (PARTITION BY start, walk ORDER BY step) AS src, v AS dst FROM walked QUALIFY src IS NOT NULL"))
+def _(s, d):
+    """The edges that random walks take, by a table function over each walk."""
+    from pyspark.sql.functions import udtf
+
+    @udtf(returnType="start bigint, walk int, step int, src bigint, dst bigint")
+    class Steps:
+        def __init__(self):
+            self.before = None
+
+        def eval(self, row):
+            if self.before is not None:
+                yield row["start"], row["walk"], row["step"], self.before, row["v"]
+            self.before = row["v"]
+
+    s.udtf.register("walk_steps", Steps)
+    workloads.QUERIES["random_walks"](s, d).createOrReplaceTempView("walked")
+    return s.sql("SELECT * FROM walk_steps(TABLE(walked) PARTITION BY (start, walk) ORDER BY step)")

@@ -23,11 +23,23 @@ ORACLE_SQL: dict[str, str] = {}
 # Sizes of the changes, so that the affected area is near a tenth of the graph.
 SIZE = {"order_part": 50, "customer_part": 5, "supplier_part": 2, "copurchase": 2, "page_link": 6, "dialog_chain": 10, "geo_tree": 2, "doc_line": 10}
 _HELD: dict[tuple, object] = {}
+KEEP = 200
+
+
+def _stamp(spark: SparkSession, folder: str) -> int:
+    """Changes whenever a table of the folder does."""
+    path = spark._jvm.org.apache.hadoop.fs.Path(folder)
+    files = path.getFileSystem(spark._jsc.hadoopConfiguration()).listStatus(path)
+    return hash(tuple((f.getPath().getName(), f.getLen(), f.getModificationTime()) for f in files))
 
 
 def _once(spark: SparkSession, key: tuple, make: Callable):
-    key = (spark.sparkContext.applicationId, *key)
+    """What queries over the same tables share: (kind, folder, …) made once while the
+    folder stays as it is; the oldest of very many is made again."""
+    key = (spark.sparkContext.applicationId, _stamp(spark, key[1]), *key)
     if key not in _HELD:
+        while len(_HELD) >= KEEP:
+            _HELD.pop(next(iter(_HELD)))
         _HELD[key] = make()
     return _HELD[key]
 
@@ -157,13 +169,16 @@ def _measures() -> None:
         lambda s, d: trace(s, d).cube("layer", "condition").agg(F.count("*").alias("n"), F.grouping_id().cast("int").alias("gid")),
         oracle.query(ctes, "SELECT CAST(layer AS INTEGER) AS layer, condition, count(*) AS n, CAST(grouping(layer, condition) AS INTEGER) AS gid FROM cond GROUP BY CUBE (layer, condition)"),
     )
+    sums = "CAST(sum(n_events) AS BIGINT) AS n_events, CAST(sum(n_events + 1 + CASE WHEN condition = 'exposed' THEN in_deg ELSE 0 END) AS BIGINT) AS vec_reads"
     register(
         "events_grouping_sets",
+        lambda s, d: trace(s, d).groupingSets([["layer", "changed"], ["condition"], []], "layer", "condition", "changed").agg(F.sum("n_events").alias("n_events"), F.sum("vec_reads").alias("vec_reads")),
+        oracle.query(ctes, f"SELECT CAST(layer AS INTEGER) AS layer, condition, changed, {sums} FROM cond GROUP BY GROUPING SETS ((layer, changed), (condition), ())"),
+    )
+    register(
+        "events_rollup",
         lambda s, d: trace(s, d).rollup("layer", "changed").agg(F.sum("n_events").alias("n_events"), F.sum("vec_reads").alias("vec_reads")),
-        oracle.query(
-            ctes,
-            "SELECT CAST(layer AS INTEGER) AS layer, changed, CAST(sum(n_events) AS BIGINT) AS n_events, CAST(sum(n_events + 1 + CASE WHEN condition = 'exposed' THEN in_deg ELSE 0 END) AS BIGINT) AS vec_reads FROM cond GROUP BY ROLLUP (layer, changed)",
-        ),
+        oracle.query(ctes, f"SELECT CAST(layer AS INTEGER) AS layer, changed, {sums} FROM cond GROUP BY ROLLUP (layer, changed)"),
     )
     register(
         "metrics_pivot",
@@ -181,6 +196,14 @@ def _measures() -> None:
             f"SELECT CAST(c.layer AS INTEGER) AS layer, count(*) AS visited, z.area, 100 * (1 - count(*) / z.area::DOUBLE) AS pct FROM cond c JOIN ({sizes}) z ON z.layer = c.layer GROUP BY c.layer, z.area", True,
         ),
     )
+    register(
+        "visit_bypass", lambda s, d: measure.bypassed(result_of(s, d, g, m, prune="message"), khop.affected(graph_of(s, d, g), delta_of(s, d, g), 2)),
+        oracle.query(
+            ",\n".join([ctes, oracle.area(2)]),
+            "SELECT (SELECT count(*) FROM area) AS area, count(DISTINCT v) AS visited, 100 * (1 - count(DISTINCT v) / (SELECT count(*) FROM area)::DOUBLE) AS pct FROM cond", True,
+        ),
+    )
+    register("state_bytes", lambda s, d: measure.stored_overhead(state_of(s, d, g, m), graphs.features(graph_of(s, d, g).vertices, m.features)))
     read = "CAST(sum(c.n_events + 1 + CASE WHEN c.condition = 'exposed' THEN c.in_deg ELSE 0 END) AS BIGINT)"
     register(
         "memory_reduction", lambda s, d: measure.rmc(result_of(s, d, g, m, prune="message"), cost(s, d)),

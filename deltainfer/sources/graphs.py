@@ -115,14 +115,18 @@ def doc_line(spark: SparkSession, d: str) -> DataFrame:
     return _edges(lines.join(shared, "k"), vid("document", "doc_id"), vid("line", "k"), F.lit(None).cast("timestamp"))
 
 
-def vec_knn(spark: SparkSession, d: str, k: int = 10, block: int = 64) -> DataFrame:
-    """Directed: each vector to its *k* nearest. All pairs by blocks of vectors,
-    one row a block on both sides; the table is a given, small reference set."""
+def vec_knn(spark: SparkSession, d: str, k: int = 10, block: int = 512) -> DataFrame:
+    """Directed: each vector to its *k* nearest, exactly: every block of vectors meets
+    every block, and only a block's nearest leave a task. A block holds about *block*
+    vectors whatever the table's size. Meant for a reference set of vectors; the work
+    grows with its square."""
     import numpy as np
 
     vecs = read(spark, d, "embeddings").select("vec_id", F.col("embedding").cast("array<double>").alias("x"))
-    packed = vecs.groupBy((F.col("vec_id") % F.lit(block)).alias("b")).agg(F.sort_array(F.collect_list(F.struct("vec_id", "x"))).alias("rows"))
-    left, right = packed.select(F.col("rows").alias("a")), packed.select(F.col("rows").alias("o"))
+    blocks = max(1, -(-vecs.count() // block))
+    packed = vecs.groupBy(F.pmod(F.xxhash64("vec_id"), F.lit(blocks)).alias("b")).agg(F.sort_array(F.collect_list(F.struct("vec_id", "x"))).alias("rows"))
+    left = packed.select("b", F.col("rows").alias("a"))
+    right = packed.select(F.explode(F.sequence(F.lit(0).cast("long"), F.lit(blocks - 1).cast("long"))).alias("b"), F.col("rows").alias("o"))
 
     def near(batches):
         import pandas as pd
@@ -136,7 +140,7 @@ def vec_knn(spark: SparkSession, d: str, k: int = 10, block: int = 64) -> DataFr
                 best = np.argsort(-s, axis=1, kind="stable")[:, : k]
                 yield pd.DataFrame({"src": np.repeat(ia, best.shape[1]), "dst": io[best].ravel(), "s": np.take_along_axis(s, best, 1).ravel()})
 
-    part = left.crossJoin(right).mapInPandas(near, "src bigint, dst bigint, s double").where("s > -9")
+    part = left.join(right, "b").select("a", "o").mapInPandas(near, "src bigint, dst bigint, s double").where("s > -9")
     rank = F.row_number().over(Window.partitionBy("src").orderBy(F.desc("s"), "dst"))
     top = part.withColumn("r", rank).where(F.col("r") <= k)
     return top.select(vid("vector", "src").alias("src"), vid("vector", "dst").alias("dst"), F.lit(None).cast("timestamp").alias("created_at"))

@@ -47,28 +47,53 @@ def deduplicated(stream: DataFrame, delay: str = "1 hour") -> DataFrame:
     return stream.withWatermark("ts", delay).dropDuplicatesWithinWatermark(["request_id"])
 
 
+class Requests:
+    """The newest request of each edge, over the batches so far. A batch is a folder of
+    its own, so a repeated batch overwrites itself; every ``MERGE_AT`` batches what
+    stands is written anew, and no more than that is ever read."""
+
+    def __init__(self, spark: SparkSession, folder: str):
+        self.spark, self.folder = spark, folder
+
+    def take(self, batch: DataFrame, batch_id: int) -> DataFrame:
+        """Of a batch's requests the newest of each edge, without those that come late:
+        an edge whose stored request is newer keeps it."""
+        req = batch.select("request_id", "ts", F.least("src", "dst").alias("src"), F.greatest("src", "dst").alias("dst"), "op")
+        newest = req.groupBy("src", "dst").agg(F.max_by(F.struct("request_id", "ts", "op"), F.struct("ts", "request_id")).alias("r")).select("src", "dst", "r.*")
+        if batch_id:
+            seen = self.upto(batch_id - 1)
+            newest = newest.join(seen.select("src", "dst", F.col("ts").alias("ts_seen"), F.col("request_id").alias("id_seen")), ["src", "dst"], "left")
+            later = F.col("ts_seen").isNull() | (F.struct("ts", "request_id") > F.struct("ts_seen", "id_seen"))
+            newest = newest.where(later).drop("ts_seen", "id_seen")
+        newest.write.mode("overwrite").parquet(f"{self.folder}/{batch_id:09d}")
+        if batch_id % MERGE_AT == MERGE_AT - 1:
+            self.upto(batch_id).write.mode("overwrite").parquet(f"{self.folder}/upto-{batch_id:09d}")
+        return self.spark.read.parquet(f"{self.folder}/{batch_id:09d}")
+
+    def upto(self, last: int) -> DataFrame:
+        """What stands after batch *last*: what a merge left, and the batches since."""
+        merged = (last // MERGE_AT) * MERGE_AT - 1
+        paths = [f"{self.folder}/{b:09d}" for b in range(merged + 1, last + 1)]
+        if merged >= 0:
+            paths.append(f"{self.folder}/upto-{merged:09d}")
+        rows = self.spark.read.parquet(*paths)
+        return rows.groupBy("src", "dst").agg(F.max_by(F.struct("request_id", "ts", "op"), F.struct("ts", "request_id")).alias("r")).select("src", "dst", "r.*")
+
+
 class Refresher:
     """One refresh per micro-batch against a state store."""
 
     def __init__(self, spark: SparkSession, folder: str, model: ModelSpec, graph: Graph, mode: str = "incremental", x: Callable[[DataFrame], DataFrame] | None = None):
         self.spark, self.model, self.mode = spark, model, mode
         self.store = Store(spark, f"{folder}/state")
-        self.latest = f"{folder}/latest"
+        self.requests = Requests(spark, f"{folder}/latest")
         self.store.create(full.bootstrap(graph, model, x(graph.vertices) if x else None))
 
     def __call__(self, batch: DataFrame, batch_id: int) -> None:
         done = self.store.manifest()["batch"]
         if done is not None and batch_id <= done:
             return
-        req = batch.select("request_id", "ts", F.least("src", "dst").alias("src"), F.greatest("src", "dst").alias("dst"), "op")
-        newest = req.groupBy("src", "dst").agg(F.max_by(F.struct("request_id", "ts", "op"), F.struct("ts", "request_id")).alias("r")).select("src", "dst", "r.*")
-        if batch_id:
-            seen = self._latest(batch_id - 1)
-            newest = newest.join(seen.select("src", "dst", F.col("ts").alias("ts_seen"), F.col("request_id").alias("id_seen")), ["src", "dst"], "left")
-            later = F.col("ts_seen").isNull() | (F.struct("ts", "request_id") > F.struct("ts_seen", "id_seen"))
-            newest = newest.where(later).drop("ts_seen", "id_seen")
-        newest.write.mode("overwrite").parquet(f"{self.latest}/{batch_id:09d}")
-        newest = self.spark.read.parquet(f"{self.latest}/{batch_id:09d}")
+        newest = self.requests.take(batch, batch_id)
         state = self.store.read(self.model)
         net = normalize_delta(newest, state.graph.edges)
         if self.mode == "full":
@@ -81,19 +106,6 @@ class Refresher:
             result = engine.apply(state, net)
         self.store.commit(result, batch_id)
 
-        if batch_id % MERGE_AT == MERGE_AT - 1:
-            self._latest(batch_id).write.mode("overwrite").parquet(f"{self.latest}/upto-{batch_id:09d}")
-
-    def _latest(self, upto: int) -> DataFrame:
-        """The newest request per edge over the batches so far: what the last merge
-        left, and the few batches since."""
-        merged = upto // MERGE_AT * MERGE_AT - 1 if upto % MERGE_AT != MERGE_AT - 1 else upto - MERGE_AT
-        paths = [f"{self.latest}/{b:09d}" for b in range(merged + 1, upto + 1)]
-        if merged >= 0:
-            paths.append(f"{self.latest}/upto-{merged:09d}")
-        rows = self.spark.read.parquet(*paths)
-        return rows.groupBy("src", "dst").agg(F.max_by(F.struct("request_id", "ts", "op"), F.struct("ts", "request_id")).alias("r")).select("src", "dst", "r.*")
-
 
 def run(spark: SparkSession, requests: DataFrame, graph: Graph, model: ModelSpec, every: int, mode: str = "incremental", folder: str | None = None) -> Refresher:
     """Refresh after about every *every* requests until the source is drained."""
@@ -154,3 +166,42 @@ def lifetimes(spark: SparkSession, requests: DataFrame, bound: str = "30 days",
     gone = source(spark, folder).where("op = 'DEL'").select(F.col("ts").alias("removed"), F.col("request_id").alias("del_id"), F.col("src").alias("s2"), F.col("dst").alias("d2")).withWatermark("removed", "1 hour")
     both = ins.join(gone, F.expr(f"src = s2 and dst = d2 and removed > added and removed <= added + interval {bound}"))
     return _drain(spark, both.select("src", "dst", "add_id", "del_id", "added", "removed"), "append")
+
+
+def _folder(spark: SparkSession, name: str) -> str:
+    import uuid
+
+    return f"{root(spark)}/{name}-{uuid.uuid4().hex}"
+
+
+def late(spark: SparkSession, requests: DataFrame, files: int = 4) -> DataFrame:
+    """(src, dst, op): what stands of each edge when requests arrive out of order, the
+    newest files first: a late one loses to the stored one of its edge."""
+    folder = _folder(spark, "late")
+    for k in range(files):
+        part = requests.where(F.pmod("request_id", F.lit(files)) == files - 1 - k)
+        part.select("request_id", "ts", "src", "dst", "op").coalesce(1).write.mode("append").parquet(f"{folder}/requests")
+    held, last = Requests(spark, f"{folder}/latest"), []
+
+    def batch(df: DataFrame, batch_id: int) -> None:
+        held.take(df, batch_id).count()
+        last.append(batch_id)
+
+    stream = source(spark, f"{folder}/requests").writeStream.foreachBatch(batch)
+    stream.option("checkpointLocation", f"{folder}/checkpoint").trigger(availableNow=True).start().awaitTermination()
+    return held.upto(max(last)).select("src", "dst", "op")
+
+
+def scanned(spark: SparkSession, requests: DataFrame, files: int = 3) -> DataFrame:
+    """The requests as the source yields them."""
+    folder = _folder(spark, "scan")
+    write_requests(requests, folder, files)
+    return _drain(spark, source(spark, folder), "append")
+
+
+def enriched(spark: SparkSession, requests: DataFrame, features: DataFrame, files: int = 3) -> DataFrame:
+    """Requests joined with static features (v, x) of their source."""
+    folder = _folder(spark, "enriched")
+    write_requests(requests, folder, files)
+    both = source(spark, folder).join(features.withColumnRenamed("v", "src"), "src")
+    return _drain(spark, both.select("request_id", "src", "x"), "append")

@@ -57,7 +57,7 @@ if __name__ == "__main__":
     import __spark_entry__ as E
 
     d = os.environ.get("SF_DIR", "/root/testdata/sf0.01")
-    spark = SparkSession.builder.master("local[8]").config("spark.sql.shuffle.partitions", "8").config("spark.ui.enabled", "false").config("spark.ui.showConsoleProgress", "false").config("spark.driver.memory", "8g").config("spark.sql.session.timeZone", "UTC").getOrCreate()
+    spark = SparkSession.builder.master("local[" + os.environ.get("CPUS", "8") + "]").config("spark.sql.shuffle.partitions", os.environ.get("CPUS", "8")).config("spark.ui.enabled", "false").config("spark.ui.showConsoleProgress", "false").config("spark.driver.memory", "8g").config("spark.sql.session.timeZone", "UTC").getOrCreate()
     spark.sparkContext.setLogLevel("ERROR")
     con, sql, bad = connection(d), E.oracle_sql(), 0
     for name, run in E.queries().items():

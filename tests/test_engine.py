@@ -183,3 +183,68 @@ def test_cost_rule():
     assert measure.choose(10, 8, 10**6, 10**7, 2) == "incremental"
     assert measure.choose(10**7, 8, 10**6, 10**7, 2) == "full"
     assert [w for w, *_ in measure.state_overhead(10, 20, 8)] == [256, 32]
+
+
+def test_large_steps_are_cut_and_equal(spark, monkeypatch):
+    """The same plan with every step beyond the driver's bound."""
+    from deltainfer.sources import scratch
+
+    monkeypatch.setattr(scratch, "SMALL_BYTES", -1)
+    monkeypatch.setattr(engine, "FEW", 0)
+    pairs, rows = random_case(11)
+    g, d = graph(spark, pairs, 25), change(spark, rows)
+    for model in (models.sage(4, "max"), models.gcn(4, "mean", features=4)):
+        r = engine.apply(full.bootstrap(g, model), d)
+        assert values(r.output()) == truth(spark, g, d, model) and len(r.paths) > 4
+
+
+def test_wide_vectors_and_compiled_plans(spark):
+    pairs, rows = random_case(12)
+    g, d = graph(spark, pairs, 25), change(spark, rows)
+    wide = models.gcn(40, "max", features=4)
+    assert values(engine.apply(full.bootstrap(g, wide), d).output()) == truth(spark, g, d, wide)
+    for model in (models.gcn(4, "mean", features=4), models.sage(4, "min"), models.gin(4, "sum", 2), models.light(4)):
+        assert values(fused.infer(g, model)) == values(full.infer(g, model)), model.name
+
+
+def test_frozen_normalisation(spark):
+    from deltainfer.operators import norm
+
+    pairs, rows = random_case(13)
+    g, d = graph(spark, pairs, 25), change(spark, rows)
+    model = models.normalized(models.sage(4, "max"))
+    with pytest.raises(ValueError):
+        model.validate()
+    with pytest.raises(ValueError):
+        models.LayerSpec(4, 4, norm="other") and models.ModelSpec("x", 4, (models.LayerSpec(4, 4, norm="other"),)).validate()
+    trained = norm.freeze(g, model)
+    want = truth(spark, g, d, trained)
+    assert want != truth(spark, g, d, models.sage(4, "max"))
+    assert values(engine.apply(full.bootstrap(g, trained), d).output()) == want == values(fused.infer(g.with_edges(dynamics.apply_delta(g.edges, d)), trained))
+    # by the definition, on the first layer
+    bare = values(full.infer(g, models.sage(4, "max", 1)))
+    mu, inv = trained.stats[0]
+    for c in range(4):
+        col = [h[c] for h in bare.values()]
+        mean = sum(col) / len(col)
+        assert abs(mu[c] - mean) <= 1 / 256 and abs(inv[c] - (sum(x * x for x in col) / len(col) - mean * mean + 1e-5) ** -0.5) < 1e-3
+
+
+def test_user_events_carry_what_is_applied(spark):
+    from dataclasses import replace
+
+    pairs, rows = random_case(14)
+    g, d = graph(spark, pairs, 25), change(spark, rows)
+    hooked = models.sage_with_hooks(4)
+    want = truth(spark, g, d, models.sage(4))
+    assert values(engine.apply(full.bootstrap(g, hooked), d).output()) == want
+    mute = replace(hooked.hooks[0], apply=lambda events, state, layer: events.selectExpr("dst AS v", "transform(payload, p -> 0.0D) AS payload"))
+    assert values(engine.apply(full.bootstrap(g, replace(hooked, hooks=(mute,))), d).output()) != want
+
+
+def test_models_take_few_lines():
+    import inspect
+
+    for build in (models.gcn, models.sage, models.gin):
+        body = [x for x in inspect.getsource(build).splitlines() if x.strip() and not x.strip().startswith(('"""', "#", "def "))]
+        assert len(body) < 10

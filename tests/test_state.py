@@ -83,3 +83,35 @@ def test_stream_equals_batch_and_replays(spark, tmp_path):
     assert values(done.store.read(model).out) == want
     whole = stream.run(spark, req, g, model, every=100, mode="full", folder=f"file://{tmp_path}/f")
     assert values(whole.store.read(model).out) == want
+
+
+def test_newest_requests_over_many_batches(spark, tmp_path, monkeypatch):
+    """Late requests lose, repeated batches change nothing, and merges bound what is read."""
+    monkeypatch.setattr(stream, "MERGE_AT", 3)
+    held, want = stream.Requests(spark, f"file://{tmp_path}/latest"), {}
+    for b in range(8):
+        rows = [(10 * b + k, (b * 7 + k * 5) % 11, k % 3, 5 + k % 2, "INS" if (b + k) % 2 else "DEL") for k in range(4)]
+        for i, ts, x, y, op in rows:
+            if (x, y) not in want or (ts, i) > want[x, y][:2]:
+                want[x, y] = (ts, i, op)
+        df = spark.createDataFrame(rows, "request_id bigint, t int, src bigint, dst bigint, op string").withColumn("ts", F.timestamp_seconds("t"))
+        for _ in range(2 if b == 4 else 1):
+            held.take(df, b).count()
+    got = {(r.src, r.dst): r.op for r in held.upto(7).collect()}
+    assert got == {k: v[2] for k, v in want.items()}
+
+
+def test_scratch_refuses_local_folders_on_a_cluster(monkeypatch):
+    import pytest
+
+    from deltainfer.sources import scratch
+
+    class Fake:
+        class conf:
+            get = staticmethod(lambda k, d=None: d)
+
+        class sparkContext:
+            master = "spark://host:7077"
+
+    with pytest.raises(RuntimeError):
+        scratch.root(Fake)
