@@ -121,9 +121,11 @@ def apply(
     if n_ends is None or not fits(n_ends, 64):
         h = held(ends.distinct(), "ends", None)
         ends, n_ends = h.df, h.rows
-    stored = None
+    stored, named = None, None
+    if state.at and change.table is not None and not layer_delta:
+        named = sorted({v for c in ("src", "dst") for v in change.table[c].to_pylist()})
     for l, base in state.layers.items():
-        one = near(base, ends, n_ends).selectExpr(f"{l} AS layer", "v", "m")
+        one = near(base if named is None else state.at(l, named), ends, n_ends).selectExpr(f"{l} AS layer", "v", "m")
         stored = one if stored is None else stored.unionByName(one)
     kept = held(stored, "stored", model.k * n_ends, 1, max(s.width for s in model.layers))
     stored, unknown = kept.df, None
@@ -192,6 +194,10 @@ def apply(
         if fits(most, events.row_bytes(8, width)):
             # the events are few by their bound: they go to the stored rows, in one job
             n_touch, whole = most, _stored(base)
+            if state.at:
+                # a stored state is read in the buckets of the targets alone
+                h = held(grouped, f"targets{l}", most, 2, width)
+                grouped, whole = h.df, _stored(state.at(l, h.table["v"].to_pylist()))
             if unknown is not None or inserted is not None:
                 blank = frontier.where("m_old is null").select("v")
                 blank = (blank if unknown is None else blank.union(unknown)).distinct()
@@ -291,6 +297,21 @@ def _stored(base: DataFrame) -> DataFrame:
     return base.selectExpr("v", "m AS m_base", "s AS s_old", "deg AS deg_old", "a AS a_old")
 
 
+def refresh(state: State, delta: DataFrame) -> tuple[str, DataFrame]:
+    """(strategy, (v, h) of all vertices): incremental, affected-area or full,
+    whichever the cost rule expects to read least."""
+    from deltainfer.plans import full, khop, measure
+
+    n, e, size = state.out.count(), state.graph.edges.count(), delta.count()
+    how = measure.choose(size, 2 * e / max(n, 1), n, 2 * e, state.model.k)
+    if how == "incremental":
+        return how, apply(state, delta).output()
+    new = state.graph.with_edges(apply_delta(state.graph.edges, delta))
+    if how == "full":
+        return how, full.infer(new, state.model)
+    return how, overlay(state.out, khop.infer(state.graph, delta, state.model), "h")
+
+
 def _weighted(messages: DataFrame, shifted: DataFrame, old_deg: DataFrame) -> DataFrame:
     """Messages times the factor of their degree, before and after the change."""
     m = messages.join(shifted, "v", "left").join(old_deg, "v", "left")

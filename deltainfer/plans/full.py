@@ -3,6 +3,7 @@ incremental inference, which keeps what stands before and after aggregation."""
 
 from __future__ import annotations
 
+from collections.abc import Callable
 from dataclasses import dataclass, field
 
 from pyspark.sql import DataFrame
@@ -17,13 +18,16 @@ from deltainfer.sources.scratch import cut, remove
 
 @dataclass
 class State:
-    """Per layer: layers[l] holds (v, m, s, deg, a); out holds (v, h)."""
+    """Per layer: layers[l] holds (v, m, s, deg, a); out holds (v, h). A stored state
+    can also give the rows of a layer *at* some vertices without reading the others'
+    buckets."""
 
     model: ModelSpec
     graph: Graph
     layers: dict[int, DataFrame]
     out: DataFrame
     paths: list[str] = field(default_factory=list)
+    at: Callable[[int, list[int]], DataFrame] | None = None
 
     def drop(self) -> None:
         for p in self.paths:

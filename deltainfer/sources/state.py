@@ -88,9 +88,14 @@ class Store:
         kept = base.join(maybe_broadcast(last.select("src", "dst"), sum(m["rows"])), ["src", "dst"], "left_anti")
         return kept.unionByName(last.where("op = 'INS'").select("src", "dst"))
 
-    def _overlay(self, m: dict, name: str, schema: str) -> DataFrame:
+    def _overlay(self, m: dict, name: str, schema: str, only: list[int] | None = None) -> DataFrame:
+        """The newest rows of a table; of the buckets *only*, if given."""
         parts = m["parts"]
-        read = lambda p: self.spark.read.schema(f"{schema}, bucket int").parquet(f"{p}/{name}").drop("bucket")
+
+        def read(p: str) -> DataFrame:
+            rows = self.spark.read.schema(f"{schema}, bucket int").parquet(f"{p}/{name}")
+            return (rows if only is None else rows.where(F.col("bucket").isin(only))).drop("bucket")
+
         base = read(parts[0])
         if len(parts) == 1:
             return base
@@ -106,7 +111,8 @@ class Store:
         m = self.manifest(snapshot)
         layers = {l: self._overlay(m, f"layer{l}", LAYER) for l in range(1, model.k + 1)}
         out = self._overlay(m, "out", "v bigint, h array<double>")
-        return State(model, Graph(out.select("v"), self._edges(m)), layers, out)
+        at = lambda l, ids: self._overlay(m, f"layer{l}", LAYER, sorted({i % self.buckets for i in ids}))
+        return State(model, Graph(out.select("v"), self._edges(m)), layers, out, at=at)
 
     def lookup(self, name: str, schema: str, ids: list[int], snapshot: int | None = None) -> DataFrame:
         """Rows of a few vertices: only their buckets are read."""

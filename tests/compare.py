@@ -68,7 +68,8 @@ if __name__ == "__main__":
             df = run(spark, d)
             what = differ(df, con, sql[name]) if name in sql else f"rows only: {df.count()}"
         except Exception as e:  # noqa: BLE001  report and go on
-            what = f"{type(e).__name__}: {str(e)[:400]}"
+            causes = [x for x in str(e).splitlines() if x.startswith("Caused by")]
+            what = f"{type(e).__name__}: {str(e)[:400]} {' '.join(causes)[:600]}"
         bad += bool(what) and not what.startswith("rows only")
         print(name, "ok" if what is None else what, f"{time.time() - t:.1f}s", flush=True)
     print("different:", bad)

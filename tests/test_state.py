@@ -85,6 +85,20 @@ def test_stream_equals_batch_and_replays(spark, tmp_path):
     assert values(whole.store.read(model).out) == want
 
 
+def test_refresh_reads_touched_buckets_alone(spark, tmp_path):
+    """The rows of a stored layer come from the targets' buckets, with a static filter."""
+    model, (pairs, _) = models.gcn(4, "max", 1, features=4), random_case(9)
+    store = Store(spark, f"file://{tmp_path}/state", 16)
+    store.create(full.bootstrap(graph(spark, pairs, 25), model))
+    st, d = store.read(model), change(spark, [(*sorted(pairs)[0], "DEL")])
+    asked = []
+    at = st.at
+    st.at = lambda l, ids: asked.append(at(l, ids)) or asked[-1]
+    assert values(engine.apply(st, d).output()) == truth(spark, st.graph, d, model)
+    plans = [df._jdf.queryExecution().executedPlan().toString() for df in asked]
+    assert plans and all("PartitionFilters: [bucket" in p for p in plans) and all(df.count() < 25 for df in asked)
+
+
 def test_newest_requests_over_many_batches(spark, tmp_path, monkeypatch):
     """Late requests lose, repeated batches change nothing, and merges bound what is read."""
     monkeypatch.setattr(stream, "MERGE_AT", 3)
