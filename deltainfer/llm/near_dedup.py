@@ -276,7 +276,8 @@ def components(edges: DataFrame, a: str = "a", b: str = "b", rounds: int = 40) -
         if not seen.where("up > 1 or up = 1 and down = 1").limit(1).count():
             break
         both = cur.select("u", "v").unionByName(cur.select(F.col("v").alias("u"), F.col("u").alias("v")))
-        low = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
+        # a table of its own, so that a hub's rows meet it in as many tasks as they fill
+        low, low_path = materialize(both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m")), "low")
         large = both.join(low, "u").where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")).where("u <> v").distinct()
         small_low = large.groupBy("u").agg(F.min("v").alias("m"))
         small = (
@@ -287,7 +288,8 @@ def components(edges: DataFrame, a: str = "a", b: str = "b", rounds: int = 40) -
             .distinct()
         )
         new, new_path = materialize(small, "edges")
-        remove(cur.sparkSession, path)
+        for p in (path, low_path):
+            remove(cur.sparkSession, p)
         cur, path = new, new_path
     else:
         raise RuntimeError("components did not settle")
