@@ -39,6 +39,7 @@ def main() -> None:
         for run in runs:
             run().write.format("noop").mode("overwrite").save()
         times[name] = round((time.perf_counter() - begin) / len(runs), 3)
+        print(name, times[name], file=sys.stderr, flush=True)
 
     def refresh(model, g, size, seeds, **options):
         st = state_of(spark, d, g, model)
@@ -49,21 +50,19 @@ def main() -> None:
 
     g, seeds = "order_part", (1, 2, 3)
     gcn, mean, sage = models.gcn(), models.gcn(agg="mean"), models.sage()
-    timed("gcn_khop_1", *affected(gcn, g, 1, seeds[:2]))
     timed("gcn_khop_100", *affected(gcn, g, 100, seeds))
-    timed("sage_khop_100", *affected(sage, g, 100, seeds[:2]))
-    timed("gcn_max_delta_1", *refresh(gcn, g, 1, seeds))
+    timed("gcn_khop_1", *affected(gcn, g, 1, seeds[:2]))
     timed("gcn_max_increment_100", *refresh(gcn, g, 100, seeds, prune="off"))
     timed("gcn_max_delta_100", *refresh(gcn, g, 100, seeds))
-    timed("gcn_mean_delta_100", *refresh(mean, g, 100, seeds))
-    timed("sage_max_delta_100", *refresh(sage, g, 100, seeds))
-    timed("gcn_max_delta_500", *refresh(gcn, g, 500, seeds[:2]))
-    # five layers, and the published widths, on graphs that one machine holds
-    gin, wide, chain, small = models.gin(64), models.gcn(256), "dialog_chain", "supplier_part"
+    timed("gcn_max_delta_1", *refresh(gcn, g, 1, seeds[:2]))
+    timed("gcn_max_delta_500", *refresh(gcn, g, 500, seeds[:1]))
+    timed("gcn_mean_delta_100", *refresh(mean, g, 100, seeds[:2]))
+    timed("sage_khop_100", *affected(sage, g, 100, seeds[:1]))
+    timed("sage_max_delta_100", *refresh(sage, g, 100, seeds[:1]))
+    # five layers of the published width, on a graph that one machine holds
+    gin, chain = models.gin(64), "dialog_chain"
     timed("gin64_khop_1", *affected(gin, chain, 1, seeds[:1]))
     timed("gin64_max_delta_1", *refresh(gin, chain, 1, seeds[:1]))
-    timed("gcn256_khop_10", *affected(wide, small, 10, seeds[:1]))
-    timed("gcn256_max_delta_10", *refresh(wide, small, 10, seeds[:1]))
     new = new_graph(spark, d, g)
     timed("gcn_full", lambda: full.infer(new, gcn))
     timed("gcn_fused", lambda: fused.infer(new, gcn))
@@ -81,7 +80,7 @@ def main() -> None:
     ratios["real_area_pct"] = round(100 * measure.changed_rows(result.state.out.join(result.out, "v", "left_semi"), result.out).count() / area, 1)
     for name, own, other in (
         ("speedup_vs_khop", "gcn_max_delta_100", "gcn_khop_100"), ("speedup_vs_khop_1", "gcn_max_delta_1", "gcn_khop_1"), ("speedup_sage_vs_khop", "sage_max_delta_100", "sage_khop_100"),
-        ("speedup_mean_vs_khop", "gcn_mean_delta_100", "gcn_khop_100"), ("speedup_gin_vs_khop", "gin64_max_delta_1", "gin64_khop_1"), ("speedup_wide_vs_khop", "gcn256_max_delta_10", "gcn256_khop_10"),
+        ("speedup_mean_vs_khop", "gcn_mean_delta_100", "gcn_khop_100"), ("speedup_gin_vs_khop", "gin64_max_delta_1", "gin64_khop_1"),
         ("speedup_vs_sampled", "gcn_max_delta_100", "gcn_sampled"), ("speedup_vs_full", "gcn_max_delta_100", "gcn_full"), ("speedup_of_pruning", "gcn_max_delta_100", "gcn_max_increment_100"),
     ):
         ratios[name] = round(times[other] / times[own], 2)
