@@ -111,16 +111,18 @@ def _bin(score: Column) -> Column:
 
 
 def _threshold(scored: DataFrame) -> int | None:
-    """The bin of scores above which ruled URLs are best told apart (balanced error)."""
+    """The bin of scores above which ruled URLs are best told apart (balanced error):
+    where no ruled URL lies around the best one, the middle of the gap."""
     bins = scored.where("ruled is not null and score is not null").groupBy(_bin(F.col("score")).alias("b")).agg(
         F.sum((F.col("ruled") == "allow").cast("long")).alias("a"), F.sum((F.col("ruled") == "block").cast("long")).alias("r")
     )
     w = Window.orderBy("b").rowsBetween(Window.unboundedPreceding, Window.currentRow)
     whole = Window.orderBy(F.lit(0)).rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
     # the number of bins follows from the smoothing, not from the number of URLs
-    cut = bins.select("b", (F.sum("r").over(w) / F.sum("r").over(whole) - F.sum("a").over(w) / F.sum("a").over(whole)).alias("gain"))
+    after = F.lead("b", 1).over(Window.orderBy("b"))
+    cut = bins.select("b", F.floor((F.col("b") + F.coalesce(after - 1, "b")) / 2).alias("middle"), (F.sum("r").over(w) / F.sum("r").over(whole) - F.sum("a").over(w) / F.sum("a").over(whole)).alias("gain"))
     best = cut.where("gain is not null").orderBy(F.desc("gain"), "b").first()
-    return best["b"] if best else None
+    return best["middle"] if best else None
 
 
 def _scored(texts: DataFrame, ratios: DataFrame, order: int) -> DataFrame:

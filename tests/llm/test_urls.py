@@ -116,7 +116,8 @@ def test_verdicts_against_brute_force(spark):
         a, r = (counts([i for i in ids if info[i][1] != f]) for ids in (allowed, blocked))
         own |= {i: math.floor(100 * score(info[i][0], a, r)) for i in range(80) if info[i][1] == f}
     gain = lambda b: sum(own[i] <= b for i in blocked) / 40 - sum(own[i] <= b for i in allowed) / 40
-    least = min(set(own.values()), key=lambda b: (-round(gain(b), 9), b))
+    best = min(set(own.values()), key=lambda b: (-round(gain(b), 9), b))
+    least = (best + min([b for b in own.values() if b > best], default=best + 1) - 1) // 2
     a, r = counts(allowed), counts(blocked)
     for i in free:
         want = score(info[i][0], a, r)
