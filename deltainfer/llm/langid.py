@@ -145,11 +145,12 @@ def train(learnable: DataFrame, sample: int = SAMPLE) -> Model | None:
     idf = np.log((1 + total) / (1 + df)) + 1
     ids = learnable.select("doc_id", "lang").distinct()
     each = max(1, sample // ids.select("lang").distinct().count())  # as many of each language, whatever its share
-    # a language's part of the sample is found part by part, then among the parts' few rows
-    order = [F.xxhash64("doc_id"), "doc_id"]
-    parts = ids.withColumn("part", F.pmod(F.xxhash64(F.lit("part"), "doc_id"), F.lit(64)))
-    for by in (["lang", "part"], ["lang"]):
-        parts = parts.withColumn("r", F.row_number().over(Window.partitionBy(*by).orderBy(*order))).where(F.col("r") <= each)
+    # a language's rows of the sample are found part by part, twice what an even share would
+    # be, then among those few
+    order, n = [F.xxhash64("doc_id"), "doc_id"], 64
+    parts = ids.withColumn("part", F.pmod(F.xxhash64(F.lit("part"), "doc_id"), F.lit(n)))
+    for by, most in ((["lang", "part"], 2 * each // n + 16), (["lang"], each)):
+        parts = parts.withColumn("r", F.row_number().over(Window.partitionBy(*by).orderBy(*order))).where(F.col("r") <= most)
     few = parts.orderBy("r", "lang").limit(sample).select("doc_id", "lang")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
