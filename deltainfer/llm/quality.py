@@ -34,7 +34,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from deltainfer.llm.common import fold, sum_vectors, table, vector_blocks
+from deltainfer.llm.common import fold, release, slices, sum_vectors, table, vector_blocks
 
 WORDS = 1 << 15
 WIDTH = 32
@@ -46,6 +46,7 @@ THRESHOLD = 0.3
 LAGS = 4
 _BLOCKS = 32
 _PIECE = 1 << 16  # words pooled or counted at once
+_ROWS = 1000  # documents pooled or scored at once
 _TOKEN = re.compile(r"\w+|[^\w\s]+")
 
 
@@ -99,7 +100,7 @@ def word_vectors(docs: DataFrame) -> np.ndarray:
         gap = np.full(WINDOW, WORDS)
         held: list[np.ndarray] = []
         size = 0
-        for b in batches:
+        for b in slices(batches, _ROWS):
             for t in b.column(0).to_pylist():
                 n = numbers(t, known)
                 if len(n) < 2:
@@ -198,7 +199,7 @@ def train(docs: DataFrame, labels: DataFrame, vectors: np.ndarray, sample: int =
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         known = Numbers()
-        for b in batches:
+        for b in slices(batches, _ROWS):
             x = [pooled(t, shared.value, known).astype(np.float32).tobytes() for t in b.column(2).to_pylist()]
             yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(x, pa.binary())], ["doc_id", "y", "x"])
 
@@ -212,6 +213,15 @@ def train(docs: DataFrame, labels: DataFrame, vectors: np.ndarray, sample: int =
     return fit(np.stack([np.frombuffer(r["x"], np.float32) for r in got]).astype(float), y)
 
 
+def scores(texts: pd.Series, vectors: np.ndarray, net: Network | None, known: Numbers) -> np.ndarray:
+    """A score for each text; the pooled vectors of ``_ROWS`` texts stand at once."""
+    out = np.full(len(texts), 0.5)
+    for lo in range(0, len(texts) if net is not None else 0, _ROWS):
+        part = texts.iloc[lo : lo + _ROWS]
+        out[lo : lo + _ROWS] = net.scores(np.stack([pooled(t, vectors, known) for t in part]))
+    return out
+
+
 def scored(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> DataFrame:
     """*docs* with a column quality_score."""
     vectors = word_vectors(docs)
@@ -222,10 +232,9 @@ def scored(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> DataFram
         vec, net = shared.value
         known = Numbers()
         for texts in parts:
-            if net is None or not len(texts):
-                yield pd.Series([0.5] * len(texts), dtype=float)
-                continue
-            yield pd.Series(net.scores(np.stack([pooled(t, vec, known) for t in texts])))
+            yield pd.Series(scores(texts, vec, net, known))
+        known.clear()
+        release()
 
     return docs.withColumn("quality_score", score(F.col("text").cast("string")))
 

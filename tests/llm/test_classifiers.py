@@ -123,3 +123,22 @@ def test_weights_are_sparse_and_calibrated():
     m = langid.fit(rows, np.array(y), ["a", "b", "c"], np.ones(langid.FEATURES))
     assert np.mean([m.logits(*r).argmax() == k for r, k in zip(rows, y)]) > 0.99
     assert (m.weights[600:1000] == 0).all() and np.count_nonzero(m.weights) < 1600 and m.temperature > 0
+
+
+def test_scores_hold_few_documents_at_once():
+    """A batch of Spark's is scored in parts; what stands at once has a bound."""
+    import pandas as pd
+
+    class Counted:
+        sizes = []
+
+        def scores(self, x):
+            self.sizes.append(len(x))
+            return x[:, 0]
+
+    vec = np.random.default_rng(2).normal(size=(quality.WORDS, 2)).astype(np.float32)
+    texts = pd.Series([f"w{i} w{i % 7}" if i % 5 else None for i in range(2500)])
+    got = quality.scores(texts, vec, Counted(), quality.Numbers())
+    assert Counted.sizes == [1000, 1000, 500]
+    assert np.allclose(got, [quality.pooled(t, vec, quality.Numbers())[0] for t in texts])
+    assert (quality.scores(texts, vec, None, quality.Numbers()) == 0.5).all() and len(quality.scores(texts[:0], vec, Counted(), quality.Numbers())) == 0
