@@ -6,6 +6,8 @@ is compared under exact statistics and under those frozen beforehand."""
 
 from __future__ import annotations
 
+import uuid
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -14,7 +16,7 @@ from deltainfer.operators.aggregate import neighbors
 from deltainfer.operators.transform import _arrow
 from deltainfer.plans.models import matrix
 from deltainfer.sources import graphs
-from deltainfer.sources.scratch import cut
+from deltainfer.sources.scratch import cut, remove, root
 from deltainfer.sources.tables import read
 
 WIDTH = 32
@@ -43,10 +45,22 @@ def embed(edges: DataFrame, x: DataFrame, stats: list[DataFrame] | None) -> tupl
     return h, used
 
 
+def head(rows: DataFrame):
+    """A fitted linear head (y, features) without its training summary. That of two
+    classes refers to the session, which can't go to a task once anything in it was
+    observed; a stored model has none."""
+    from pyspark.ml.classification import LogisticRegression, LogisticRegressionModel
+
+    path = f"{root(rows.sparkSession)}/head-{uuid.uuid4().hex}"
+    LogisticRegression(labelCol="y", maxIter=30, regParam=1e-4).fit(rows).save(path)
+    model = LogisticRegressionModel.load(path)
+    remove(rows.sparkSession, path)
+    return model
+
+
 def run(spark: SparkSession, sf_dir: str, percents: tuple[float, ...] = (0.5, 1, 5, 20)) -> DataFrame:
     """(label, change, pct, exact_accuracy, frozen_accuracy, difference): a share of the
     vertices leaves after the training, or comes."""
-    from pyspark.ml.classification import LogisticRegression
     from pyspark.ml.functions import array_to_vector
 
     docs = read(spark, sf_dir, "documents").select("doc_id", "text", "lang")
@@ -62,7 +76,7 @@ def run(spark: SparkSession, sf_dir: str, percents: tuple[float, ...] = (0.5, 1,
         ready[name], _ = cut(y.select(graphs.vid("document", "doc_id").alias("v"), number.cast("double").alias("y")), "label")
     rows = lambda h, name: h.join(ready[name], "v").select("v", "y", array_to_vector("h").alias("features"))
     whole, frozen = embed(graphs.both_ways(edges), x, None)
-    heads = {name: LogisticRegression(labelCol="y", maxIter=30, regParam=1e-4).fit(rows(whole, name).where("(v * 7919) % 10 < 7")) for name in ready}
+    heads = {name: head(rows(whole, name).where("(v * 7919) % 10 < 7")) for name in ready}
 
     def score(h: DataFrame, name: str) -> float:
         held_out = rows(h, name).where("(v * 7919) % 10 >= 7")

@@ -248,3 +248,19 @@ def test_models_take_few_lines():
     for build in (models.gcn, models.sage, models.gin):
         body = [x for x in inspect.getsource(build).splitlines() if x.strip() and not x.strip().startswith(('"""', "#", "def "))]
         assert len(body) < 10
+
+
+def test_head_after_an_observation(spark):
+    """Scores also where the session holds observations, which earlier queries leave."""
+    from pyspark.ml.functions import array_to_vector
+    from pyspark.sql import Observation
+    from pyspark.sql import functions as F
+
+    from deltainfer.plans import norm_experiment
+
+    seen = Observation()
+    rows = spark.range(40).observe(seen, F.count(F.lit(1)).alias("n")).selectExpr("cast(id % 2 as double) as y", "array(cast(id % 2 as double), 1.0D) as h").select("y", array_to_vector("h").alias("features"))
+    assert rows.count() == seen.get["n"] == 40
+    model = norm_experiment.head(rows)
+    assert not model.hasSummary
+    assert model.transform(rows).where("prediction = y").count() == 40
