@@ -24,7 +24,18 @@ def near_duplicate_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> D
     order = F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "_row")
     first = rows.select("_row", "doc_id").join(groups, "_row").groupBy("component_id").agg(F.min(order)["_row"].alias("_row"))
     held, _ = materialize(first.select("_row"), "held")
-    return rows.join(held, "_row", "left_semi").select(*docs.columns)
+    return holding(rows, held).select(*docs.columns)
+
+
+def holding(rows: DataFrame, held: DataFrame) -> DataFrame:
+    """The *rows* whose unique _row is one of *held*. Their texts are not shuffled
+    while the ids that stay, or those that go, may be broadcast."""
+    stay = held.count()
+    go = rows.count() - stay
+    if go <= min(stay, near_dedup.FEW):
+        gone, _ = materialize(rows.select("_row").join(held, "_row", "left_anti"), "gone")
+        return rows.join(F.broadcast(gone), "_row", "left_anti")
+    return rows.join(F.broadcast(held) if stay <= near_dedup.FEW else held, "_row", "left_semi")
 
 
 def decontamination_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

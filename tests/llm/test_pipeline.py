@@ -1,7 +1,7 @@
 import re
 
 import corpus_pipeline
-from deltainfer.llm import decontaminate, secret_scan
+from deltainfer.llm import decontaminate, near_dedup, secret_scan
 from test_near_dedup import brute
 from test_tokens import check_pieces
 
@@ -48,3 +48,19 @@ def test_decisions_travel_with_the_row(spark):
     docs = spark.createDataFrame([(5, long(3)), (5, long(3)), (4, long(3)), (None, long(3)), (5, long(4)), (None, long(5)), (None, long(5))], "doc_id long, text string")
     kept = corpus_pipeline.near_duplicate_stage(spark, docs, "").collect()
     assert sorted(map(tuple, kept), key=str) == sorted([(4, long(3)), (5, long(4)), (None, long(5))], key=str)
+
+
+def test_kept_texts_are_not_shuffled(spark, monkeypatch):
+    """Beyond Spark's own bound for broadcasts, with few rows gone, most gone, and too many ids either way."""
+    text = lambda k: " ".join(f"w{k}x{i}" for i in range(20))
+    before = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    try:
+        for copies, few, shuffled in ((1, 100, False), (50, 100, False), (50, 0, True)):
+            monkeypatch.setattr(near_dedup, "FEW", few)
+            docs = spark.createDataFrame([(k, text(k)) for k in range(5)] + [(10 + k, text(0)) for k in range(copies)], "doc_id long, text string")
+            out = corpus_pipeline.near_duplicate_stage(spark, docs, "")
+            assert ("hashpartitioning" in out._jdf.queryExecution().executedPlan().toString()) == shuffled
+            assert sorted(map(tuple, out.collect())) == [(k, text(k)) for k in range(5)]
+    finally:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", before)
