@@ -132,8 +132,7 @@ def fingerprints(docs: DataFrame, coordinates: int = COORDINATES, rows: int = RO
 
 
 def shingles(texts: DataFrame) -> DataFrame:
-    """(id, size, low, full) from (id, text): the set's hashes in ascending order,
-    all of them and the first ``SKETCH``."""
+    """(id, size, full) from (id, text): the set's hashes in ascending order."""
 
     def run(batches):
         words = Words()
@@ -141,11 +140,19 @@ def shingles(texts: DataFrame) -> DataFrame:
             held = b.column(1).to_pylist()
             for lo, hi in chunks(held, 1 << 19):
                 sets = shingle_sets(held[lo:hi], words)
-                cols = [b.column(0)[lo:hi], pa.array([len(s) for s in sets], pa.int64())]
-                cols += [pa.array([s[:k].tobytes() for s in sets], pa.binary()) for k in (SKETCH, None)]
-                yield pa.RecordBatch.from_arrays(cols, ["id", "size", "low", "full"])
+                cols = [b.column(0)[lo:hi], pa.array([len(s) for s in sets], pa.int64()), pa.array([s.tobytes() for s in sets], pa.binary())]
+                yield pa.RecordBatch.from_arrays(cols, ["id", "size", "full"])
 
-    return texts.select("id", "text").mapInArrow(run, "id long, size long, low binary, full binary")
+    return texts.select("id", "text").mapInArrow(run, "id long, size long, full binary")
+
+
+def mixed_lists(named: DataFrame) -> DataFrame:
+    """(key, n): the lists of *named* (key, id, comp) that hold several components and
+    their lengths. Of lists of the same members, which alike documents have by several
+    coordinates, one is enough."""
+    marks = [F.bit_xor(F.xxhash64("id")).alias("x"), F.bit_xor(F.xxhash64("id", F.lit(1))).alias("y")]
+    lists = named.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.count("*").alias("n"), *marks)
+    return lists.where("hi > lo").groupBy("n", "x", "y").agg(F.min("key").alias("key")).select("key", "n")
 
 
 def common_counts(low: list[np.ndarray], left: np.ndarray, right: np.ndarray, width: int = 4096) -> np.ndarray:
@@ -324,10 +331,9 @@ def near_duplicates(docs: DataFrame, share: int = 75, coordinates: int = COORDIN
     links, _ = materialize(confirmed(best, sets, share), "links")
     comps, _ = materialize(components(links), "comps")
     named, named_path = materialize(posts.select("key", "id").join(comps, "id", "left").select("key", "id", F.coalesce("comp", "id").alias("comp")), "named")
-    mixed, mixed_path = materialize(
-        named.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.count("*").alias("n")).where("hi > lo").select("key", "n"), "mixed"
-    )
-    members = named.join(mixed, "key").join(sets.select("id", "size", "low"), "id").select("key", "n", "id", "comp", "size", "low")
+    mixed, mixed_path = materialize(mixed_lists(named), "mixed")
+    sketches = sets.select("id", "size", F.substring("full", 1, 8 * SKETCH).alias("low"))
+    members = named.join(mixed, "key").join(sketches, "id").select("key", "n", "id", "comp", "size", "low")
     more, more_path = materialize(merge_lists(members, share), "more")
     last, _ = materialize(more.where("sure").select("a", "b").unionByName(confirmed(more.where("not sure"), sets, share)), "links")
     if last.limit(1).count():

@@ -2,6 +2,7 @@ import re
 
 import numpy as np
 
+from deltainfer.llm import near_dedup
 from deltainfer.llm.near_dedup import common_counts, linking, near_duplicates
 
 SCHEMA = "doc_id long, text string, id string, n long"
@@ -83,3 +84,16 @@ def test_links_between_components():
         return [top.index(t) for t in top]
 
     assert links and groups(links) == groups([(a, b) for a, b, _ in found]) and len(found) < 20
+
+
+def test_lists_of_the_same_members_are_merged_once(spark, monkeypatch):
+    """Texts alike by over half agree on several coordinates, in lists that tell nothing new."""
+    seen = []
+    merge = near_dedup.merge_lists
+    monkeypatch.setattr(near_dedup, "merge_lists", lambda members, share: seen.append(members.select("key", "id").collect()) or merge(members, share))
+    rows = [(10 * g + k, " ".join([f"g{g}x{i}" for i in range(50)] + [f"g{g}k{k}x{i}" for i in range(10 + 3 * k)])) for g in range(20) for k in range(3)]
+    assert {tuple(r) for r in near_duplicates(spark.createDataFrame([(a, b, "z", 1) for a, b in rows], SCHEMA)).collect()} == brute(rows)
+    lists = {}
+    for key, i in seen[0]:
+        lists.setdefault(key, set()).add(i)
+    assert lists and len({frozenset(x) for x in lists.values()}) == len(lists)
