@@ -22,6 +22,12 @@ from deltainfer.sources.tables import read
 WIDTH = 32
 
 
+def shuffled(df: DataFrame) -> DataFrame:
+    """*df*, which no join broadcasts. Spark goes by the size of the files, and equal
+    vectors take a hundredth of what they take on the driver: 2 MB were 300."""
+    return df.hint("merge")
+
+
 def text_features(docs: DataFrame, width: int = WIDTH) -> DataFrame:
     """(v, x): counts of hashed word prefixes, relative to the text's words."""
     words = F.split(F.lower(F.coalesce("text", F.lit(""))), r"\s+")
@@ -34,8 +40,8 @@ def embed(edges: DataFrame, x: DataFrame, stats: list[DataFrame] | None) -> tupl
     """(v, h) after two normalised layers: own part plus the neighbours' mean."""
     used, h = [], x.withColumnRenamed("x", "h")
     for l in (1, 2):
-        near = neighbors(edges, h.withColumnRenamed("h", "m"), "mean", WIDTH)
-        both = h.join(near, "v", "left").select("v", F.coalesce(F.zip_with("h", F.transform("s", lambda c: c / F.col("deg")), lambda p, q: p + q), "h").alias("a"))
+        near = neighbors(edges, shuffled(h.withColumnRenamed("h", "m")), "mean", WIDTH)
+        both = h.join(shuffled(near), "v", "left").select("v", F.coalesce(F.zip_with("h", F.transform("s", lambda c: c / F.col("deg")), lambda p, q: p + q), "h").alias("a"))
         wide = _arrow(both.select("v", F.transform("a", lambda c: c * 64).alias("a")), [("linear", matrix(l, 0, WIDTH, WIDTH))], "h", ["v"])
         wide, _ = cut(wide, "norm")
         s = stats[l - 1] if stats else cut(norm.statistics(wide, WIDTH), "stats")[0]
@@ -74,7 +80,7 @@ def run(spark: SparkSession, sf_dir: str, percents: tuple[float, ...] = (0.5, 1,
         classes = sorted(r[0] for r in y.select("label").distinct().collect())  # a handful of classes
         number = F.array_position(F.array(*[F.lit(c) for c in classes]), F.col("label")) - 1
         ready[name], _ = cut(y.select(graphs.vid("document", "doc_id").alias("v"), number.cast("double").alias("y")), "label")
-    rows = lambda h, name: h.join(ready[name], "v").select("v", "y", array_to_vector("h").alias("features"))
+    rows = lambda h, name: h.join(shuffled(ready[name]), "v").select("v", "y", array_to_vector("h").alias("features"))
     whole, frozen = embed(graphs.both_ways(edges), x, None)
     heads = {name: head(rows(whole, name).where("(v * 7919) % 10 < 7")) for name in ready}
 

@@ -264,3 +264,21 @@ def test_head_after_an_observation(spark):
     model = norm_experiment.head(rows)
     assert not model.hasSummary
     assert model.transform(rows).where("prediction = y").count() == 40
+
+
+def test_accuracy_broadcasts_no_table_of_vertices(spark, tmp_path):
+    """Equal texts give vectors that take little in files and much on the driver."""
+    from deltainfer.plans import norm_experiment
+
+    n, limit = 60_000, "spark.sql.maxBroadcastTableSize"
+    text = "concat('line ', id % 3, ' of it\\nword ', id % 7) as text"
+    spark.range(n).selectExpr("id as doc_id", text, "if(id % 7 < 3, 'de', 'en') as lang", "'s' as source", "12L as n_chars").write.parquet(f"{tmp_path}/documents.parquet")
+    spark.range(n).selectExpr("id as doc_id", "cast(id % 3 = 0 as int) as quality", "0 as toxic").write.parquet(f"{tmp_path}/labels.parquet")
+    before = spark.conf.get(limit)
+    spark.conf.set(limit, "3MB")
+    try:
+        rows = norm_experiment.run(spark, str(tmp_path), (20,)).collect()
+    finally:
+        spark.conf.set(limit, before)
+    assert len(rows) == 4
+    assert all(0 <= r.exact_accuracy <= 1 and 0 <= r.frozen_accuracy <= 1 for r in rows)
